@@ -106,30 +106,30 @@ def scan_licenses(files: DataFrame, path_col: str = "path", text_col: str = "tex
     stays = list(dict.fromkeys([path_col, *carry]))
     lines = F.filter(F.split(F.col(text_col), "\n"), lambda l: l.rlike(wanted))
     found = F.when(F.col(text_col).rlike(wanted), F.array_max(F.transform(lines, lambda l: _closest(words(l), tw, sq, oov))))
-    first = files.select(*[F.col(c) for c in stays], F.col(text_col).alias("_text"), found.alias("_own"))
-    clear = F.col("_own.cosine") >= threshold
-    second = first.withColumn("_file", F.when(clear, _closest(words(F.col("_text")), tw, sq, oov)))
+    first = files.select(*[F.col(c) for c in stays], F.col(text_col).alias("__lic_text"), found.alias("__lic_own"))
+    clear = F.col("__lic_own.cosine") >= threshold
+    second = first.withColumn("__lic_file", F.when(clear, _closest(words(F.col("__lic_text")), tw, sq, oov)))
     named = F.coalesce(F.col(path_col).rlike(LICENCE_FILE_NAME), F.lit(False))
     slash = F.length(path_col) - F.length(F.substring_index(F.col(path_col), "/", -1)) - 1
     keep = second.select(
         *stays,
-        F.when(clear, F.col("_own.template")).alias("own_license"),
-        F.when(clear, F.col("_own.cosine")).alias("own_cosine"),
-        F.col("_file.cosine").alias("file_cosine"),
-        F.when(clear & (named | (F.col("_file.cosine") >= file_threshold)), F.col("_own.template")).alias("declares"),
-        F.when(slash >= 0, F.expr(f"substring(`{path_col}`, 1, {_slash_expr(path_col)})")).alias("_dir"),
+        F.when(clear, F.col("__lic_own.template")).alias("own_license"),
+        F.when(clear, F.col("__lic_own.cosine")).alias("own_cosine"),
+        F.col("__lic_file.cosine").alias("file_cosine"),
+        F.when(clear & (named | (F.col("__lic_file.cosine") >= file_threshold)), F.col("__lic_own.template")).alias("declares"),
+        F.when(slash >= 0, F.expr(f"substring(`{path_col}`, 1, {_slash_expr(path_col)})")).alias("__lic_dir"),
     )
     keep = materialize(keep, "licence-decisions")  # ids and decisions, no text: the scan runs once
-    declared = keep.where("declares is not null and _dir is not null").groupBy(F.col("_dir").alias("_at")).agg(
+    declared = keep.where("declares is not null and __lic_dir is not null").groupBy(F.col("__lic_dir").alias("_at")).agg(
         F.max_by("declares", F.struct("file_cosine", "declares")).alias("_lic")
     )
-    dirs = keep.select("_dir").where("_dir is not null").distinct()
-    steps = F.split("_dir", "/")
-    above = dirs.select("_dir", F.explode(F.transform(F.sequence(F.lit(1), F.size(steps)), lambda i: F.struct(i.alias("depth"), F.array_join(F.slice(steps, 1, i), "/").alias("_at")))).alias("a"))
-    near = above.select("_dir", "a.depth", "a._at").join(declared, "_at").groupBy("_dir").agg(F.max_by(F.struct("_lic", "_at"), "depth").alias("_up"))
-    near = cut_lineage(near.select(F.col("_dir").alias("_d"), "_up"))
+    dirs = keep.select("__lic_dir").where("__lic_dir is not null").distinct()
+    steps = F.split("__lic_dir", "/")
+    above = dirs.select("__lic_dir", F.explode(F.transform(F.sequence(F.lit(1), F.size(steps)), lambda i: F.struct(i.alias("depth"), F.array_join(F.slice(steps, 1, i), "/").alias("_at")))).alias("a"))
+    near = above.select("__lic_dir", "a.depth", "a._at").join(declared, "_at").groupBy("__lic_dir").agg(F.max_by(F.struct("_lic", "_at"), "depth").alias("_up"))
+    near = cut_lineage(near.select(F.col("__lic_dir").alias("_d"), "_up"))
     small = near.limit(BROADCAST_DIRS + 1).count() <= BROADCAST_DIRS
-    out = keep.join(F.broadcast(near) if small else near, F.col("_dir") == F.col("_d"), "left")
+    out = keep.join(F.broadcast(near) if small else near, F.col("__lic_dir") == F.col("_d"), "left")
     return out.select(
         *stays, "own_license", "own_cosine", "file_cosine", "declares",
         F.coalesce("own_license", "_up._lic").alias("license"),

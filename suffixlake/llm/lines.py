@@ -44,12 +44,14 @@ def drop_boilerplate(pages: DataFrame, host_col: str = "source", text_col: str =
     bad = cut_lineage(boilerplate(pages, host_col, text_col, ratio, min_pages))
     small = (bad.agg(F.sum(F.size("_bad"))).first()[0] or 0) <= BROADCAST_LINES
     bad = bad.withColumnRenamed("_host", "_h")
-    joined = pages.join(F.broadcast(bad) if small else bad, pages[host_col].eqNullSafe(F.col("_h")), "left")
-    parts = F.split(F.col(text_col), "\n")
+    place_of = {c: f"c{i}" for i, c in enumerate(pages.columns)}
+    base = pages.toDF(*place_of.values())  # own names, so that no column of the input can clash
+    host, text = F.col(place_of[host_col]), F.col(place_of[text_col])
+    joined = base.join(F.broadcast(bad) if small else bad, host.eqNullSafe(F.col("_h")), "left")
     kept = F.filter(F.col("_parts"), lambda x: (F.trim(x) == "") | ~F.array_contains(F.col("_bad"), _line_key(x)))
-    done = joined.withColumn("_parts", parts).withColumn("_kept", F.when(F.col("_bad").isNull(), F.col("_parts")).otherwise(kept))
-    out = [F.array_join("_kept", "\n").alias(c) if c == text_col else F.col(c) for c in pages.columns]
+    done = joined.withColumn("_parts", F.split(text, "\n")).withColumn("_kept", F.when(F.col("_bad").isNull(), F.col("_parts")).otherwise(kept))
+    out = [F.array_join("_kept", "\n").alias(c) if c == text_col else F.col(k).alias(c) for c, k in place_of.items()]
     if counts:
         n = F.coalesce(F.size("_parts"), F.lit(0))
-        out += [F.when(F.col(text_col).isNull(), 0).otherwise(n).alias("n_lines"), F.when(F.col(text_col).isNull(), 0).otherwise(n - F.size("_kept")).alias("n_dropped")]
+        out += [F.when(text.isNull(), 0).otherwise(n).alias("n_lines"), F.when(text.isNull(), 0).otherwise(n - F.size("_kept")).alias("n_dropped")]
     return done.select(*out)

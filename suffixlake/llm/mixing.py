@@ -66,10 +66,13 @@ def mix_to_weights(
         known = rates if rates.limit(BROADCAST_GROUPS + 1).count() > BROADCAST_GROUPS else F.broadcast(rates)
     else:
         known = rates
-    cols = docs.columns
-    joined = docs.join(known, docs[source_col].eqNullSafe(F.col("_g")), "left")
-    copies = poisson_inverse(hashed_uniform(F.col(id_col), F.lit(seed)), F.col("rate"), most)
-    drawn = joined.withColumn("_n", copies).where("_n > 0").select(*cols, F.explode(F.sequence(F.lit(1), F.col("_n"))).alias("_copy"))
-    place = F.xxhash64(F.lit(seed), F.col(id_col), F.col("_copy"))
+    names = docs.columns
+    place_of = {c: f"c{i}" for i, c in enumerate(names)}
+    base = docs.toDF(*place_of.values())  # own names, so that no column of the input can clash
+    group, row_id = F.col(place_of[source_col]), F.col(place_of[id_col])
+    joined = base.join(known, group.eqNullSafe(F.col("_g")), "left")
+    copies = poisson_inverse(hashed_uniform(row_id, F.lit(seed)), F.col("rate"), most)
+    drawn = joined.withColumn("_n", copies).where("_n > 0").select(*base.columns, F.explode(F.sequence(F.lit(1), F.col("_n"))).alias("_copy"))
+    place = F.xxhash64(F.lit(seed), row_id, F.col("_copy"))
     spread = drawn.withColumn("_place", place).repartition("_place").sortWithinPartitions("_place")
-    return spread.select(*cols, *([F.col("_copy").alias(copy_col)] if copy_col else []))
+    return spread.select(*[F.col(k).alias(c) for c, k in place_of.items()], *([F.col("_copy").alias(copy_col)] if copy_col else []))
