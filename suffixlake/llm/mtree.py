@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from .shared import materialize
 from .vectors import best_of, clean, pack, unpack
 
-LEAF, FAN = 192, 12
+LEAF, FAN = 1024, 12
 
 
 class MTree:
@@ -48,13 +48,27 @@ class MTree:
         self.to_parent: list[float] = []
         self.least: list[int] = []
         self.children: list[np.ndarray | None] = []
-        self.rows: list[np.ndarray | None] = []
+        self.rows: list[np.ndarray | slice | None] = []
         self.row_dist: list[np.ndarray | None] = []
         self._f = f
         if len(ids):
             self._load(np.arange(len(ids)), -1, np.random.Generator(np.random.PCG64(1)))
+            self._lay_out()
         self._columns()
 
+    def _lay_out(self) -> None:
+        """Puts the rows of every leaf side by side, so that a leaf is a slice."""
+        order = np.concatenate([r for r in self.rows if r is not None])
+        place = np.empty(len(order), np.int64)
+        place[order] = np.arange(len(order))
+        self.ids, self.x, self.aug, self._f = self.ids[order], self.x[order], self.aug[order], self._f[order]
+        self.router = place[self.router].tolist()
+        at = 0
+        for page, r in enumerate(self.rows):
+            if r is not None:
+                self.rows[page] = slice(at, at + len(r))
+                at += len(r)
+
     def _columns(self) -> None:
         self.radius_, self.to_parent_, self.least_ = np.array(self.radius), np.array(self.to_parent), np.array(self.least, np.int64)
         self.router_ = np.array(self.router, np.int64)
@@ -133,9 +147,11 @@ class MTree:
             rows = self.rows[page]
             if len(best) == k:
                 low = np.abs(d - self.row_dist[page])
-                rows = rows[(base - low * low) / 2 + slack >= best[0][0]]
-                if not len(rows):
+                near = np.flatnonzero((base - low * low) / 2 + slack >= best[0][0])
+                if not len(near):
                     continue
+                if 2 * len(near) < len(low):
+                    rows = rows.start + near
             score = self.x[rows] @ q
             ids = self.ids[rows]
             if len(best) == k:
@@ -179,7 +195,7 @@ def _exact(x: np.ndarray) -> np.ndarray:
     return np.array([[int(v) for v in row] for row in x.tolist()], object)
 
 
-def exact_top_k(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", scale: float = 64.0, shard_rows: int = 4096, query_rows: int = 256) -> DataFrame:
+def exact_top_k(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", scale: float = 64.0, shard_rows: int = 8192, query_rows: int = 256) -> DataFrame:
     """``query_id, rank, vec_id, score`` over the integers floor(scale * component)."""
     base = clean(vectors, id_col, vec_col, drop_zero=False)
     shards = max(1, -(-base.count() // shard_rows))
