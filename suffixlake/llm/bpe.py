@@ -1,12 +1,15 @@
 """Byte-level BPE: every distinct word of the corpus is encoded once, ids return to their positions by joins.
 
-1. Each map task cuts its rows into chunks of bounded text. A chunk numbers its distinct pre-tokens, writes every
-   text as the sequence of those numbers (the position is the index), and deals the words to buckets by a hash.
+1. Each map task cuts its rows into chunks of bounded text. A chunk deals its distinct pre-tokens to buckets by a hash and
+   numbers them in the order of bucket and bytes.
 2. Words are shuffled by bucket. All chunks' rows of one word meet in one task, which merges its bytes once and
    answers each chunk. A word occurs at most once per chunk, so " the" weighs no more than any other word of the chunk.
-3. Answers and number sequences are shuffled by chunk; ids are put back by position.
+3. A second pass over the rows writes every text as the sequence of its words' numbers (the position is the index). Answers and
+   sequences are shuffled by chunk; ids are put back by position.
 
-What is shuffled are compressed blocks of words and numbers: far less than one row per position.
+What is shuffled are compressed blocks of words and numbers: far less than one row per position. The two passes read the same rows, so
+nothing is stored between them; a chunk is named by a digest of its texts, and a chunk without answers (an input that changes
+between two reads) raises an error instead of giving wrong ids. Inputs that are not tables should be written first.
 Decoding looks ids up in the token-byte table, which has as many rows as the vocabulary (about a megabyte: broadcast).
 
 A null text is empty and gives no ids. Ids of documents may be null or repeated: every input row gives one output row.
@@ -22,11 +25,13 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import regex
+import xxhash
+import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .shared import materialize, n_partitions
+from .shared import n_partitions
 
 CHUNK_CHARS = 2_000_000
 
@@ -101,90 +106,106 @@ def _pack(lists: list[bytes]) -> tuple[bytes, bytes]:
 
 def _squeeze(*parts: bytes) -> bytes:
     head = np.array([len(p) for p in parts], "<i8").tobytes()
-    return zlib.compress(head + b"".join(parts), 1)
+    return zstandard.compress(head + b"".join(parts), 3)
 
 
 def _expand(blob: bytes, n: int) -> list[bytes]:
-    raw = zlib.decompress(blob)
+    raw = zstandard.decompress(blob)
     ends = np.concatenate(([0], np.frombuffer(raw[: 8 * n], "<i8").cumsum())) + 8 * n
     return [raw[a:b] for a, b in zip(ends[:-1].tolist(), ends[1:].tolist(), strict=True)]
 
 
+def _planes(numbers: np.ndarray) -> bytes:
+    """Bytes of equal weight side by side: they compress far better than interleaved numbers."""
+    return numbers.astype("<u4").view(np.uint8).reshape(-1, 4).T.tobytes()
+
+
+def _from_planes(raw: bytes) -> np.ndarray:
+    return np.frombuffer(raw, np.uint8).reshape(4, -1).T.copy().view("<u4").ravel()
+
+
 def _slices(lens: bytes, body: bytes) -> list[bytes]:
     ends = np.frombuffer(lens, np.uint32).astype(np.int64).cumsum()
     return [body[a:b] for a, b in zip(np.concatenate(([0], ends[:-1])).tolist(), ends.tolist(), strict=True)] if len(ends) else []
 
 
-_CHUNKS = "chunk string, bucket int, first int, words binary, ids {kind}, counts binary, numbers binary"
+def _chunks(batches: Iterator[pa.RecordBatch], chunk_chars: int) -> Iterator[tuple[str, list, list[str]]]:
+    """(name, ids, texts) of consecutive rows with a bounded number of characters; one text may exceed it alone."""
+
+    def named() -> tuple[str, list, list[str]]:
+        h = xxhash.xxh3_128()
+        for t in texts:
+            data = t.encode("utf-8", "surrogatepass")
+            h.update(len(data).to_bytes(8, "little"))
+            h.update(data)
+        return h.hexdigest(), ids, texts
+
+    ids: list = []
+    texts: list[str] = []
+    held = 0
+    for batch in batches:
+        for i, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            if texts and held + len(t or "") > chunk_chars:
+                yield named()
+                ids, texts, held = [], [], 0
+            ids.append(i)
+            texts.append(t or "")
+            held += len(t or "")
+    if texts:
+        yield named()
+
+
+def _dealt(words: list[str], buckets: int) -> tuple[list[bytes], np.ndarray, np.ndarray]:
+    """The words as bytes, their buckets, and their order by bucket and bytes."""
+    data = [w.encode("utf-8", "surrogatepass") for w in words]
+    bucket = np.fromiter((zlib.crc32(w) % buckets for w in data), np.int64, len(data))
+    by_bytes = np.array(sorted(range(len(data)), key=data.__getitem__), np.int64)
+    order = by_bytes[np.argsort(bucket[by_bytes], kind="stable")] if len(data) else by_bytes
+    return data, bucket, order
 
 
-def _pretokenize(docs: DataFrame, id_col: str, text_col: str, pattern: str, buckets: int, chunk_chars: int) -> DataFrame:
-    kind = dict(docs.select(F.col(id_col).alias("i")).dtypes)["i"]
+def encode(docs: DataFrame, vocab_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", chunk_chars: int = CHUNK_CHARS, buckets: int | None = None) -> DataFrame:
+    """``id_col`` and ``ids``: the token ids of the text as little-endian unsigned 32-bit integers (binary)."""
+    spark = docs.sparkSession
+    buckets = buckets or max(16, 2 * n_partitions(spark))
     source = docs.select(F.col(id_col).alias("i"), F.col(text_col).cast("string").alias("body"))
+    kind = dict(source.dtypes)["i"]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
-
-        part, serial = TaskContext.get().partitionId(), 0
+    def collect_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        find = regex.compile(pattern).findall
+        for chunk, _, texts in _chunks(batches, chunk_chars):
+            seen: set[str] = set()
+            for t in texts:
+                seen.update(find(t))
+            data, bucket, order = _dealt(list(seen), buckets)
+            cuts = np.searchsorted(bucket[order], np.arange(buckets + 1))
+            used = np.flatnonzero(np.diff(cuts)).tolist()
+            blobs = [_squeeze(*_pack([data[k] for k in order[cuts[b] : cuts[b + 1]].tolist()])) for b in used]
+            yield pa.RecordBatch.from_arrays([pa.array([chunk] * len(used), pa.string()), pa.array(used, pa.int32()), pa.array(blobs, pa.binary())], names=["chunk", "bucket", "words"])
+
+    def number_texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         find = regex.compile(pattern).findall
         id_type = None
 
-        def close(ids: list, texts: list[str]) -> Iterator[pa.RecordBatch]:
-            nonlocal serial
+        def watch() -> Iterator[pa.RecordBatch]:
+            nonlocal id_type
+            for b in batches:
+                id_type = b.schema.field(0).type
+                yield b
+
+        for chunk, ids, texts in _chunks(watch(), chunk_chars):
             local: dict[str, int] = {}
             number = local.setdefault
             rows = [np.fromiter((number(w, len(local)) for w in find(t)), np.uint32) for t in texts]
-            words = [w.encode("utf-8", "surrogatepass") for w in local]
-            dealt = np.fromiter((zlib.crc32(w) % buckets for w in words), np.int64, len(words))
-            order = np.argsort(dealt, kind="stable")
-            again = np.empty(len(words), np.uint32)
-            again[order] = np.arange(len(words), dtype=np.uint32)
-            chunk = f"{part}-{serial}"
-            serial += 1
-            numbers = again[np.concatenate(rows)] if rows and len(words) else np.zeros(0, np.uint32)
+            _, _, order = _dealt(list(local), buckets)
+            place = np.empty(len(order), np.uint32)
+            place[order] = np.arange(len(order), dtype=np.uint32)
+            flat = place[np.concatenate(rows)] if len(order) else np.zeros(0, np.uint32)
             counts = np.fromiter(map(len, rows), np.uint32, len(rows))
-            first = np.searchsorted(dealt[order], np.arange(buckets + 1))
-            used = np.flatnonzero(np.diff(first))
-            # planes of bytes compress far better than interleaved numbers
-            planes = numbers.astype("<u4").view(np.uint8).reshape(-1, 4).T.tobytes()
-            table = {"chunk": [chunk], "bucket": [-1], "first": [0], "words": [None], "counts": [counts.tobytes()], "numbers": [zlib.compress(planes, 1)]}
-            ids_col = [ids] + [None] * len(used)
-            for b in used.tolist():
-                mine = [words[k] for k in order[first[b] : first[b + 1]].tolist()]
-                table["chunk"].append(chunk)
-                table["bucket"].append(b)
-                table["first"].append(int(first[b]))
-                table["words"].append(_squeeze(*_pack(mine)))
-                table["counts"].append(None)
-                table["numbers"].append(None)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(table["chunk"]), pa.array(table["bucket"], pa.int32()), pa.array(table["first"], pa.int32()), pa.array(table["words"], pa.binary()), pa.array(ids_col, pa.list_(id_type)), pa.array(table["counts"], pa.binary()), pa.array(table["numbers"], pa.binary())],
-                names=["chunk", "bucket", "first", "words", "ids", "counts", "numbers"],
+                [pa.array([chunk]), pa.array([ids], pa.list_(id_type)), pa.array([counts.tobytes()], pa.binary()), pa.array([zstandard.compress(_planes(flat), 3)], pa.binary())], names=["chunk", "ids", "counts", "numbers"]
             )
 
-        ids: list = []
-        texts: list[str] = []
-        held = 0
-        for batch in batches:
-            id_type = batch.schema.field(0).type
-            for i, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                if texts and held + len(t or "") > chunk_chars:
-                    yield from close(ids, texts)
-                    ids, texts, held = [], [], 0
-                ids.append(i)
-                texts.append(t or "")
-                held += len(t or "")
-        if texts:
-            yield from close(ids, texts)
-
-    return source.mapInArrow(run, _CHUNKS.format(kind=f"array<{kind}>"))
-
-
-def encode(docs: DataFrame, vocab_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", chunk_chars: int = CHUNK_CHARS, buckets: int | None = None) -> DataFrame:
-    """``id_col`` and ``ids``: the token ids of the text as little-endian unsigned 32-bit integers (binary)."""
-    spark = docs.sparkSession
-    buckets = buckets or max(16, 2 * n_partitions(spark))
-    table = materialize(_pretokenize(docs, id_col, text_col, pattern, buckets, chunk_chars), "pretokens")
     ranks = spark.sparkContext.broadcast(read_ranks(vocab_path))
 
     def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -192,7 +213,7 @@ def encode(docs: DataFrame, vocab_path: str, pattern: str, id_col: str = "doc_id
         known: dict[bytes, bytes] = {}
         bucket = None
         for batch in batches:
-            for chunk, b, first, blob in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
+            for chunk, b, blob in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
                 if b != bucket:
                     known, bucket = {}, b
                 out = []
@@ -201,34 +222,38 @@ def encode(docs: DataFrame, vocab_path: str, pattern: str, id_col: str = "doc_id
                     if ids is None:
                         ids = known[w] = np.array(merge(w), "<u4").tobytes()
                     out.append(ids)
-                lens, body = _pack(out)
-                yield pa.RecordBatch.from_arrays([pa.array([chunk]), pa.array([b], pa.int32()), pa.array([first], pa.int32()), pa.array([_squeeze(lens, body)], pa.binary())], names=["chunk", "bucket", "first", "words"])
+                n_ids = np.fromiter(map(len, out), np.uint32, len(out)) // 4
+                blob = _squeeze(_planes(n_ids), _planes(np.frombuffer(b"".join(out), "<u4")))
+                yield pa.RecordBatch.from_arrays([pa.array([chunk]), pa.array([b], pa.int32()), pa.array([blob], pa.binary())], names=["chunk", "bucket", "answers"])
 
-    words = table.where("bucket >= 0").select("chunk", "bucket", "first", "words").repartition("bucket").sortWithinPartitions("bucket")
-    answers = words.mapInArrow(answer, "chunk string, bucket int, first int, words binary")
-    texts = table.where("bucket < 0").select("chunk", "ids", "counts", "numbers")
+    words = source.mapInArrow(collect_words, "chunk string, bucket int, words binary").repartition("bucket").sortWithinPartitions("bucket")
+    answers = words.mapInArrow(answer, "chunk string, bucket int, answers binary")
+    texts = source.mapInArrow(number_texts, f"chunk string, ids array<{kind}>, counts binary, numbers binary")
 
     def put_back(key, left: pa.Table, right: pa.Table) -> pa.Table:
-        pieces: list[bytes] = []
-        order = np.argsort(right.column("first").to_numpy(), kind="stable").tolist()
-        blobs = right.column("words")
-        for k in order:
-            pieces += _slices(*_expand(blobs[k].as_py(), 2))
-        lens = np.fromiter(map(len, pieces), np.int64, len(pieces)) // 4
-        flat = np.frombuffer(b"".join(pieces), "<u4")
-        at = np.concatenate(([0], lens.cumsum()))
-        ids = left.column("ids").combine_chunks().flatten()
-        counts = np.frombuffer(left.column("counts")[0].as_py(), np.uint32).astype(np.int64)
-        numbers = np.frombuffer(zlib.decompress(left.column("numbers")[0].as_py()), np.uint8).reshape(4, -1).T.copy().view("<u4").ravel()
-        done, start = [], 0
-        for c in counts.tolist():
-            mine = numbers[start : start + c]
-            start += c
-            n = lens[mine]
-            ends = n.cumsum()
-            total = int(ends[-1]) if c else 0
-            index = np.arange(total) + np.repeat(at[mine] - (ends - n), n)
-            done.append(flat[index].tobytes())
+        # equal chunks share a name and have equal answers: one set of them is enough
+        blobs = dict(zip(right.column("bucket").to_pylist(), right.column("answers").to_pylist(), strict=True))
+        parts = [[_from_planes(x) for x in _expand(blobs[b], 2)] for b in sorted(blobs)]
+        lens = np.concatenate([p[0] for p in parts]).astype(np.int64) if parts else np.zeros(0, np.int64)
+        flat = np.concatenate([p[1] for p in parts]) if parts else np.zeros(0, np.uint32)
+        at = np.cumsum(lens) - lens
+        out_ids: list[pa.Array] = []
+        done: list[bytes] = []
+        for r in range(left.num_rows):
+            counts = np.frombuffer(left.column("counts")[r].as_py(), np.uint32).astype(np.int64)
+            numbers = _from_planes(zstandard.decompress(left.column("numbers")[r].as_py()))
+            if len(numbers) and int(numbers.max()) >= len(lens):
+                raise ValueError("a chunk has no answers for its words: the input changed between two reads; write it to a table first")
+            out_ids.append(left.column("ids")[r].values)
+            start = 0
+            for c in counts.tolist():
+                mine = numbers[start : start + c]
+                start += c
+                n = lens[mine]
+                ends = n.cumsum()
+                index = np.arange(int(ends[-1]) if c else 0) + np.repeat(at[mine] - (ends - n), n)
+                done.append(flat[index].tobytes())
+        ids = pa.concat_arrays(out_ids) if out_ids else pa.array([], left.schema.field("ids").type.value_type)
         return pa.table({id_col: ids, "ids": pa.array(done, pa.binary())})
 
     kind = docs.schema[id_col].dataType
