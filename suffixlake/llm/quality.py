@@ -42,30 +42,39 @@ def index_vectors() -> np.ndarray:
     return out
 
 
-def tokens(text: str | None, memo: dict[str, int]) -> np.ndarray:
-    """Bucket numbers of the tokens of a text, in order."""
+MEMO_WORDS = 1 << 17
+
+
+def _word(w: str) -> list[int]:
+    """Bucket numbers of one word's tokens: letter runs (and their case shape), digit shapes, runs of one mark."""
+    out: list[int] = []
+    for m in _TOKEN.finditer(w):
+        t = m.group()
+        c = t[0]
+        if c.isalpha():
+            core, shape = t.lower(), 1 if len(t) > 1 and t.isupper() else 2 if c.isupper() else 0
+        else:
+            core, shape = (f"0{min(len(t), 6)}" if c.isdigit() else f"{c}{min(len(t), 4)}"), 0
+        out.append(zlib.crc32(core.encode("utf-8", "surrogatepass")) % (BUCKETS - 8) + 8)
+        if shape:
+            out.append(shape)
+    return out
+
+
+def tokens(text: str | None, memo: dict[str, list[int]]) -> np.ndarray:
+    """Bucket numbers of the tokens of a text, in order; ``memo`` keeps recent words, a bounded number of them."""
     out: list[int] = []
-    before = ""
-    for m in _TOKEN.finditer(text or ""):
-        w = m.group()
-        got = memo.get(w)
-        if got is None:
-            c = w[0]
-            if c.isalpha():
-                core, shape = w.lower(), "up" if len(w) > 1 and w.isupper() else "title" if c.isupper() else ""
-            elif c.isdigit():
-                core, shape = f"0{min(len(w), 6)}", ""
-            else:
-                core, shape = f"{c}{min(len(w), 4)}", ""
-            got = (zlib.crc32(core.encode("utf-8", "surrogatepass")) % (BUCKETS - 8) + 8, 1 if shape == "up" else 2 if shape else 0)
-            if len(memo) < 1 << 20:
-                memo[w] = got
-        out.append(got[0])
-        if got[1]:
-            out.append(got[1])
+    before, get = "", memo.get
+    for w in (text or "").split():
+        t = get(w)
+        if t is None:
+            if len(memo) >= MEMO_WORDS:
+                memo.clear()
+            t = memo[w] = _word(w)
+        out += t
         if w == before:
             out.append(3)
-        before = w if w[0].isalpha() else before
+        before = w
     return np.array(out, np.int64)
 
 
@@ -129,7 +138,7 @@ def word_matrix(docs: DataFrame, text_col: str = "text") -> np.ndarray:
     return np.concatenate([total, index / np.sqrt(NONZERO)], axis=1).astype(np.float32)
 
 
-def pooled(text: str | None, matrix: np.ndarray, memo: dict[str, int]) -> np.ndarray:
+def pooled(text: str | None, matrix: np.ndarray, memo: dict[str, list[int]]) -> np.ndarray:
     """Mean word vector, log lengths and the shares of the marked tokens' buckets."""
     t = tokens(text, memo)
     out = np.zeros(matrix.shape[1] + 5, np.float32)
@@ -210,7 +219,7 @@ def score_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
     rows = docs.select(F.col(id_col).alias("_i"), F.col(text_col).cast("string").alias("_t")).join(known, "_i").select("_t", "_y")
 
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo: dict[str, int] = {}
+        memo: dict[str, list[int]] = {}
         for b in batches:
             x = [pooled(t, matrix.value, memo).tobytes() for t in b.column(0).to_pylist()]
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.binary()), b.column(1).cast(pa.float64())], names=["x", "y"])
@@ -223,7 +232,7 @@ def score_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
     kinds = dict(source.dtypes)
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo: dict[str, int] = {}
+        memo: dict[str, list[int]] = {}
         for b in batches:
             f = np.array([pooled(t, matrix.value, memo) for t in b.column(2).to_pylist()]).reshape(b.num_rows, -1)
             p = net.value.probability(f) if b.num_rows else np.zeros(0)
@@ -235,8 +244,9 @@ def score_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
 
 def keep_good(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", **more) -> DataFrame:
     """The rows of ``docs``, all columns, that the classifier does not reject."""
-    rest = tuple(docs.columns)
-    whole = docs.select(*docs.columns, F.col(text_col).alias("_body"), F.col(id_col).alias("_id"))
+    place_of = {c: f"c{i}" for i, c in enumerate(docs.columns)}
+    base = docs.toDF(*place_of.values())  # own names, so that no column of the input can clash
+    whole = base.select(*base.columns, F.col(place_of[text_col]).alias("_body"), F.col(place_of[id_col]).alias("_id"))
     named = labels.withColumnRenamed(id_col, "_id")
-    scored = score_quality(whole, named, "_id", "_body", keep=rest, **more)
-    return scored.where("predicted = 1").select(*docs.columns)
+    scored = score_quality(whole, named, "_id", "_body", keep=tuple(base.columns), **more)
+    return scored.where("predicted = 1").select(*[F.col(k).alias(c) for c, k in place_of.items()])
