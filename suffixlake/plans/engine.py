@@ -73,14 +73,14 @@ class SuffixIndexBuilder:
             todo = timer.run("tasks", lambda: tasks.tasks_for_workers(placed, plan, self.workers, self.max_prefix_len)[0])
         locs = timer.run("locate", lambda: locate.locate_all(placed, todo))
         method = choose_method(plan, placed, todo) if self.method == "auto" else self.method
-        if method == "refine":
-            nodes = timer.run("build", lambda: build_refine(placed))
+        if method in ("refine", "whole"):
+            if method == "refine":
+                nodes = timer.run("build", lambda: build_refine(placed))
+            else:
+                nodes = timer.run("build", lambda: build_groups(as_one_group(placed), make_reader(placed, plan.block_len), inserters.one_pass))
             owner = locs.select(F.col("g").alias("rep"), F.col("prefix_id").alias("pid"), "prefix_len")
             nodes = nodes.drop("prefix_id").join(owner, "rep").withColumn("prefix_id", F.when(F.col("depth") >= F.col("prefix_len"), F.col("pid"))).drop("pid", "prefix_len")
             top = assemble.top_nodes(todo, locs)
-        elif method == "whole":
-            nodes = timer.run("build", lambda: build_groups(as_one_group(placed), make_reader(placed, plan.block_len), inserters.one_pass))
-            top = assemble.top_nodes(todo, locs)
         else:
             reader = make_reader(placed, plan.block_len)
             sub = timer.run("build", lambda: build_groups(locs, reader, METHODS[method]))
