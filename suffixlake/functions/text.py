@@ -9,10 +9,18 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 
-@pandas_udf("int")
+def _struct(**kinds: T.DataType) -> T.StructType:
+    return T.StructType([T.StructField(k, v) for k, v in kinds.items()])
+
+
+_LONG, _TEXT = T.LongType(), T.StringType()
+
+
+@pandas_udf(T.IntegerType())
 def lcp_length(a: pd.Series, b: pd.Series) -> pd.Series:
     """Length of the common prefix of two texts; nulls give null."""
 
@@ -28,7 +36,7 @@ def lcp_length(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([one(x, y) for x, y in zip(a, b, strict=True)], dtype="Int32")
 
 
-@pandas_udf("string")
+@pandas_udf(T.StringType())
 def longest_common_prefix(texts: pd.Series) -> str:
     """Common prefix of a group: that of its least and greatest text."""
     t = texts.dropna()
@@ -88,7 +96,7 @@ def packed_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return unpack_codes(packed, "ACGT").select("id", F.md5("text").alias("digest"))
 
 
-@udtf(returnType="pos bigint, len bigint")
+@udtf(returnType=_struct(pos=_LONG, len=_LONG))
 class Suffixes:
     """Every suffix of a text: its position and length."""
 
@@ -97,7 +105,7 @@ class Suffixes:
             yield i, len(text) - i
 
 
-@udtf(returnType="kmer string")
+@udtf(returnType=_struct(kmer=_TEXT))
 class Kmers:
     """Every substring of ``k`` symbols."""
 
@@ -106,7 +114,7 @@ class Kmers:
             yield (text[i : i + k],)
 
 
-@udtf(returnType="block_no bigint, base bigint, payload string, halo string")
+@udtf(returnType=_struct(block_no=_LONG, base=_LONG, payload=_TEXT, halo=_TEXT))
 class Blocks:
     """Blocks of a text with halos."""
 
@@ -115,7 +123,7 @@ class Blocks:
             yield n, i, text[i : i + size], text[i + size : i + size + halo]
 
 
-@udtf(returnType="pos bigint")
+@udtf(returnType=_struct(pos=_LONG))
 class FindIn:
     """Positions of a pattern in a text, overlapping ones included."""
 
@@ -126,7 +134,7 @@ class FindIn:
             at = text.find(pattern, at + 1)
 
 
-@udtf(returnType="rep bigint, depth bigint, parent_depth bigint, leaf_count bigint, is_leaf boolean")
+@udtf(returnType=_struct(rep=_LONG, depth=_LONG, parent_depth=_LONG, leaf_count=_LONG, is_leaf=T.BooleanType()))
 class TreeOf:
     """The nodes of the tree of one short text."""
 
