@@ -45,19 +45,30 @@ def index_vectors() -> np.ndarray:
 MEMO_WORDS = 1 << 17
 
 
+def _bucket(core: str) -> int:
+    return zlib.crc32(core.encode("utf-8", "surrogatepass")) % (BUCKETS - 8) + 8
+
+
+def _letters(t: str) -> list[int]:
+    """Bucket of a run of letters, and its case shape."""
+    shape = 1 if len(t) > 1 and t.isupper() else 2 if t[0].isupper() else 0
+    return [_bucket(t.lower()), shape] if shape else [_bucket(t.lower())]
+
+
 def _word(w: str) -> list[int]:
     """Bucket numbers of one word's tokens: letter runs (and their case shape), digit shapes, runs of one mark."""
+    if w.isalpha():
+        return _letters(w)
+    if w[-1] in ".,;:!?" and w[:-1].isalpha():
+        return [*_letters(w[:-1]), _bucket(f"{w[-1]}1")]
     out: list[int] = []
     for m in _TOKEN.finditer(w):
         t = m.group()
         c = t[0]
         if c.isalpha():
-            core, shape = t.lower(), 1 if len(t) > 1 and t.isupper() else 2 if c.isupper() else 0
+            out += _letters(t)
         else:
-            core, shape = (f"0{min(len(t), 6)}" if c.isdigit() else f"{c}{min(len(t), 4)}"), 0
-        out.append(zlib.crc32(core.encode("utf-8", "surrogatepass")) % (BUCKETS - 8) + 8)
-        if shape:
-            out.append(shape)
+            out.append(_bucket(f"0{min(len(t), 6)}" if c.isdigit() else f"{c}{min(len(t), 4)}"))
     return out
 
 
