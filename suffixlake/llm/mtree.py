@@ -95,7 +95,7 @@ class MTree:
         if len(rows) <= LEAF:
             self.rows[me], self.row_dist[me] = rows, d
             return me
-        seeds = rng.choice(rows, FAN, replace=False)
+        seeds = rng.choice(rows, min(FAN, len(rows)), replace=False)
         near = np.argmin(np.stack([self._dist(rows, int(s)) for s in seeds]), axis=0)
         if np.bincount(near, minlength=FAN).max() > 0.9 * len(rows):  # hardly divisible, as among copies: cut by id
             near = np.arange(len(rows)) * FAN // len(rows)
