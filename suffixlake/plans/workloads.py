@@ -463,6 +463,43 @@ def w_small_saturates(s, d):
     return s.createDataFrame(rows, "workers int, tau bigint, tasks bigint, mean_freq double")
 
 
+@query("w_scale_workers")
+def w_scale_workers(s, d):
+    """Speedup over 16 workers that the task sizes allow, for a short and a six times longer text: each worker count halves the
+    threshold until there are enough tasks; a step costs the largest bin plus a fixed cost per sub-tree in it."""
+    out = []
+    for fx, per_task in (("evt", 8.0), ("li", 8.0)):
+        placed = fixture(s, d, fx)
+        plans: list[tuple[int, list[int]]] = []
+        tau = 1024
+        while tau >= 16 and (not plans or len(plans[-1][1]) < 1024):
+            freqs = sorted((r.freq for r in tasks.closed_form_tasks(placed, tau, 10).select("freq").collect()), reverse=True)
+            plans.append((tau, freqs))
+            tau //= 2
+        base = None
+        for workers in (16, 32, 64, 128, 256, 512, 1024):
+            tau, freqs = next((p for p in plans if len(p[1]) >= workers), plans[-1])
+            loads = [0.0] * workers
+            for i, f in enumerate(freqs):
+                loads[i % workers] += f + per_task
+            cost = max(loads)
+            base = base or cost
+            out.append((fx, workers, tau, len(freqs), base / cost, base / cost / (workers / 16)))
+    return s.createDataFrame(out, "text string, workers int, tau int, tasks int, speedup double, efficiency double")
+
+
+@query("w_scale_size")
+def w_scale_size(s, d):
+    """Seconds by stage for growing pieces of the four-letter text."""
+    out = []
+    for share in (1 / 96, 1 / 48, 1 / 24):
+        seqs = corpus.four_letter(s, d, share)
+        ix = SuffixIndexBuilder(PLAN, "one_pass", False, stride=8, max_prefix_len=24).build(seqs)
+        n = ix.placed.agg(F.sum("n")).first()[0] or 0
+        out += [(round(96 * share), n, k, v) for k, v in ix.seconds.items()]
+    return s.createDataFrame(out, "size int, symbols bigint, stage string, seconds double")
+
+
 for _k, _links in (("w_with_links", True), ("w_without_links", False)):
 
     def _timed(s, d, with_links=_links):
