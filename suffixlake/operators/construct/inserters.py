@@ -144,35 +144,43 @@ def tiled_references(g: np.ndarray, stop: np.ndarray, prefix_len: int, reader: B
 
 
 def from_order(g: np.ndarray, stop: np.ndarray, prefix_len: int, reader: BlockReader, seen: dict) -> Arena:
-    """Independent reference: sort the suffixes, take the common lengths of neighbours, and fold them into a tree."""
-    text = {}
+    """Independent reference: sort the suffixes, take the common lengths of neighbours, and fold them into a tree.
 
-    def key(k: int) -> list[int]:
-        if k not in text:
-            text[k] = [reader.at(x) for x in range(int(g[k]) + prefix_len, int(stop[k]) + 1)]
-        return text[k]
+    Suffixes are dealt by a few symbols at a time and only those still tied are read on, so the text read follows the repeats.
+    """
+    base = [int(x) + prefix_len for x in g]
+    last = [int(x) for x in stop]
+
+    def piece(k: int, depth: int) -> tuple[int, ...]:
+        return tuple(reader.at(x) for x in range(base[k] + depth, min(base[k] + depth + 16, last[k] + 1)))
 
-    order = sorted(range(len(g)), key=key)
     arena = Arena(int(g[0]), prefix_len)
     path: list[tuple[int, int]] = [(0, 0)]  # (node, symbols below the prefix)
-    before: list[int] | None = None
-    for k in order:
-        now = key(k)
-        common = 0
-        if before is not None:
-            for a, b in zip(before, now, strict=False):
-                if a != b:
-                    break
-                common += 1
-        base = int(g[k]) + prefix_len
+    before = -1
+    todo: list[tuple[list[int], int, int]] = [(list(range(len(g))), 0, 0)]  # (tied suffixes, tied length, shared with the predecessor)
+    while todo:
+        tied, depth, common = todo.pop()
+        if len(tied) > 1:
+            groups: dict[tuple[int, ...], list[int]] = {}
+            for k in tied:
+                groups.setdefault(piece(k, depth), []).append(k)
+            parts: list[tuple[list[int], int, int]] = []
+            left: tuple[int, ...] | None = None
+            for now in sorted(groups):
+                shared = common if left is None else depth + next(i for i, (a, b) in enumerate(zip(left, now, strict=False)) if a != b)
+                parts.append((groups[now], depth + 16, shared))
+                left = now
+            todo += reversed(parts)
+            continue
+        k = tied[0]
         while path[-1][1] > common:
             low = path.pop()
             if path[-1][1] < common:  # an inner node belongs between the two
                 symbol = next(c for c, x in arena.kids[path[-1][0]].items() if x == low[0])
                 cut = arena.start[low[0]] + common - path[-1][1]
-                mid = arena.split(low[0], cut, before[common], symbol)
+                mid = arena.split(low[0], cut, reader.at(base[before] + common), symbol)
                 path.append((mid, common))
-        leaf = arena.add_leaf(path[-1][0], now[common], base + common, int(stop[k]) + 1, int(g[k]))
-        path.append((leaf, len(now)))
-        before = now
+        leaf = arena.add_leaf(path[-1][0], reader.at(base[k] + common), base[k] + common, last[k] + 1, int(g[k]))
+        path.append((leaf, last[k] - base[k] + 1))
+        before = k
     return arena
