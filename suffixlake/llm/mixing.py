@@ -2,8 +2,9 @@
 
 The target gives each source a share of the output. A source with n rows and share w of a total of T rows repeats each
 row at the mean rate w * T / n. The number of copies of a row is the inverse of the Poisson distribution at a
-uniform number hashed from the row's id, its text's length and a seed: the same in every run and on every
-executor, independent of order. Rows are exploded by their count and dealt to partitions by a second hash,
+uniform number hashed from the row's id and a seed: the same in every run and on every executor, independent
+of order. A rate over ``PIECE_RATE`` is cut into equal pieces, each inverted at a number of its own, and the draws are
+added: a sum of Poisson draws is a Poisson draw, so a tiny source may repeat its rows any number of times. Rows are exploded by their count and dealt to partitions by a second hash,
 then ordered by it inside each partition: read in partition order, the output is one random permutation.
 
 Null sources form one group; shares of sources that do not occur are ignored, sources without a share get none.
@@ -17,6 +18,9 @@ from pyspark.sql import functions as F
 
 #: A table of groups this small is broadcast; beyond it the rates are joined by a shuffle.
 BROADCAST_GROUPS = 10_000
+#: Largest mean rate that is inverted in one piece, and the terms summed for it: the tail beyond them is below 1e-19, the
+#: uniform numbers end 2e-15 short of one.
+PIECE_RATE, TERMS = 16, 64
 
 
 def hashed_uniform(*parts: Column) -> Column:
@@ -25,7 +29,7 @@ def hashed_uniform(*parts: Column) -> Column:
     return (F.conv(F.substring(F.md5(text), 1, 12), 16, 10).cast("double") + 0.5) / float(1 << 48)
 
 
-def poisson_inverse(u: Column, rate: Column, most: int) -> Column:
+def poisson_inverse(u: Column, rate: Column, most: int = TERMS) -> Column:
     """Smallest k with CDF(k) >= u, from the running sum of the terms; ``most`` ends the sum far out in the tail."""
     step = F.aggregate(
         F.sequence(F.lit(1), F.lit(most)),
@@ -40,6 +44,16 @@ def poisson_inverse(u: Column, rate: Column, most: int) -> Column:
     return F.when(rate > 0, step).otherwise(0).cast("int")
 
 
+def poisson_copies(row_id: Column, seed: int, rate: Column) -> Column:
+    """Copies of a row at any mean rate: the sum of the draws of ``ceil(rate / PIECE_RATE)`` pieces."""
+    pieces = F.greatest(F.ceil(rate / PIECE_RATE), F.lit(1)).cast("int")
+    return F.aggregate(
+        F.sequence(F.lit(1), pieces),
+        F.lit(0),
+        lambda total, p: total + poisson_inverse(hashed_uniform(row_id, F.lit(seed), p), rate / pieces),
+    )
+
+
 def source_rates(docs: DataFrame, source_col: str = "source", power: float = 0.5, total_factor: float = 1.0, shares: dict[str, float] | None = None) -> DataFrame:
     """``source_col, n, rate`` from counts of all rows. Without ``shares`` a source's share goes as n ** power."""
     counts = docs.groupBy(F.col(source_col).alias("g")).agg(F.count("*").alias("n"))
@@ -55,23 +69,18 @@ def source_rates(docs: DataFrame, source_col: str = "source", power: float = 0.5
 
 
 def mix_to_weights(
-    docs: DataFrame, id_col: str = "doc_id", source_col: str = "source", power: float = 0.5, total_factor: float = 1.0, shares: dict[str, float] | None = None, seed: int = 17, copy_col: str | None = None, most: int = 64
+    docs: DataFrame, id_col: str = "doc_id", source_col: str = "source", power: float = 0.5, total_factor: float = 1.0, shares: dict[str, float] | None = None, seed: int = 17, copy_col: str | None = None
 ) -> DataFrame:
-    """The columns of ``docs`` with each row as often as drawn, in a global random order.
-
-    ``most`` bounds the copies of one row: raise it for mean rates over about 20 (the tail beyond it is below 1e-9 then).
-    """
+    """The columns of ``docs`` with each row as often as drawn, in a global random order."""
     rates = source_rates(docs, source_col, power, total_factor, shares).select(F.col(source_col).alias("_g"), "rate")
-    if docs.sparkSession.conf.get("spark.sql.adaptive.enabled") == "true" or rates.count() <= BROADCAST_GROUPS:
-        known = rates if rates.limit(BROADCAST_GROUPS + 1).count() > BROADCAST_GROUPS else F.broadcast(rates)
-    else:
-        known = rates
+    few = rates.limit(BROADCAST_GROUPS + 1).count() <= BROADCAST_GROUPS
+    known = F.broadcast(rates) if few else rates
     names = docs.columns
     place_of = {c: f"c{i}" for i, c in enumerate(names)}
     base = docs.toDF(*place_of.values())  # own names, so that no column of the input can clash
     group, row_id = F.col(place_of[source_col]), F.col(place_of[id_col])
     joined = base.join(known, group.eqNullSafe(F.col("_g")), "left")
-    copies = poisson_inverse(hashed_uniform(row_id, F.lit(seed)), F.col("rate"), most)
+    copies = poisson_copies(row_id, seed, F.col("rate"))
     drawn = joined.withColumn("_n", copies).where("_n > 0").select(*base.columns, F.explode(F.sequence(F.lit(1), F.col("_n"))).alias("_copy"))
     place = F.xxhash64(F.lit(seed), row_id, F.col("_copy"))
     spread = drawn.withColumn("_place", place).repartition("_place").sortWithinPartitions("_place")

@@ -6,7 +6,7 @@
    bounded (buckets x dimensions), whatever the corpus.
 2. A document is the mean of its tokens' vectors (context part and own index part) with two length terms.
 3. A two-layer network is fitted on the driver to at most ``sample`` labelled rows, taken in the order of a hash of the id
-   (the documented bound); a fifth of them is kept out of the fit to calibrate a temperature and a prior shift.
+   (the documented bound); a fifth of them is kept out of the fit to calibrate a temperature.
 4. Scoring is one map over all documents with the matrix and the weights broadcast (about 2 MB, fixed).
 
 Tokens: lower-cased letter runs, digit shapes, runs of one mark, the case shape of a word and a mark for a word that

@@ -82,15 +82,19 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 _OP5_SQL = """
 WITH RECURSIVE counts AS (SELECT source AS g, count(*) AS n, sqrt(count(*)::DOUBLE) AS w FROM documents GROUP BY source),
 tot AS (SELECT sum(n) AS all_n, sum(w) AS all_w FROM counts),
-rates AS (SELECT g, w / all_w * all_n / n AS rate FROM counts, tot),
+pieces AS (
+  SELECT g, greatest(ceil(rate / 16), 1)::INTEGER AS m, rate / greatest(ceil(rate / 16), 1)::INTEGER AS rate
+  FROM (SELECT g, w / all_w * all_n / n AS rate FROM counts, tot)),
+d AS (SELECT *, row_number() OVER () AS rid FROM documents),
 u AS (
-  SELECT d.*, r.rate, (CAST('0x' || substr(md5(coalesce(doc_id::VARCHAR, 'null') || '|17'), 1, 12) AS BIGINT) + 0.5) / 281474976710656.0 AS u
-  FROM documents d JOIN rates r ON d.source IS NOT DISTINCT FROM r.g),
+  SELECT rid, source, (CAST('0x' || substr(md5(coalesce(doc_id::VARCHAR, 'null') || '|17|' || p), 1, 12) AS BIGINT) + 0.5) / 281474976710656.0 AS u
+  FROM (SELECT d.rid, d.doc_id, d.source, unnest(range(1, r.m + 1)) AS p FROM d JOIN pieces r ON d.source IS NOT DISTINCT FROM r.g)),
 cdf AS (
-  SELECT g, 0 AS k, exp(-rate) AS term, exp(-rate) AS c, rate FROM rates
+  SELECT g, 0 AS k, exp(-rate) AS term, exp(-rate) AS c, rate FROM pieces
   UNION ALL SELECT g, k + 1, term * rate / (k + 1), c + term * rate / (k + 1), rate FROM cdf WHERE k < 63),
-drawn AS (SELECT doc_id, text, lang, source, n_chars, (SELECT count(*) FROM cdf WHERE cdf.g IS NOT DISTINCT FROM u.source AND cdf.c < u.u) AS k FROM u)
-SELECT doc_id, text, lang, source, n_chars, unnest(range(1, k + 1))::INTEGER AS copy_no FROM drawn WHERE k > 0
+draws AS (SELECT rid, (SELECT count(*) FROM cdf WHERE cdf.g IS NOT DISTINCT FROM u.source AND cdf.c < u.u) AS k FROM u),
+drawn AS (SELECT rid, sum(k)::INTEGER AS k FROM draws GROUP BY rid)
+SELECT doc_id, text, lang, source, n_chars, unnest(range(1, k + 1))::INTEGER AS copy_no FROM d JOIN drawn USING (rid) WHERE k > 0
 """
 
 _OP6_SQL = """

@@ -192,6 +192,15 @@ def test_mixing_rates(spark):
     assert mixing.mix_to_weights(docs(spark, ["a", None], ids=[None, None], sources=[None, None])).columns == docs(spark, []).columns
 
 
+def test_mixing_large_rates(spark):
+    """A source of two rows with half of all weight: thousands of copies of each, none cut off."""
+    rows = ["t"] * 8000 + ["rare"] * 2
+    src = ["big"] * 8000 + ["tiny"] * 2
+    out = mixing.mix_to_weights(docs(spark, rows, sources=src), shares={"big": 1.0, "tiny": 1.0}, copy_col="copy")
+    got = {r.doc_id: (r.n, r.top) for r in out.where("source = 'tiny'").groupBy("doc_id").agg(F.count("*").alias("n"), F.max("copy").alias("top")).collect()}
+    assert len(got) == 2 and all(n == top and abs(n - 8002 / 4) < 5 * (8002 / 4) ** 0.5 for n, top in got.values())
+
+
 def test_poisson_inverse(spark):
     rates = [0.3, 1.0, 2.5]
     df = spark.range(20000).withColumn("u", mixing.hashed_uniform(F.col("id"), F.lit(1)))
