@@ -29,29 +29,30 @@ def hashed_uniform(*parts: Column) -> Column:
     return (F.conv(F.substring(F.md5(text), 1, 12), 16, 10).cast("double") + 0.5) / float(1 << 48)
 
 
+def poisson_cdf(rate: Column, most: int = TERMS) -> Column:
+    """The first ``most`` values of the distribution function, as one array."""
+    start = F.exp(-rate)
+    step = lambda s, i: F.struct((s["term"] * rate / i).alias("term"), F.concat(s["cdf"], F.array(F.element_at(s["cdf"], -1) + s["term"] * rate / i)).alias("cdf"))
+    return F.aggregate(F.sequence(F.lit(1), F.lit(most - 1)), F.struct(start.alias("term"), F.array(start).alias("cdf")), step, lambda s: s["cdf"])
+
+
 def poisson_inverse(u: Column, rate: Column, most: int = TERMS) -> Column:
-    """Smallest k with CDF(k) >= u, from the running sum of the terms; ``most`` ends the sum far out in the tail."""
-    step = F.aggregate(
-        F.sequence(F.lit(1), F.lit(most)),
-        F.struct(F.exp(-rate).alias("term"), F.exp(-rate).alias("cdf"), F.lit(0).alias("k")),
-        lambda s, i: F.struct(
-            (s["term"] * rate / i).alias("term"),
-            (s["cdf"] + s["term"] * rate / i).alias("cdf"),
-            F.when(s["cdf"] < u, i).otherwise(s["k"]).alias("k"),
-        ),
-        lambda s: s["k"],
-    )
-    return F.when(rate > 0, step).otherwise(0).cast("int")
+    """Smallest k with CDF(k) >= u, ``most`` at the end of the terms."""
+    return below(poisson_cdf(rate, most), u)
 
 
-def poisson_copies(row_id: Column, seed: int, rate: Column) -> Column:
-    """Copies of a row at any mean rate: the sum of the draws of ``ceil(rate / PIECE_RATE)`` pieces."""
-    pieces = F.greatest(F.ceil(rate / PIECE_RATE), F.lit(1)).cast("int")
-    return F.aggregate(
-        F.sequence(F.lit(1), pieces),
-        F.lit(0),
-        lambda total, p: total + poisson_inverse(hashed_uniform(row_id, F.lit(seed), p), rate / pieces),
-    )
+def below(cdf: Column, u: Column) -> Column:
+    """How many values of ``cdf`` lie below ``u``: the inverse of the distribution."""
+    return F.size(F.filter(cdf, lambda c: c < u))
+
+
+def pieces_of(rate: Column) -> Column:
+    return F.greatest(F.ceil(rate / PIECE_RATE), F.lit(1)).cast("int")
+
+
+def poisson_copies(row_id: Column, seed: int, pieces: Column, cdf: Column) -> Column:
+    """Copies of a row: the sum of the draws of all pieces, ``cdf`` being that of one piece."""
+    return F.aggregate(F.sequence(F.lit(1), pieces), F.lit(0), lambda total, p: total + below(cdf, hashed_uniform(row_id, F.lit(seed), p)))
 
 
 def source_rates(docs: DataFrame, source_col: str = "source", power: float = 0.5, total_factor: float = 1.0, shares: dict[str, float] | None = None) -> DataFrame:
@@ -73,6 +74,7 @@ def mix_to_weights(
 ) -> DataFrame:
     """The columns of ``docs`` with each row as often as drawn, in a global random order."""
     rates = source_rates(docs, source_col, power, total_factor, shares).select(F.col(source_col).alias("_g"), "rate")
+    rates = rates.withColumn("_pieces", pieces_of(F.col("rate"))).withColumn("_cdf", poisson_cdf(F.col("rate") / F.col("_pieces")))  # once a source
     few = rates.limit(BROADCAST_GROUPS + 1).count() <= BROADCAST_GROUPS
     known = F.broadcast(rates) if few else rates
     names = docs.columns
@@ -80,7 +82,7 @@ def mix_to_weights(
     base = docs.toDF(*place_of.values())  # own names, so that no column of the input can clash
     group, row_id = F.col(place_of[source_col]), F.col(place_of[id_col])
     joined = base.join(known, group.eqNullSafe(F.col("_g")), "left")
-    copies = poisson_copies(row_id, seed, F.col("rate"))
+    copies = poisson_copies(row_id, seed, F.col("_pieces"), F.col("_cdf"))
     drawn = joined.withColumn("_n", copies).where("_n > 0").select(*base.columns, F.explode(F.sequence(F.lit(1), F.col("_n"))).alias("_copy"))
     place = F.xxhash64(F.lit(seed), row_id, F.col("_copy"))
     spread = drawn.withColumn("_place", place).repartition("_place").sortWithinPartitions("_place")
