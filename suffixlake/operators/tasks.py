@@ -123,14 +123,32 @@ def tasks_for_workers(seqs: DataFrame, plan: BudgetPlan, workers: int, max_prefi
         plan = plan.shrunk()
 
 
+def _in_order(tasks: DataFrame) -> DataFrame:
+    """Adds ``_row`` (from 0) and ``_run`` (frequencies before the row) in prefix order, over ranges of prefixes.
+
+    Each range is numbered by itself; only one row per range goes through an undivided window.
+    """
+    from ..plans.lineage import cut
+
+    order = ["prefix", F.coalesce("end_seq", F.lit(-1))]
+    dealt = cut(tasks.repartitionByRange(*order).withColumn("_part", F.spark_partition_id()))
+    before = Window.orderBy("_p").rowsBetween(Window.unboundedPreceding, -1)  # one row per range
+    sums = dealt.groupBy(F.col("_part").alias("_p")).agg(F.count("*").alias("_n"), F.sum("freq").alias("_f"))
+    starts = sums.select("_p", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_n0"), F.coalesce(F.sum("_f").over(before), F.lit(0)).alias("_f0"))
+    within = Window.partitionBy("_part").orderBy(*order)
+    own = dealt.withColumn("_row", F.row_number().over(within) - 1).withColumn("_run", F.sum("freq").over(within.rowsBetween(Window.unboundedPreceding, Window.currentRow)) - F.col("freq"))
+    joined = own.join(F.broadcast(starts), F.col("_part") == F.col("_p"))
+    return joined.select(*tasks.columns, (F.col("_row") + F.col("_n0")).alias("_row"), (F.col("_run") + F.col("_f0")).alias("_run"))
+
+
 def assign_bins(tasks: DataFrame, bins: int, how: str = "round_robin") -> DataFrame:
     """Adds ``bin``: round robin by rank in prefix order, or ``pack``: by running size."""
-    order = Window.orderBy("prefix", F.coalesce("end_seq", F.lit(-1)))  # tasks number n / tau: one sort of the task table
+    ranked = _in_order(tasks)
     if how == "round_robin":
-        return tasks.withColumn("bin", ((F.row_number().over(order) - 1) % bins).cast("int"))
-    total = F.sum("freq").over(Window.partitionBy())
-    run = F.sum("freq").over(order.rowsBetween(Window.unboundedPreceding, Window.currentRow)) - F.col("freq")
-    return tasks.withColumn("bin", F.least(F.floor(run * bins / total), F.lit(bins - 1)).cast("int"))
+        return ranked.withColumn("bin", (F.col("_row") % bins).cast("int")).drop("_row", "_run")
+    total = ranked.agg(F.sum("freq").alias("_all"))
+    packed = ranked.crossJoin(F.broadcast(total))  # one row
+    return packed.withColumn("bin", F.least(F.floor(F.col("_run") * bins / F.col("_all")), F.lit(bins - 1)).cast("int")).drop("_row", "_run", "_all")
 
 
 def fill_report(tasks: DataFrame, tau: int) -> DataFrame:

@@ -44,6 +44,8 @@ SEQ_SQL = {
     "sdoc": "SELECT doc_id AS seq_id, text AS symbols FROM documents WHERE n_chars <= 300 AND text IS NOT NULL",
     "dna": f"SELECT doc_id AS seq_id, translate(hex(encode(text)), '{corpus.HEX_DIGITS}', '{corpus.FOUR_SYMBOLS}') AS symbols FROM documents WHERE text IS NOT NULL",
 }
+#: Pieces of the four-letter text, in 24ths of the id range.
+PIECES = (1, 2, 4)
 
 
 def placed_sql(fx: str) -> str:
@@ -383,13 +385,13 @@ def w_skew(s, d):
 
 @query("w_scale_size_counts")
 def w_scale_size_counts(s, d):
-    """Tasks over the six pieces of the four-letter text at one threshold: the larger the text, the more tasks."""
+    """Tasks over the first three pieces of the four-letter text at one threshold: the larger the text, the more tasks."""
     rows = []
-    for share in (1 / 24, 1 / 12, 1 / 6):
-        seqs = cut(with_offsets(corpus.four_letter(s, d, share)))
+    for k in PIECES:
+        seqs = cut(with_offsets(corpus.four_letter(s, d, k / 24)))
         n = seqs.agg(F.sum("n")).first()[0] or 0
         t = tasks.strided_prefix_tasks(seqs, 2000, 6, 24).agg(F.count("*"), F.max("freq")).first()
-        rows.append((round(24 * share), n, t[0], t[1]))
+        rows.append((k, n, t[0], t[1]))
     return s.createDataFrame(rows, "size int, suffixes bigint, tasks bigint, max_freq bigint")
 
 
@@ -452,13 +454,19 @@ def w_access_counts(s, d):
     return out
 
 
-@query("w_small_saturates")
+def _saturation_sql() -> str:
+    taus = (1024, 512, 256, 128, 64, 32, 16, 8)
+    each = " UNION ALL ".join(f"SELECT * FROM (WITH {tasks_sql('evt', t, 14)} SELECT {t}::BIGINT AS tau, count(*) AS tasks, round(avg(freq), 6) AS mean_freq FROM tasks)" for t in taus)
+    return f"WITH r AS ({each}), c AS (SELECT unnest([16, 64, 256, 1024])::INTEGER AS workers) SELECT workers, r.* FROM c JOIN r ON r.tau = (SELECT max(tau) FROM r AS x WHERE x.tasks >= c.workers)"
+
+
+@query("w_small_saturates", _saturation_sql())
 def w_small_saturates(s, d):
     """More workers force smaller sub-trees on a short text: the threshold that is left, and the mean task."""
     rows = []
     for workers in (16, 64, 256, 1024):
         t, plan = tasks.tasks_for_workers(fixture(s, d, "evt"), replace(PLAN, subtree_budget=2 * 32 * 1024), workers)
-        r = t.agg(F.count("*"), F.avg("freq")).first()
+        r = t.agg(F.count("*"), F.round(F.avg("freq"), 6)).first()
         rows.append((workers, plan.tau, r[0], r[1]))
     return s.createDataFrame(rows, "workers int, tau bigint, tasks bigint, mean_freq double")
 
