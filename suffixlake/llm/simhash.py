@@ -33,11 +33,11 @@ _LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 _SEED = 42
 
 
-def fingerprint(text: str | None, width: int = 4) -> int:
-    """Majority fingerprint (signed 64-bit) of one text."""
+def shingle_hashes(text: str | None, width: int) -> np.ndarray:
+    """XXH64 values (uint64) of the word shingles of one text, repeats included; a shorter text is one shingle, a wordless one has none."""
     words = (text or "").encode("utf-8", "surrogatepass").translate(_LOWER).split()
     if not words:
-        return 0
+        return np.zeros(0, np.uint64)
     if len(words) <= width:
         hashes = [xxhash.xxh64_intdigest(b" ".join(words), _SEED)]
     else:
@@ -46,7 +46,14 @@ def fingerprint(text: str | None, width: int = 4) -> int:
         starts = np.concatenate(([0], ends[:-width])).tolist()
         digest = xxhash.xxh64_intdigest
         hashes = [digest(line[s:e], _SEED) for s, e in zip(starts, (ends[width - 1 :] - 1).tolist(), strict=True)]
-    h = np.array(hashes, np.uint64)
+    return np.array(hashes, np.uint64)
+
+
+def fingerprint(text: str | None, width: int = 4) -> int:
+    """Majority fingerprint (signed 64-bit) of one text."""
+    h = shingle_hashes(text, width)
+    if not len(h):
+        return 0
     ones = np.zeros(64, np.int64)
     for i in range(0, len(h), 1 << 16):
         part = np.unpackbits(h[i : i + (1 << 16)].astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")

@@ -10,7 +10,7 @@ import xxhash
 from pyspark.sql import functions as F
 
 pytest.importorskip("suffixlake.llm")
-from suffixlake.llm import boosting, bpe, html_text, learned_partitions, licenses, lines, mixing, mtree, quality, simhash, substrings  # noqa: E402
+from suffixlake.llm import boosting, bpe, html_text, learned_partitions, licenses, lines, mixing, mtree, quality, resemblance, simhash, substrings  # noqa: E402
 from suffixlake.llm.components import connected_components  # noqa: E402
 from suffixlake.llm.suffix_arrays import permuted_lcp, suffix_array  # noqa: E402
 
@@ -371,6 +371,55 @@ def test_decoding_never_contradicts():
             assert state[i] in html_text._ALLOWED[state[dom.parent[i]]]
 
 
+# --- resemblance --------------------------------------------------------------------------------------------------------------
+
+def jaccard_classes(texts, ids):
+    sets = [set(resemblance.shingle_set(t).tolist()) for t in texts]
+    root = list(range(len(texts)))
+
+    def top(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i in range(len(sets)):
+        for j in range(i):
+            if 9 * len(sets[i] & sets[j]) >= 4 * (len(sets[i]) + len(sets[j])):
+                root[top(i)] = top(j)
+    least = {}
+    for i, x in enumerate(ids):
+        least[top(i)] = min(x, least.get(top(i), x))
+    return set(least.values())
+
+
+@pytest.mark.parametrize("tile", [256, 3])
+def test_resemblance_is_brute_force(spark, sf, tile):
+    rng = random.Random(11)
+    texts = []
+    for _ in range(25):
+        base = [words(rng, 1) + str(rng.randint(0, 9999)) for _ in range(rng.randint(40, 300))]
+        for k in range(4):
+            now = list(base)
+            for at in rng.sample(range(len(now)), k * len(now) // 60):
+                now[at] = "changed" + str(rng.randint(0, 10**6))
+            texts.append(" ".join(now))
+    texts += [r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()] + [None, "", "one two", "One TWO", " ".join(["same"] * 50)]
+    ids = [(i * 7919) % 100_003 for i in range(len(texts))]
+    kept = {r.doc_id for r in resemblance.keep_one_each(docs(spark, texts, ids=ids), tile=tile).collect()}
+    assert kept == jaccard_classes(texts, ids)
+
+
+def test_pipeline_near_dedup_reaches_four_fifths(spark, sf):
+    pipeline = pytest.importorskip("corpus_pipeline")
+    base = [f"word{i}" for i in range(200)]
+    near = [w if i not in (40, 90, 140) else "other" for i, w in enumerate(base)]  # 15 of 196 shingles differ
+    far = [w if i % 20 else "other" for i, w in enumerate(base)]
+    d = docs(spark, [" ".join(base), " ".join(near), " ".join(far)])
+    assert {r.doc_id for r in dict(pipeline.STAGES)["near-dedup"](spark, d, sf).collect()} == {0, 2}
+    assert (simhash.fingerprint(" ".join(base), 5) ^ simhash.fingerprint(" ".join(near), 5)).bit_count() > 4
+    assert resemblance.keep_one_each(d.limit(0)).count() == 0
+
+
 # --- the pipeline ---------------------------------------------------------------------------------------------------------
 
 def test_pipeline(spark, sf):
