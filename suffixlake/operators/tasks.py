@@ -100,7 +100,10 @@ def strided_prefix_tasks(seqs: DataFrame, tau: int, stride: int = 4, max_prefix_
 
 
 def closed_form_tasks(seqs: DataFrame, tau: int, max_len: int = 16) -> DataFrame:
-    """All lengths in one plan, without a loop: the rare windows whose parent is frequent. For short texts."""
+    """All lengths in one plan, without a loop: the rare windows whose parent is frequent. For short texts.
+
+    Windows that are still frequent at ``max_len`` are returned as ``oversize``, like in the other forms.
+    """
     w = windows(seqs, max_len)
     each = w.select("seq_id", "win", F.explode(F.sequence(F.lit(1), F.least(F.length("win") + 1, F.lit(max_len)))).alias("k"))
     short = F.length("win") < F.col("k")
@@ -108,7 +111,9 @@ def closed_form_tasks(seqs: DataFrame, tau: int, max_len: int = 16) -> DataFrame
     heavy = counts.where((F.col("freq") >= tau) & ~F.col("at_end")).select(F.col("prefix").alias("head"))
     light = counts.where((F.col("freq") < tau) | F.col("at_end")).withColumn("head", F.when(F.col("at_end"), F.col("prefix")).otherwise(F.expr("substring(prefix, 1, k - 1)")))
     tasks = light.where("k = 1").unionByName(light.where("k > 1").join(heavy, "head", "left_semi").select(*light.columns))
-    return tasks.select(*TASK_COLUMNS, F.col("k").alias("scan_no"), F.lit(False).alias("oversize"), prefix_id(F.col("prefix"), F.col("at_end"), F.col("end_seq")).alias("prefix_id"))
+    over = counts.where((F.col("k") == max_len) & (F.col("freq") >= tau) & ~F.col("at_end")).withColumn("oversize", F.lit(True))
+    tasks = tasks.withColumn("oversize", F.lit(False)).unionByName(over.select(*counts.columns, "oversize"), allowMissingColumns=True)
+    return tasks.select(*TASK_COLUMNS, F.col("k").alias("scan_no"), "oversize", prefix_id(F.col("prefix"), F.col("at_end"), F.col("end_seq")).alias("prefix_id"))
 
 
 def tasks_for_workers(seqs: DataFrame, plan: BudgetPlan, workers: int, max_prefix_len: int = 64, trace: list[dict] | None = None) -> tuple[DataFrame, BudgetPlan]:

@@ -236,3 +236,13 @@ def test_speedup(spark):
     runs = spark.createDataFrame([(1, 8.0), (2, 5.0), (4, 4.0)], "workers int, seconds double")
     got = {r.workers: (r.speedup, r.efficiency) for r in measures.speedup(runs).collect()}
     assert got[4] == (2.0, 0.5) and got[1] == (1.0, 1.0)
+
+
+def test_closed_form_keeps_suffixes_of_long_frequent_prefixes(spark):
+    placed = with_offsets(spark.createDataFrame([(0, "a" * 40 + "bcb", 43)], "seq_id bigint, symbols string, n bigint"))
+    rows = tasks.closed_form_tasks(placed, 6, 8).collect()
+    assert sum(r.freq for r in rows) == 43
+    assert [(r.prefix, r.freq, r.scan_no) for r in rows if r.oversize] == [("a" * 8, 33, 8)]
+    loop = tasks.variable_prefix_tasks(placed, 6, 8)
+    key = lambda r: (r.prefix, r.at_end, r.end_seq, r.freq, r.oversize, r.prefix_id)
+    assert sorted(map(key, rows), key=str) == sorted(map(key, loop.collect()), key=str)
