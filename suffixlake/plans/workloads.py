@@ -45,7 +45,7 @@ SEQ_SQL = {
     "dna": f"SELECT doc_id AS seq_id, translate(hex(encode(text)), '{corpus.HEX_DIGITS}', '{corpus.FOUR_SYMBOLS}') AS symbols FROM documents WHERE text IS NOT NULL",
 }
 #: Pieces of the four-letter text, in 24ths of the id range.
-PIECES = (1, 2, 4)
+PIECES = (1, 2, 4, 8, 16, 24)
 
 
 def placed_sql(fx: str) -> str:
@@ -385,7 +385,7 @@ def w_skew(s, d):
 
 @query("w_scale_size_counts")
 def w_scale_size_counts(s, d):
-    """Tasks over the first three pieces of the four-letter text at one threshold: the larger the text, the more tasks."""
+    """Tasks over six pieces of the four-letter text, up to all of it, at one threshold: the larger the text, the more tasks."""
     rows = []
     for k in PIECES:
         seqs = cut(with_offsets(corpus.four_letter(s, d, k / 24)))
@@ -498,13 +498,13 @@ def w_scale_workers(s, d):
 
 @query("w_scale_size")
 def w_scale_size(s, d):
-    """Seconds by stage for growing pieces of the four-letter text."""
+    """Seconds by stage for six growing pieces of the four-letter text, up to all of it."""
     out = []
-    for share in (1 / 96, 1 / 48, 1 / 24):
-        seqs = corpus.four_letter(s, d, share)
+    for k in PIECES:
+        seqs = corpus.four_letter(s, d, k / 24)
         ix = SuffixIndexBuilder(PLAN, "one_pass", False, stride=8, max_prefix_len=24).build(seqs)
         n = ix.placed.agg(F.sum("n")).first()[0] or 0
-        out += [(round(96 * share), n, k, v) for k, v in ix.seconds.items()]
+        out += [(k, n, stage, v) for stage, v in ix.seconds.items()]
     return s.createDataFrame(out, "size int, symbols bigint, stage string, seconds double")
 
 

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from suffixlake.operators import assemble, links, locate, search, tasks
 from suffixlake.operators.construct import group_metrics, inserters
 from suffixlake.operators.construct.refine import build_refine, common_lengths, doubling_ranks
-from suffixlake.plans import measures
+from suffixlake.plans import measures, workloads
 from suffixlake.plans.budget import SPLITS, BudgetPlan, estimate_cost, split
 from suffixlake.plans.engine import SuffixIndexBuilder, make_reader
 from suffixlake.plans.planner import choose_method, explain_build
@@ -246,3 +246,11 @@ def test_closed_form_keeps_suffixes_of_long_frequent_prefixes(spark):
     loop = tasks.variable_prefix_tasks(placed, 6, 8)
     key = lambda r: (r.prefix, r.at_end, r.end_seq, r.freq, r.oversize, r.prefix_id)
     assert sorted(map(key, rows), key=str) == sorted(map(key, loop.collect()), key=str)
+
+
+def test_size_ladder_reaches_the_whole_text(spark, tmp_path):
+    texts = ["w" * 60 + chr(97 + i) * 3 for i in range(24)]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string").coalesce(1).write.parquet(f"{tmp_path}/documents.parquet")
+    got = [(r.size, r.suffixes) for r in workloads.w_scale_size_counts(spark, str(tmp_path)).collect()]
+    assert got == [(k, k * 126) for k in (1, 2, 4, 8, 16, 24)]
+    assert sorted({(r["size"], r.symbols) for r in workloads.w_scale_size(spark, str(tmp_path)).collect()}) == got
