@@ -112,9 +112,10 @@ def find_edit(seqs: DataFrame, patterns: DataFrame, k: int) -> DataFrame:
     return sub.withColumn("edits", F.levenshtein("sub", "pattern")).where(F.col("edits") <= k).select("pattern_id", "seq_id", "pos", "len", "edits")
 
 
-def overlaps(seqs: DataFrame, min_len: int, max_len: int) -> DataFrame:
-    """``a, b, overlap``: the longest suffix of one sequence that is a prefix of another, between the two lengths."""
-    k = F.explode(F.sequence(F.lit(min_len), F.least(F.lit(max_len), F.col("n").cast("int")))).alias("k")
+def overlaps(seqs: DataFrame, min_len: int, max_len: int | None = None) -> DataFrame:
+    """``a, b, overlap``: the longest suffix of one sequence that is a prefix of another, from ``min_len`` up to ``max_len`` if given."""
+    longest = F.col("n").cast("int") if max_len is None else F.least(F.lit(max_len), F.col("n").cast("int"))
+    k = F.explode(F.sequence(F.lit(min_len), longest)).alias("k")
     base = seqs.where(F.col("n") >= min_len).select("seq_id", "symbols", k)
     tail = base.select(F.col("seq_id").alias("a"), "k", F.expr("right(symbols, k)").alias("s"))
     head = base.select(F.col("seq_id").alias("b"), "k", F.expr("left(symbols, k)").alias("s"))
@@ -135,12 +136,31 @@ def repeats(nodes: DataFrame, placed: DataFrame, paths: DataFrame, min_len: int,
     return inner.select("label", "depth", F.col("leaf_count").alias("occurrences"))
 
 
-def tandem(seqs: DataFrame, max_len: int, min_len: int = 1) -> DataFrame:
-    """``seq_id, pos, len`` of substrings that are directly followed by themselves."""
+def tandem(seqs: DataFrame, max_len: int | None = None, min_len: int = 1) -> DataFrame:
+    """``seq_id, pos, len`` of substrings that are directly followed by themselves; of any length if ``max_len`` is not given."""
+    if max_len is None:
+        return _any_tandem(seqs, min_len)
     w = windows(seqs, 2 * max_len).withColumn("len", F.explode(F.sequence(F.lit(min_len), F.lit(max_len)))).where("length(win) >= 2 * len")
     return w.where(F.expr("substring(win, 1, len) = substring(win, len + 1, len)")).select("seq_id", "pos", "len")
 
 
+def _any_tandem(seqs: DataFrame, min_len: int, size: int = 8) -> DataFrame:
+    """Lengths over ``size``: pairs of places that agree in so many symbols, kept while windows of twice the size agree."""
+    out = tandem(seqs, max(size, min_len), min_len)
+    size = max(size, min_len)
+    w = windows(seqs, size).where(F.length("win") == size)
+    pairs = w.select("seq_id", "pos", "win").join(w.select("seq_id", F.col("pos").alias("to"), "win"), ["seq_id", "win"])
+    pairs = cut(pairs.where(F.col("to") - F.col("pos") > size).select("seq_id", "pos", "to", (F.col("to") - F.col("pos")).cast("int").alias("len")))
+    while not pairs.isEmpty():
+        size *= 2
+        w = windows(seqs, size)
+        both = pairs.join(w.select("seq_id", "pos", F.col("win").alias("one")), ["seq_id", "pos"]).join(w.select("seq_id", F.col("pos").alias("to"), F.col("win").alias("two")), ["seq_id", "to"])
+        both = cut(both)
+        out = out.unionByName(both.where((F.col("len") <= size) & (F.length("two") >= F.col("len"))).where(F.expr("left(one, len) = left(two, len)")).select("seq_id", "pos", "len"))
+        pairs = cut(both.where((F.col("len") > size) & (F.length("two") == size) & (F.col("one") == F.col("two"))).select("seq_id", "pos", "to", "len"))
+    return out
+
+
 def longest_repeat(nodes: DataFrame, placed: DataFrame) -> DataFrame:
     top = nodes.where("not is_leaf").agg(F.max("depth").alias("top"))
     return labels(nodes, placed).join(F.broadcast(top), F.col("depth") == F.col("top")).select("label", "depth", F.col("leaf_count").alias("occurrences"))
@@ -175,8 +195,15 @@ def shortest_unique(nodes: DataFrame) -> DataFrame:
     return nodes.where("is_leaf and parent_depth + 1 < depth").select(F.col("rep").alias("g"), (F.col("parent_depth") + 1).alias("len"))
 
 
-def matching_statistics(seqs: DataFrame, against: DataFrame, max_len: int) -> DataFrame:
-    """``seq_id, pos, longest``: the longest match of each suffix with any substring of ``against``, up to ``max_len``."""
+def matching_statistics(seqs: DataFrame, against: DataFrame, max_len: int | None = None) -> DataFrame:
+    """``seq_id, pos, longest``: the longest match of each suffix with any substring of ``against``, up to ``max_len`` if given."""
+    if max_len is None:  # no match is cut short once the longest is below the bound
+        max_len = 16
+        while True:
+            out = cut(matching_statistics(seqs, against, max_len))
+            if (out.agg(F.max("longest")).first()[0] or 0) < max_len:
+                return out
+            max_len *= 2
     k = F.explode(F.sequence(F.lit(1), F.length("win"))).alias("k")
     mine = windows(seqs, max_len).select("seq_id", "pos", "win", k).select("seq_id", "pos", "k", F.expr("substring(win, 1, k)").alias("s"))
     theirs = windows(against, max_len).select("win", k).select(F.expr("substring(win, 1, k)").alias("s")).distinct()

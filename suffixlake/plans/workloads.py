@@ -569,7 +569,7 @@ def q_edit(s, d):
 
 @query("q_suffix_prefix", f"WITH {placed_sql('usr')}, k AS (SELECT seq_id, symbols, unnest(range(3, least(n, 20) + 1))::INT AS k FROM placed) SELECT a.seq_id AS a, b.seq_id AS b, max(a.k)::INTEGER AS overlap FROM k a JOIN k b ON a.k = b.k AND right(a.symbols, a.k) = left(b.symbols, b.k) AND a.seq_id <> b.seq_id GROUP BY 1, 2")
 def q_suffix_prefix(s, d):
-    return search.overlaps(corpus.user_strings(s, d), 3, 20)
+    return search.overlaps(corpus.user_strings(s, d), 3)
 
 
 for _kind, _cond in (("all", ""), ("maximal", " AND lefts > 1")):
@@ -579,7 +579,7 @@ for _kind, _cond in (("all", ""), ("maximal", " AND lefts > 1")):
 query("q_supermaximal", f"WITH {tree_sql('evt', 12)} SELECT s AS label, depth, leaf_count AS occurrences FROM inner_nodes i WHERE depth >= 5 AND lefts = leaf_count AND s NOT IN (SELECT substr(s, 1, parent_depth::INT) FROM inner_nodes)")(
     lambda s, d: search.repeats(index(s, d, "evt").nodes, index(s, d, "evt").placed, paths_of(s, d, "evt"), 5, kind="supermaximal")
 )
-query("q_tandem", f"WITH {placed_sql('evt')}, sfx AS (SELECT *, unnest(range(n)) AS pos FROM placed) SELECT seq_id, pos, l::INTEGER AS len FROM sfx, range(2, 6) AS t(l) WHERE pos + 2 * l <= n AND substr(symbols, pos + 1, l) = substr(symbols, pos + l + 1, l)")(lambda s, d: search.tandem(fixture(s, d, "evt"), 5, 2))
+query("q_tandem", f"WITH {placed_sql('evt')}, sfx AS (SELECT *, unnest(range(n)) AS pos FROM placed) SELECT seq_id, pos, l::INTEGER AS len FROM sfx, range(2, 6) AS t(l) WHERE pos + 2 * l <= n AND substr(symbols, pos + 1, l) = substr(symbols, pos + l + 1, l)")(lambda s, d: search.tandem(fixture(s, d, "evt"), min_len=2))
 query("q_longest_repeat", f"WITH {tree_sql('evt', 12)} SELECT s AS label, depth, leaf_count AS occurrences FROM inner_nodes WHERE depth = (SELECT max(depth) FROM inner_nodes)")(lambda s, d: search.longest_repeat(index(s, d, "evt").nodes, index(s, d, "evt").placed))
 query("q_common_substring", f"WITH {tree_sql('usr', 14)} SELECT s AS label, depth, sequences FROM inner_nodes WHERE sequences >= 5 ORDER BY depth DESC, sequences DESC, s LIMIT 20")(
     lambda s, d: search.common_substrings(index(s, d, "usr").nodes, index(s, d, "usr").placed, paths_of(s, d, "usr"), 5)
@@ -596,7 +596,7 @@ def q_compare_groups(s, d):
 query("q_distinct_substrings", f"WITH {placed_sql('usr')}, sfx AS (SELECT *, unnest(range(n)) AS pos FROM placed) SELECT count(DISTINCT substr(symbols, pos + 1, l)) AS substrings FROM sfx, range(1, 200) AS t(l) WHERE pos + l <= n")(lambda s, d: search.distinct_substrings(index(s, d, "usr").nodes))
 query("q_unique", f"WITH {tree_sql('evt', 12)} SELECT g, parent_depth + 1 AS len FROM leaves WHERE parent_depth + 1 < depth")(lambda s, d: search.shortest_unique(index(s, d, "evt").nodes))
 query("q_matching_stats", f"WITH {placed_sql('usr')}, sfx AS (SELECT *, unnest(range(n)) AS pos FROM placed), subs AS (SELECT seq_id, pos, l, substr(symbols, pos + 1, l) AS s FROM sfx, range(1, 13) AS t(l) WHERE pos + l <= n), a AS (SELECT * FROM subs WHERE seq_id % 2 = 0), b AS (SELECT DISTINCT s FROM subs WHERE seq_id % 2 = 1) SELECT a.seq_id, a.pos, coalesce(max(l) FILTER (WHERE b.s IS NOT NULL), 0)::INTEGER AS longest FROM a LEFT JOIN b ON a.s = b.s GROUP BY 1, 2")(
-    lambda s, d: search.matching_statistics(fixture(s, d, "usr").where("seq_id % 2 = 0"), fixture(s, d, "usr").where("seq_id % 2 = 1"), 12)
+    lambda s, d: search.matching_statistics(fixture(s, d, "usr").where("seq_id % 2 = 0"), fixture(s, d, "usr").where("seq_id % 2 = 1"))
 )
 
 

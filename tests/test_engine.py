@@ -254,3 +254,16 @@ def test_size_ladder_reaches_the_whole_text(spark, tmp_path):
     got = [(r.size, r.suffixes) for r in workloads.w_scale_size_counts(spark, str(tmp_path)).collect()]
     assert got == [(k, k * 126) for k in (1, 2, 4, 8, 16, 24)]
     assert sorted({(r["size"], r.symbols) for r in workloads.w_scale_size(spark, str(tmp_path)).collect()}) == got
+
+
+def test_searches_have_no_longest_length(spark):
+    rng = random.Random(8)
+    core, unit = ("".join(rng.choice("abcd") for _ in range(k)) for k in (37, 21))
+    texts = ["ab" + core, core + "cd", "c" + unit + unit + "d"]
+    seqs = with_offsets(spark.createDataFrame([(i, t, len(t)) for i, t in enumerate(texts)], "seq_id bigint, symbols string, n bigint"))
+    assert (0, 1, 37) in [tuple(r) for r in search.overlaps(seqs, 3).collect()]
+    want = {(i, p, k) for i, t in enumerate(texts) for k in range(2, len(t) // 2 + 1) for p in range(len(t) - 2 * k + 1) if t[p : p + k] == t[p + k : p + 2 * k]}
+    got = [tuple(r) for r in search.tandem(seqs, min_len=2).collect()]
+    assert sorted(got) == sorted(want) and (2, 1, 21) in want
+    stats = {r.pos: r.longest for r in search.matching_statistics(seqs.where("seq_id = 0"), seqs.where("seq_id = 1")).collect()}
+    assert stats[2] == 37
