@@ -414,11 +414,13 @@ def w_block_law(s, d):
     """Block pairs against the number of blocks: near quadratic for one undivided group."""
     from ..operators.construct import as_one_group
 
-    placed = fixture(s, d, "evt").select("seq_id", F.substring("symbols", 1, 2000).alias("symbols"), F.least("n", F.lit(2000)).cast("bigint").alias("n"), "seq_base")
+    placed = fixture(s, d, "evt")
+    n = placed.agg(F.sum("n")).first()[0] or 0
     rows = []
-    for b in (400, 200, 100, 50):
+    for parts in (5, 10, 20, 40):
+        b = max(1, n // parts)
         m = group_metrics(as_one_group(placed), make_reader(placed, b), inserters.tiled).where("metric = 'block_pairs'").first()
-        blocks = -(-2001 // b)
+        blocks = -(-(n + 1) // b)
         rows.append((b, blocks, m.value, blocks * (blocks + 1) / 2))
     return s.createDataFrame(rows, "block_len int, blocks int, pairs double, triangle double")
 

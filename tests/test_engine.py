@@ -267,3 +267,12 @@ def test_searches_have_no_longest_length(spark):
     assert sorted(got) == sorted(want) and (2, 1, 21) in want
     stats = {r.pos: r.longest for r in search.matching_statistics(seqs.where("seq_id = 0"), seqs.where("seq_id = 1")).collect()}
     assert stats[2] == 37
+
+
+def test_block_law_reads_the_whole_text(spark, monkeypatch):
+    text = "".join(random.Random(4).choice("abcde") for _ in range(2400))
+    placed = with_offsets(spark.createDataFrame([(0, text, 2400)], "seq_id bigint, symbols string, n bigint"))
+    monkeypatch.setattr(workloads, "fixture", lambda s, d, fx: placed)
+    rows = workloads.w_block_law(spark, "").collect()
+    assert [(r.block_len, r.blocks) for r in rows] == [(480, 6), (240, 11), (120, 21), (60, 41)]
+    assert all(0.5 < r.pairs / r.triangle <= 1 for r in rows)
