@@ -61,6 +61,8 @@ def build_refine(placed: DataFrame, width: int = 8, block_len: int = 512, max_ro
         base += width
         if not open_rows:
             break
+    else:
+        raise RuntimeError(f"suffixes are open after {max_rounds} rounds")
     return out.select(
         F.lit(0).cast("bigint").alias("prefix_id"), "rep", "depth", "parent_rep", "parent_depth", (F.col("rep") + F.col("parent_depth")).alias("edge_start"), (F.col("rep") + F.col("depth")).alias("edge_end"), "leaf_count", "is_leaf"
     )

@@ -85,6 +85,8 @@ def links_by_rank(nodes: DataFrame, max_height: int = 4096) -> DataFrame:
         at = cut(at.where(F.col("ad") > F.col("depth") - 1).join(up, (F.col("ar") == F.col("nr")) & (F.col("ad") == F.col("nd"))).select("rep", "depth", F.col("parent_rep").alias("ar"), F.col("parent_depth").alias("ad")))
         if at.isEmpty():
             break
+    else:
+        raise RuntimeError(f"links are open after {max_height} levels")
     return done
 
 

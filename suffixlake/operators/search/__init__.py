@@ -28,6 +28,8 @@ def leaf_paths(nodes: DataFrame, max_height: int = 4096) -> DataFrame:
         if at.isEmpty():
             break
         out = out.unionByName(at)
+    else:
+        raise RuntimeError(f"leaves are not at the top after {max_height} levels")
     return out
 
 

@@ -276,3 +276,13 @@ def test_block_law_reads_the_whole_text(spark, monkeypatch):
     rows = workloads.w_block_law(spark, "").collect()
     assert [(r.block_len, r.blocks) for r in rows] == [(480, 6), (240, 11), (120, 21), (60, 41)]
     assert all(0.5 < r.pairs / r.triangle <= 1 for r in rows)
+
+
+def test_bounds_on_rounds_raise(spark):
+    placed = with_offsets(spark.createDataFrame([(0, "a" * 20, 20)], "seq_id bigint, symbols string, n bigint"))
+    rows = [(0, d, 0, d - 1, 21 - d, False) for d in range(1, 6)] + [(g, 20 - g + 1, 0, 5, 1, True) for g in range(10)]
+    nodes = spark.createDataFrame(rows, "rep bigint, depth bigint, parent_rep bigint, parent_depth bigint, leaf_count bigint, is_leaf boolean")
+    for call in (lambda: search.leaf_paths(nodes, 2), lambda: links.links_by_rank(nodes, 1), lambda: build_refine(placed, max_rounds=1)):
+        with pytest.raises(RuntimeError):
+            call()
+    assert search.leaf_paths(nodes).count() == 50
