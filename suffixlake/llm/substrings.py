@@ -7,18 +7,22 @@ Dealing the work. Each window of ``length`` bytes has an anchor: the ``anchor``-
 (leftmost on ties). Equal windows have equal anchors at equal places, so all starts of one string meet under one
 anchor hash. Consecutive windows with the same anchor form one segment (on average about 1.7 windows' bytes).
 
-1. One map over the documents gives a row of hashes per segment, no text.
-2. Segments are counted by content. A segment that occurs twice is repeated as a whole; copies, however many, become
-   one row here (counts combine map-side). Anchors with only one distinct segment are done.
-3. The bytes of the remaining distinct segments are fetched by a join and dealt to shards by anchor. A shard builds a suffix
-   array by induced sorting and permuted common prefixes; windows whose prefix with a neighbour in suffix order reaches
-   ``length`` are repeated. Anchors with more than ``hot`` distinct segments are dealt by a second key, the hash of
-   the core common to a few neighbouring windows, after the same reduction to distinct pieces.
-4. Repeated windows return to all occurrences by a join on the segment, are merged per document, and cut out.
-
-Every join is an equi-join on hashes of content or of rows, which adaptive execution can split where it is hot.
-A null text is empty. Ids may be null or repeated: rows are identified by 128 bits over id and text, and equal rows count as
-different occurrences. Texts shorter than ``length`` have no such string. Extra columns are not touched.
+1. Anchors are counted first, with the least and the greatest digest of their segments: one small row an anchor, combined
+   before the shuffle. An anchor that occurs once is done; one whose segments are all equal is decided: they go as a whole.
+2. The places of the segments of repeated anchors are kept (two numbers each, no text). Under the other, crowded anchors, equal
+   segments are reduced to one; a segment that occurs twice goes as a whole.
+3. The bytes of the distinct segments of crowded anchors are fetched and dealt to shards by anchor. A shard builds a suffix array by
+   induced sorting and permuted common prefixes; windows whose prefix with a neighbour in suffix order reaches ``length`` are
+   repeated. A crowded anchor with more than ``hot`` distinct segments (a passage that very many documents share, each in its own
+   context) is no shard: its windows are dealt by their own 128-bit digests and counted, so no key holds it.
+4. Repeated windows return to all places by a join on the segment, are merged per document, and cut out.
+
+Texts travel as compressed chunks of consecutive rows, twice: for the bytes of step 3 and for the cut of step 4; all else that is
+shuffled are hashes and places. A chunk is named by a digest of its texts. The input is read in each pass and must be
+stable (a table); a chunk that changed between two passes is an error, not a wrong result.
+
+A null text is empty. Ids may be null or repeated; equal rows count as different occurrences. Texts shorter than ``length`` have no
+such string. An empty input gives no rows. Extra columns are not touched.
 """
 
 from __future__ import annotations
@@ -28,18 +32,23 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+import zstandard
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .shared import materialize
+from .shared import discard, materialize, text_chunks
 from .suffix_arrays import permuted_lcp, suffix_array
 
 PIECE = 1 << 19  # windows hashed at once; positions within a piece need 20 bits
 SHARD_BYTES = 1 << 20
-CORES = 16  # second-key classes of a hot anchor
+CHUNK_BYTES = 1 << 21
+SPAN_BITS = 16  # of a place, for the number of windows of a segment: ``length`` is below 65,536
 
 _MULT = 0x9E3779B97F4A7C15
 _BYTE = np.random.Generator(np.random.PCG64(400)).integers(0, 1 << 63, 256, np.uint64) * np.uint64(2) + np.uint64(1)
+_RANGES = "array<struct<a:int,b:int>>"
+_ARROW_RANGES = pa.list_(pa.struct([("a", pa.int32()), ("b", pa.int32())]))
 
 
 def rolling(data: np.ndarray, width: int) -> np.ndarray:
@@ -53,8 +62,8 @@ def rolling(data: np.ndarray, width: int) -> np.ndarray:
     return h ^ (h >> np.uint64(32))
 
 
-def segments(data: bytes, length: int, anchor: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(anchor hash, first window, last window, anchor position) of each segment of one text, in order."""
+def segments(data: bytes, length: int, anchor: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(anchor hash, first window, last window) of each segment of one text, in order."""
     n = len(data) - length + 1
     out: list[tuple[np.ndarray, ...]] = []
     raw = np.frombuffer(data, np.uint8)
@@ -71,38 +80,93 @@ def segments(data: bytes, length: int, anchor: int) -> tuple[np.ndarray, np.ndar
         at = (best & low).astype(np.int64)
         first = np.flatnonzero(np.concatenate(([True], at[1:] != at[:-1])))
         last = np.append(first[1:], m) - 1
-        out.append((h[at[first]].view(np.int64), first + a, last + a, at[first] + a))
-    return tuple(np.concatenate(x) for x in zip(*out, strict=True)) if out else tuple(np.zeros(0, np.int64) for _ in range(4))
+        out.append((h[at[first]].view(np.int64), first + a, last + a))
+    return tuple(np.concatenate(x) for x in zip(*out, strict=True)) if out else tuple(np.zeros(0, np.int64) for _ in range(3))
 
 
-def _halves(data: bytes) -> tuple[int, int]:
-    d = xxhash.xxh3_128_digest(data)
-    return int.from_bytes(d[:8], "little", signed=True), int.from_bytes(d[8:], "little", signed=True)
+def _chunk_segments(texts: list[bytes], length: int, anchor: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(anchor hash, digest of the bytes, place) of all segments of a chunk; a place counts bytes from the chunk's start."""
+    parts: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+    digest, base = xxhash.xxh3_64_intdigest, 0
+    for data in texts:
+        if len(data) >= length:
+            ah, first, last = segments(data, length, anchor)
+            named = np.fromiter((digest(data[f : e + length]) for f, e in zip(first.tolist(), last.tolist(), strict=True)), np.uint64, len(ah))
+            parts.append((ah, named.view(np.int64), (first + base) << SPAN_BITS | (last - first)))
+        base += len(data)
+    return tuple(np.concatenate(x) for x in zip(*parts, strict=True)) if parts else tuple(np.zeros(0, np.int64) for _ in range(3))
 
 
-def _row_keys(id_col: Column, text: Column) -> list[Column]:
-    return [F.xxhash64(id_col, text).alias("r1"), F.xxhash64(F.lit("row"), text, id_col).alias("r2")]
+def _anchor_counts(source: DataFrame, length: int, anchor: int) -> DataFrame:
+    """``ah, lo, hi, n``: per chunk and anchor the least and greatest digest of its segments, and their number."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, _, texts in text_chunks(batches, CHUNK_BYTES):
+            ah, s, _ = _chunk_segments(texts, length, anchor)
+            order = np.lexsort((s, ah))
+            ah, s = ah[order], s[order]
+            first = np.flatnonzero(np.concatenate(([True], ah[1:] != ah[:-1]))) if len(ah) else order
+            last = np.append(first[1:], len(ah)) - 1 if len(ah) else order
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (ah[first], s[first], s[last], last - first + 1)], names=["ah", "lo", "hi", "n"])
+
+    return source.mapInArrow(run, "ah bigint, lo bigint, hi bigint, n bigint")
 
 
-def _occurrences(keyed: DataFrame, length: int, anchor: int) -> DataFrame:
+def _places(source: DataFrame, length: int, anchor: int) -> DataFrame:
+    """``ah, s, chunk, place`` of every segment, and one row with the place -1 for each chunk that was seen."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["r1", "r2", "ah", "s1", "s2", "first", "last", "at"]
-        for b in batches:
-            cols: list[list] = [[] for _ in names]
-            for r1, r2, text in zip(*(b.column(k).to_pylist() for k in range(3)), strict=True):
-                data = text.encode("utf-8", "surrogatepass")
-                if len(data) < length:
+        for chunk, _, texts in text_chunks(batches, CHUNK_BYTES):
+            ah, s, place = _chunk_segments(texts, length, anchor)
+            cols = [np.append(ah, chunk), np.append(s, 0), np.full(len(ah) + 1, chunk), np.append(place, -1)]
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["ah", "s", "chunk", "place"])
+
+    return source.mapInArrow(run, "ah bigint, s bigint, chunk bigint, place bigint")
+
+
+def _blobs(source: DataFrame, kind: T.DataType, with_ids: bool) -> DataFrame:
+    """``chunk, lens, blob`` (and ``ids``): the texts of a chunk, compressed, and their lengths."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: list[pa.DataType] = []
+
+        def watch() -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                seen[:] = [b.schema.field(0).type]
+                yield b
+
+        for chunk, ids, texts in text_chunks(watch(), CHUNK_BYTES):
+            cols = [pa.array([chunk], pa.int64()), pa.array([np.fromiter(map(len, texts), "<i8", len(texts)).tobytes()]), pa.array([zstandard.compress(b"".join(texts), 3)])]
+            if with_ids:
+                cols.append(pa.array([ids], pa.list_(seen[0])))
+            yield pa.RecordBatch.from_arrays(cols, names=["chunk", "lens", "blob", "ids"][: len(cols)])
+
+    fields = [T.StructField("chunk", T.LongType()), T.StructField("lens", T.BinaryType()), T.StructField("blob", T.BinaryType())]
+    return source.mapInArrow(run, T.StructType(fields + ([T.StructField("ids", T.ArrayType(kind))] if with_ids else [])))
+
+
+def _fetch(blobs: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
+    """Segments with their bytes, or, under a hot anchor, with the digests of their windows (``w1, w2`` at ``off``)."""
+    names = ["ah", "s", "off", "w1", "w2", "piece"]
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        out: list[tuple] = []
+        if left.num_rows and right.num_rows:
+            data = zstandard.decompress(left.column("blob")[0].as_py())  # chunks of one name are equal
+            for ah, s, place, is_hot in zip(*(right.column(c).to_pylist() for c in ("ah", "s", "place", "hot")), strict=True):
+                first, span = place >> SPAN_BITS, place & ((1 << SPAN_BITS) - 1)
+                if not is_hot:
+                    out.append((ah, s, 0, None, None, data[first : first + span + length]))
                     continue
-                ah, first, last, at = segments(data, length, anchor)
-                digests = [_halves(data[f : e + length]) for f, e in zip(first.tolist(), last.tolist(), strict=True)]
-                k = len(first)
-                for c, v in zip(cols, (np.full(k, r1), np.full(k, r2), ah, [d[0] for d in digests], [d[1] for d in digests], first, last, at), strict=True):
-                    c.append(np.asarray(v, np.int64))
-            if cols[0]:
-                arrays = [np.concatenate(c) for c in cols]
-                yield pa.RecordBatch.from_arrays([pa.array(x) if i < 5 else pa.array(x.astype(np.int32)) for i, x in enumerate(arrays)], names=names)
+                for k in range(span + 1):
+                    d = xxhash.xxh3_128_digest(data[first + k : first + k + length])
+                    out.append((ah, s, k, int.from_bytes(d[:8], "little", signed=True), int.from_bytes(d[8:], "little", signed=True), None))
+        cols = list(zip(*out, strict=True)) if out else [[]] * 6
+        kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary()]
+        return pa.table({n: pa.array(list(c), t) for n, c, t in zip(names, cols, kinds, strict=True)})
 
-    return keyed.select("r1", "r2", "body").mapInArrow(run, "r1 bigint, r2 bigint, ah bigint, s1 bigint, s2 bigint, first int, last int, at int")
+    met = blobs.groupBy("chunk").cogroup(wanted.groupBy("chunk"))
+    return met.applyInArrow(run, "ah bigint, s bigint, off int, w1 bigint, w2 bigint, piece binary")
 
 
 def repeated_windows(pieces: list[bytes], length: int) -> list[np.ndarray]:
@@ -123,137 +187,120 @@ def repeated_windows(pieces: list[bytes], length: int) -> list[np.ndarray]:
     return [np.flatnonzero(hit[a : a + n]) for a, n in zip(starts.tolist(), lens.tolist(), strict=True)]
 
 
-def _runs(at: np.ndarray) -> list[tuple[int, int]]:
-    """(first, last) of the runs of consecutive numbers."""
+def _runs(at: np.ndarray) -> list[dict[str, int]]:
+    """The runs of consecutive numbers, by their first and last."""
     if not len(at):
         return []
     cut = np.flatnonzero(np.diff(at) != 1) + 1
-    return list(zip(at[np.concatenate(([0], cut))].tolist(), at[np.concatenate((cut - 1, [len(at) - 1]))].tolist(), strict=True))
-
-
-_RUNS = "array<struct<a:int,b:int>>"
-
-
-def _fetch(keyed: DataFrame, wanted: DataFrame, length: int, hot_classes: bool) -> DataFrame:
-    """The bytes of the wanted segments; of hot anchors as pieces of the windows of each class, keyed by their common core."""
-    base = wanted.groupBy("r1", "r2").agg(F.collect_list(F.struct("ah", "s1", "s2", "first", "last", "at", "hot")).alias("segs"))
-    rows = keyed.dropDuplicates(["r1", "r2"]) if hot_classes else keyed
-    both = rows.join(base, ["r1", "r2"]).select("body", "segs")
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["key", "p1", "p2", "s1", "s2", "ah", "shift", "piece"]
-        for b in batches:
-            out: list[tuple] = []
-            for text, segs in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                data = text.encode("utf-8", "surrogatepass")
-                for g in segs:
-                    f, e, at = g["first"], g["last"], g["at"]
-                    if not g["hot"]:
-                        out.append((g["ah"], g["s1"], g["s2"], g["s1"], g["s2"], g["ah"], 0, data[f : e + length]))
-                        continue
-                    # classes by the window's distance from the anchor, the same for all segments of the anchor
-                    width = max(1, length // (2 * CORES))
-                    lo = f
-                    while lo <= e:
-                        cls = (at - lo) // width
-                        hi = min(e, at - cls * width)
-                        far = at - (cls + 1) * width + 1  # first window that could be in the class
-                        near = at - cls * width
-                        core = data[near : far + length]
-                        piece = data[lo : hi + length]
-                        key = _halves(core + cls.to_bytes(4, "little", signed=True))[0] ^ g["ah"]
-                        p1, p2 = _halves(piece + (at - lo).to_bytes(4, "little"))
-                        out.append((key, p1, p2, g["s1"], g["s2"], g["ah"], lo - f, piece))
-                        lo = hi + 1
-            if out:
-                c = list(zip(*out, strict=True))
-                yield pa.RecordBatch.from_arrays([*(pa.array(x, pa.int64()) for x in c[:6]), pa.array(c[6], pa.int32()), pa.array(c[7], pa.binary())], names=names)
-
-    return both.mapInArrow(run, "key bigint, p1 bigint, p2 bigint, s1 bigint, s2 bigint, ah bigint, shift int, piece binary")
+    first, last = at[np.concatenate(([0], cut))], at[np.concatenate((cut - 1, [len(at) - 1]))]
+    return [{"a": a, "b": b} for a, b in zip(first.tolist(), last.tolist(), strict=True)]
 
 
 def _shards(pieces: DataFrame, length: int) -> DataFrame:
-    """Repeated windows of the pieces under each key: rows ``(ah, s1, s2, shift, runs)``."""
+    """``ah, s, ranges``: the repeated windows of the pieces under each anchor, by suffix arrays."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def solve(rows: list[tuple]) -> pa.RecordBatch:
-            # equal pieces under one key are one text; they repeat each other as a whole
-            groups: dict[tuple, list[int]] = {}
-            for i, r in enumerate(rows):
-                groups.setdefault((r[0], r[1], r[2]), []).append(i)
-            keys = list(groups)
-            found = repeated_windows([rows[groups[k][0]][7] for k in keys], length)
-            out = []
-            for k, at in zip(keys, found, strict=True):
-                mine = groups[k]
-                if len(mine) > 1:
-                    at = np.arange(len(rows[mine[0]][7]) - length + 1)
-                runs = [{"a": a, "b": b} for a, b in _runs(at)]
-                if runs:
-                    out += [(rows[i][5], rows[i][3], rows[i][4], rows[i][6], runs) for i in mine]
-            c = list(zip(*out, strict=True)) if out else [[]] * 5
-            return pa.RecordBatch.from_arrays(
-                [*(pa.array(list(x), pa.int64()) for x in c[:3]), pa.array(list(c[3]), pa.int32()), pa.array(list(c[4]), pa.list_(pa.struct([("a", pa.int32()), ("b", pa.int32())])))],
-                names=["ah", "s1", "s2", "shift", "runs"],
-            )
+            found = [(ah, s, r) for (ah, s, _), at in zip(rows, repeated_windows([r[2] for r in rows], length), strict=True) if (r := _runs(at))]
+            c = list(zip(*found, strict=True)) if found else [[]] * 3
+            return pa.RecordBatch.from_arrays([pa.array(list(c[0]), pa.int64()), pa.array(list(c[1]), pa.int64()), pa.array(list(c[2]), _ARROW_RANGES)], names=["ah", "s", "ranges"])
 
         held: list[tuple] = []
         size = 0
         for b in batches:
-            for row in zip(*(b.column(k).to_pylist() for k in range(8)), strict=True):
-                if size > SHARD_BYTES and row[0] != held[-1][0]:  # whole keys only
+            for row in zip(*(b.column(k).to_pylist() for k in range(3)), strict=True):
+                if size > SHARD_BYTES and row[0] != held[-1][0]:  # whole anchors only, of at most ``hot`` segments each
                     yield solve(held)
                     held, size = [], 0
                 held.append(row)
-                size += len(row[7])
+                size += len(row[2])
         if held:
             yield solve(held)
 
-    dealt = pieces.repartition("key").sortWithinPartitions("key")
-    return dealt.mapInArrow(run, f"ah bigint, s1 bigint, s2 bigint, shift int, runs {_RUNS}")
-
-
-def repeated_runs(keyed: DataFrame, length: int = 400, anchor: int = 128, hot: int = 1000) -> DataFrame:
-    """``r1, r2, runs``: per row key the runs of repeated window starts (first, last), unmerged and possibly repeated."""
-    occ = materialize(_occurrences(keyed, length, anchor), "segments")
-    by_content = occ.groupBy("ah", "s1", "s2").agg(F.count("*").alias("n"), F.min(F.struct("r1", "r2", "first", "last", "at")).alias("one"))
-    distinct = materialize(by_content.select("ah", "s1", "s2", "n", "one.*"), "distinct-segments")
-    crowded = distinct.groupBy("ah").agg(F.count("*").alias("many")).where("many > 1")
-    wanted = distinct.join(crowded, "ah").withColumn("hot", F.col("many") > hot)
-    found = _shards(_fetch(keyed, wanted, length, True), length)
-    within = found.select("ah", "s1", "s2", F.transform("runs", lambda r: F.struct((r["a"] + F.col("shift")).alias("a"), (r["b"] + F.col("shift")).alias("b"))).alias("runs"))
-    whole = distinct.where("n > 1").select("ah", "s1", "s2", F.array(F.struct(F.lit(0).alias("a"), (F.col("last") - F.col("first")).alias("b"))).alias("runs"))
-    marks = materialize(whole.unionByName(within), "repeated-windows")
-    placed = occ.select("r1", "r2", "ah", "s1", "s2", "first").join(marks, ["ah", "s1", "s2"])
-    shifted = F.transform("runs", lambda r: F.struct((r["a"] + F.col("first")).alias("a"), (r["b"] + F.col("first")).alias("b")))
-    return placed.select("r1", "r2", shifted.alias("runs")).groupBy("r1", "r2").agg(F.collect_set("runs").alias("runs"))
+    dealt = pieces.where("piece is not null").select("ah", "s", "piece").repartition("ah").sortWithinPartitions("ah")
+    return dealt.mapInArrow(run, f"ah bigint, s bigint, ranges {_RANGES}")
+
+
+def _counted_windows(pieces: DataFrame) -> DataFrame:
+    """``ah, s, ranges``: the windows of hot anchors that occur twice, counted by their digests."""
+    windows = pieces.where("piece is null").select("ah", "s", "off", "w1", "w2")
+    twice = windows.groupBy("w1", "w2").agg(F.count("*").alias("n")).where("n > 1").select("w1", "w2")
+    hit = windows.join(twice.hint("merge"), ["w1", "w2"]).groupBy("ah", "s").agg(F.sort_array(F.collect_list("off")).alias("at"))
+    return hit.select("ah", "s", F.transform("at", lambda k: F.struct(k.alias("a"), k.alias("b"))).alias("ranges"))
+
+
+def repeated_places(source: DataFrame, kind: T.DataType, length: int, anchor: int, hot: int) -> DataFrame:
+    """``chunk, place, ranges``: the segments with repeated windows (null ranges: all), and a row with the place -1 a chunk."""
+    counted = _anchor_counts(source, length, anchor).groupBy("ah").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.sum("n").alias("n"))
+    anchors = materialize(counted.where("n > 1").select("ah", (F.col("lo") != F.col("hi")).alias("crowded")), "repeated-anchors")
+    found = _places(source, length, anchor).join(anchors.hint("merge"), "ah", "left").where("crowded is not null or place < 0")
+    places = materialize(found, "repeated-segments")
+    crowded = places.where("crowded and place >= 0")
+    distinct = materialize(crowded.groupBy("ah", "s").agg(F.count("*").alias("n"), F.min(F.struct("chunk", "place")).alias("one")).select("ah", "s", "n", "one.*"), "distinct-segments")
+    sizes = distinct.groupBy("ah").agg((F.count("*") > hot).alias("hot"))
+    wanted = distinct.join(sizes.hint("merge"), "ah").select("chunk", "place", "ah", "s", "hot")
+    pieces = materialize(_fetch(_blobs(source, kind, False), wanted, length), "segment-bytes")
+    span = F.col("place").bitwiseAND((1 << SPAN_BITS) - 1).cast("int")
+    whole = distinct.where("n > 1").select("ah", "s", F.array(F.struct(F.lit(0).alias("a"), span.alias("b"))).alias("ranges"))
+    marks = materialize(whole.unionByName(_shards(pieces, length)).unionByName(_counted_windows(pieces)), "repeated-windows")
+    discard(pieces, distinct, anchors)
+    placed = crowded.join(marks.hint("merge"), ["ah", "s"]).select("chunk", "place", "ranges")
+    rest = places.where("place < 0 or not crowded").select("chunk", "place", F.lit(None).cast(_RANGES).alias("ranges"))
+    return placed.unionByName(rest)
+
+
+def _merged(starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The union of ranges, as ranges; touching ones become one."""
+    if not len(starts):
+        return starts, ends
+    order = np.argsort(starts, kind="stable")
+    a, e = starts[order], np.maximum.accumulate(ends[order])
+    new = np.concatenate(([True], a[1:] > e[:-1]))
+    return a[new], e[np.append(np.flatnonzero(new)[1:] - 1, len(e) - 1)]
 
 
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = 400, anchor: int = 128, hot: int = 1000) -> DataFrame:
     """Per row: ``id_col, n_bytes, spans`` (removed byte ranges, end exclusive) and ``kept`` (the remaining bytes)."""
-    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    keyed = docs.select(F.col(id_col).alias("i"), text.alias("body")).select("i", "body", *_row_keys(F.col("i"), F.col("body")))
-    runs = repeated_runs(keyed.select("r1", "r2", "body"), length, anchor, hot)
-    joined = keyed.join(runs, ["r1", "r2"], "left").select("i", "body", "runs")
-    kind = dict(joined.dtypes)["i"]
-
-    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            size, spans, kept = [], [], []
-            for body, many in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
-                data = body.encode("utf-8", "surrogatepass")
-                merged: list[list[int]] = []
-                for a, e in sorted((r["a"], r["b"] + length) for group in many or [] for r in group):
-                    if merged and a <= merged[-1][1]:
-                        merged[-1][1] = max(merged[-1][1], e)
-                    else:
-                        merged.append([a, e])
-                ends = [0, *(x for m in merged for x in m), len(data)]
-                size.append(len(data))
-                spans.append([{"start": a, "end": e} for a, e in merged])
-                kept.append(b"".join(data[ends[k] : ends[k + 1]] for k in range(0, len(ends), 2)))
-            kind_ = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(size, pa.int64()), pa.array(spans, kind_), pa.array(kept, pa.binary())], names=["i", "n_bytes", "spans", "kept"])
-
-    out = joined.mapInArrow(cut, f"i {kind}, n_bytes bigint, spans array<struct<start:bigint,end:bigint>>, kept binary")
+    if not anchor <= length < 1 << SPAN_BITS:
+        raise ValueError(f"the length must be at least the anchor's and below {1 << SPAN_BITS}")
+    kind = docs.schema[id_col].dataType
+    source = docs.select(F.col(id_col).alias("i"), F.col(text_col).cast("string").alias("body"))
+    places = repeated_places(source, kind, length, anchor, hot)
+
+    def cut(left: pa.Table, right: pa.Table) -> pa.Table:
+        if left.num_rows and not right.num_rows:
+            raise ValueError("a chunk was not seen before: the input changed between two reads; write it to a table first")
+        begins, ends = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        for place, ranges in zip(right.column("place").to_pylist(), right.column("ranges").to_pylist(), strict=True):
+            if place < 0:
+                continue
+            first = place >> SPAN_BITS
+            got = np.array([(r["a"], r["b"]) for r in ranges] if ranges is not None else [(0, place & ((1 << SPAN_BITS) - 1))], np.int64)
+            begins.append(got[:, 0] + first)
+            ends.append(got[:, 1] + first + length)
+        begin, end = np.concatenate(begins), np.concatenate(ends)
+        ids, size, spans, kept = [], [], [], []
+        for r in range(left.num_rows):
+            data = zstandard.decompress(left.column("blob")[r].as_py())
+            lens = np.frombuffer(left.column("lens")[r].as_py(), "<i8")
+            base = np.cumsum(lens) - lens
+            row = np.searchsorted(base, begin, side="right") - 1
+            # a gap of one keeps rows apart
+            a, e = _merged(begin + row, end + row)
+            owner = np.searchsorted(base + np.arange(len(base)), a, side="right") - 1
+            cuts = np.searchsorted(owner, np.arange(len(lens) + 1))
+            ids.append(left.column("ids")[r].values)
+            for k, (b, n) in enumerate(zip(base.tolist(), lens.tolist(), strict=True)):
+                mine = [(x - k - b, y - k - b) for x, y in zip(a[cuts[k] : cuts[k + 1]].tolist(), e[cuts[k] : cuts[k + 1]].tolist(), strict=True)]
+                edge = [0, *(x for m in mine for x in m), n]
+                size.append(n)
+                spans.append([{"start": x, "end": y} for x, y in mine])
+                kept.append(b"".join(data[b + edge[j] : b + edge[j + 1]] for j in range(0, len(edge), 2)))
+        kind_ = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
+        all_ids = pa.concat_arrays(ids) if ids else pa.array([], left.schema.field("ids").type.value_type)
+        return pa.table({"i": all_ids, "n_bytes": pa.array(size, pa.int64()), "spans": pa.array(spans, kind_), "kept": pa.array(kept, pa.binary())})
+
+    span = T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType())]))
+    schema = T.StructType([T.StructField("i", kind), T.StructField("n_bytes", T.LongType()), T.StructField("spans", span), T.StructField("kept", T.BinaryType())])
+    out = _blobs(source, kind, True).groupBy("chunk").cogroup(places.groupBy("chunk")).applyInArrow(cut, schema)
     return out.withColumnRenamed("i", id_col)

@@ -1,16 +1,18 @@
 """Suffix arrays by induced sorting, in NumPy, with permuted common prefixes.
 
-Suffixes are classified as smaller (S) or larger (L) than their right neighbour. The substrings between leftmost smaller
-(LMS) positions are sorted and named; the string of names is sorted by the same method, recursively; from the order of its
-suffixes all others are induced. At byte level the two induction sweeps go bucket by bucket, each bucket in vector
-batches (a batch is what earlier batches have put there), linear in the text. Deeper levels have large alphabets
-and few symbols: there suffixes are ordered by their symbols up to the next LMS position, then by its rank.
+Suffixes are classified as smaller (S) or larger (L) than their right neighbour. One induction sweep from the leftmost smaller (LMS)
+positions, dealt by their first symbol, sorts the substrings between them; equal substrings get one name, and the string of names is
+sorted by the same method, recursively, where names repeat. From the order of the LMS suffixes a second sweep induces that of all
+others. Every level is linear in its text. Small alphabets (bytes) are swept bucket by bucket, each bucket in vector batches (a batch is
+what earlier batches have put there); the names of deeper levels, with few suffixes a bucket, are swept symbol by symbol.
 """
 
 from __future__ import annotations
 
 import numpy as np
 
+BATCHED = 300  # alphabets up to this size are swept in batches
+
 
 def _types(s: np.ndarray) -> np.ndarray:
     """True where a suffix is smaller than its right neighbour; the end of the text is smaller than any symbol."""
@@ -24,45 +26,28 @@ def _types(s: np.ndarray) -> np.ndarray:
     return rises[nearest]
 
 
-def _dense(order: np.ndarray, new: np.ndarray) -> np.ndarray:
-    rank = np.empty(len(order), np.int64)
+def _names(u: np.ndarray, lms: np.ndarray, order: np.ndarray) -> np.ndarray:
+    """Ranks of the LMS substrings, equal ones sharing one, from their sorted ``order``: neighbours are compared in full.
+
+    All substrings together are about as long as the text, so this is linear. ``u`` holds symbol and type. The last substring
+    runs into the end of the text and equals no other.
+    """
+    m = len(lms)
+    length = np.append(np.diff(lms) + 1, 0)
+    a, b = order[:-1], order[1:]
+    maybe = np.flatnonzero((length[a] == length[b]) & (length[a] > 0))
+    new = np.ones(m, bool)
+    if len(maybe):
+        n = length[a[maybe]]
+        ends = np.cumsum(n)
+        step = np.arange(int(ends[-1])) - np.repeat(ends - n, n)
+        differ = u[np.repeat(lms[a[maybe]], n) + step] != u[np.repeat(lms[b[maybe]], n) + step]
+        new[maybe + 1] = np.add.reduceat(differ, ends - n) > 0
+    rank = np.empty(m, np.int64)
     rank[order] = np.cumsum(new) - 1
     return rank
 
 
-def _names(u: np.ndarray, lms: np.ndarray) -> np.ndarray:
-    """Ranks of the LMS substrings (equal substrings share one), refined block by block where they tie."""
-    n, m = len(u), len(lms)
-    stop = np.append(lms[1:] + 1, n)
-    bits = max(1, int(u.max() + 1).bit_length())
-    width = max(1, 62 // bits)
-    rank, active, off = np.zeros(m, np.int64), np.arange(m), 0
-    while len(active):
-        key = np.zeros(len(active), np.int64)
-        for k in range(width):
-            at = lms[active] + off + k
-            inside = at < stop[active]
-            key = (key << bits) | np.where(inside, u[np.minimum(at, n - 1)] + 1, 0)
-        order = np.lexsort((key, rank[active]))
-        r, k2 = rank[active][order], key[order]
-        first = np.concatenate(([True], r[1:] != r[:-1]))
-        new = first | np.concatenate(([True], k2[1:] != k2[:-1]))
-        # a group keeps its base rank; later subgroups start after the members before them
-        base = np.maximum.accumulate(np.where(first, np.arange(len(r)), 0))
-        lead = np.maximum.accumulate(np.where(new, np.arange(len(r)), 0))
-        rank[active[order]] = r + (lead - base)
-        off += width
-        size = np.diff(np.append(np.flatnonzero(new), len(new)))
-        tied = np.repeat(size > 1, size)
-        nxt = active[order][tied]
-        active = nxt[lms[nxt] + off < stop[nxt]]
-        if len(active) < len(nxt):  # a tied group has one length: all of it has ended, or none
-            active = active[np.argsort(active, kind="stable")]
-    order = np.argsort(rank, kind="stable")
-    new = np.concatenate(([True], rank[order][1:] != rank[order][:-1]))
-    return _dense(order, new)
-
-
 def _induce(s: np.ndarray, small: np.ndarray, lms_sorted: np.ndarray) -> np.ndarray:
     """Both sweeps over the buckets of a small alphabet."""
     n, size = len(s), int(s.max()) + 1
@@ -109,48 +94,58 @@ def _induce(s: np.ndarray, small: np.ndarray, lms_sorted: np.ndarray) -> np.ndar
     return out
 
 
-def _order_by_next(u: np.ndarray, lms: np.ndarray, lms_rank: np.ndarray) -> np.ndarray:
-    """All suffixes by their symbols up to the next LMS position, then by that position's rank."""
-    n = len(u)
-    where = np.searchsorted(lms, np.arange(n), side="right")
-    reach = np.append(lms, n)[where]
-    after = np.append(lms_rank + 1, 0)[where]
-    order = np.argsort(u, kind="stable")
-    rank = _dense(order, np.concatenate(([True], u[order][1:] != u[order][:-1])))
-    step, longest = 1, int((reach - np.arange(n)).max()) + 1
-    while step < longest:
-        second = np.zeros(n, np.int64)
-        second[:-step] = rank[step:] + 1
-        key = rank * (n + 1) + second
-        order = np.argsort(key, kind="stable")
-        k = key[order]
-        new = np.concatenate(([True], k[1:] != k[:-1]))
-        rank = _dense(order, new)
-        if new.all():
-            return order
-        step *= 2
-    return np.lexsort((after, rank))
-
-
-def suffix_array(s: np.ndarray, level: int = 0) -> np.ndarray:
+def _induce_plain(s: np.ndarray, small: np.ndarray, lms_sorted: np.ndarray) -> np.ndarray:
+    """Both sweeps symbol by symbol, for alphabets with few suffixes a bucket."""
+    n = len(s)
+    ends = np.cumsum(np.bincount(s))
+    symbols, rises, out = s.tolist(), small.tolist(), [-1] * n
+    tail = ends.tolist()
+    for p in lms_sorted[::-1].tolist():
+        c = symbols[p]
+        tail[c] -= 1
+        out[tail[c]] = p
+    head = np.concatenate(([0], ends[:-1])).tolist()
+    c = symbols[n - 1]
+    out[head[c]] = n - 1
+    head[c] += 1
+    for i in range(n):
+        p = out[i] - 1
+        if p >= 0 and not rises[p]:
+            c = symbols[p]
+            out[head[c]] = p
+            head[c] += 1
+    tail = ends.tolist()
+    for i in range(n - 1, -1, -1):
+        p = out[i] - 1
+        if p >= 0 and rises[p]:
+            c = symbols[p]
+            tail[c] -= 1
+            out[tail[c]] = p
+    return np.array(out, np.int64)
+
+
+def suffix_array(s: np.ndarray) -> np.ndarray:
     """Start positions of all suffixes of ``s`` (non-negative integers) in lexicographic order."""
-    s = np.ascontiguousarray(s, np.int64) if level else s.astype(np.int64)
+    s = s.astype(np.int64)
     n = len(s)
     if n < 2:
         return np.arange(n)
     small = _types(s)
-    lms = np.flatnonzero(small[1:] & ~small[:-1]) + 1
-    u, m = 2 * s + small, len(lms)
-    names = _names(u, lms) if m else lms
-    if not m or int(names.max()) + 1 == m:
-        inner = np.argsort(names, kind="stable")
-    else:
-        inner = suffix_array(names, level + 1)
-    if int(s.max()) < 1024:
-        return _induce(s, small, lms[inner])
-    rank = np.empty(m, np.int64)
-    rank[inner] = np.arange(m)
-    return _order_by_next(u, lms, rank)
+    starts = np.zeros(n, bool)
+    starts[1:] = small[1:] & ~small[:-1]
+    lms = np.flatnonzero(starts)
+    sweep = _induce if int(s.max()) < BATCHED else _induce_plain
+    if not len(lms):
+        return sweep(s, small, lms)
+    # a sweep from the LMS positions by first symbol alone sorts their substrings
+    rough = sweep(s, small, lms[np.argsort(s[lms], kind="stable")])
+    place = np.empty(n, np.int64)
+    place[lms] = np.arange(len(lms))
+    order = place[rough[starts[rough]]]
+    names = _names(2 * s + small, lms, order)
+    if int(names.max()) + 1 < len(lms):
+        order = suffix_array(names)
+    return sweep(s, small, lms[order])
 
 
 def permuted_lcp(s: np.ndarray, sa: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

@@ -54,7 +54,7 @@ def test_suffix_array_of_large_alphabet():
     for n in (1, 2, 50, 500):
         s = np.tile(rng.integers(0, 5000, n), 3)
         x = s.tolist()
-        assert suffix_array(s, 1).tolist() == sorted(range(len(x)), key=lambda i: x[i:])
+        assert suffix_array(s).tolist() == sorted(range(len(x)), key=lambda i: x[i:])
 
 
 def brute_repeats(texts, length):
@@ -92,6 +92,28 @@ def test_repeated_rows_and_null_ids(spark):
     assert substrings.remove_repeats(docs(spark, []), length=48, anchor=16).count() == 0
 
 
+def test_long_text_and_shared_core(spark):
+    """A text over the size that is hashed at once, and one passage in thousands of contexts of its own."""
+    rng = random.Random(6)
+    long = "".join(rng.choice("abcdefgh") for _ in range(substrings.PIECE + 3000))
+    cut = substrings.PIECE - 150
+    passage = "".join(rng.choice("xyzuvw ") for _ in range(90))
+    own = ["".join(rng.choice("klmnop") for _ in range(60)) for _ in range(3000)]
+    texts = [long, "head " + long[cut : cut + 400] + " tail", *(f"{i:05d}{w}{passage}{w[::-1]}{i:05d}" for i, w in enumerate(own))]
+    want = brute_repeats(texts, 64)
+    got = substrings.remove_repeats(docs(spark, texts), length=64, anchor=16, hot=500).collect()
+    assert [(r.n_bytes, bytes(r.kept)) for r in sorted(got, key=lambda r: r.doc_id)] == want
+
+
+def test_changed_input_is_an_error(spark):
+    t = [words(random.Random(i), 80) for i in range(4)]
+    one, two = docs(spark, t), docs(spark, [x + "!" for x in t])
+    kind = one.schema["doc_id"].dataType
+    places = substrings.repeated_places(one.select(F.col("doc_id").alias("i"), F.col("text").alias("body")), kind, 48, 16, 1000)
+    assert places.where("place < 0").count() >= 1
+    assert set(r.chunk for r in substrings._blobs(two.select("doc_id", "text"), kind, True).collect()).isdisjoint(r.chunk for r in places.collect())
+
+
 # --- fingerprints ---------------------------------------------------------------------------------------------------------
 
 def brute_fingerprint(text, width):
