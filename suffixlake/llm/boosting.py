@@ -59,9 +59,12 @@ class BoostedTrees:
     def _bin(self, x: np.ndarray) -> np.ndarray:
         return np.stack([np.searchsorted(c, v, side="left") for c, v in zip(self.cuts, x.T, strict=True)], axis=1).astype(np.uint8)
 
-    def log_probability(self, x: np.ndarray) -> np.ndarray:
-        if not len(x):
-            return np.zeros((0, self.classes))
+    def log_probability(self, x: np.ndarray, rows: int = 8192) -> np.ndarray:
+        """Log probabilities of the classes; at most ``rows`` rows are worked on at once."""
+        parts = [self._log_probability(x[a : a + rows]) for a in range(0, len(x), rows)]
+        return np.concatenate(parts) if parts else np.zeros((0, self.classes))
+
+    def _log_probability(self, x: np.ndarray) -> np.ndarray:
         b = self._bin(x)
         trees = len(self.feature)
         at = np.zeros((len(x), trees), np.int64)

@@ -23,7 +23,7 @@ import html
 import random
 import re
 import zlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -36,13 +36,16 @@ from .boosting import BoostedTrees
 # Element names of the HTML standard by their role in parsing.
 _VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 _RAW = frozenset("script style noscript template iframe textarea title svg math object select option xmp noframes".split())
+_FOREIGN = frozenset(("svg", "math"))
 _BLOCK = frozenset(
     "address article aside blockquote body br button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hgroup hr html legend li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul".split()
 )
 _CLOSES_P = _BLOCK - frozenset("br button caption dd dt body head html legend summary tbody td tfoot th thead tr".split()) | {"p"}
 _ITEM = {"li": ("li", "ul ol menu"), "dd": ("dd dt", "dl"), "dt": ("dd dt", "dl"), "tr": ("tr td th", "table"), "td": ("td th", "tr table"), "th": ("td th", "tr table")}
-_MARK = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(>|\Z)", re.S)
-_ATTR = re.compile(r"([a-zA-Z_:][-\w:.]*)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
+# A quote opens a value only right after the equals sign; elsewhere in a tag it is a character like others.
+_VALUE = r"(?:\"[^\"]*+(?:\"|\Z)|'[^']*+(?:'|\Z)|[^\s>\"'][^\s>]*+)"
+_MARK = re.compile(rf"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[\s/]++|[^\s/>][^\s/>=]*+(?:\s*+=\s*+{_VALUE}?)?)*+)(>|\Z)", re.S)
+_ATTR = re.compile(r"([^\s/>=][^\s/>=]*+)(?:\s*+=\s*+(?:\"([^\"]*)\"|'([^']*)'|([^\s>\"'][^\s>]*+)))?")
 _WORD = re.compile(r"[a-z]+")
 
 # Words of class, id and role attributes that site builders commonly use.
@@ -53,6 +56,7 @@ MAIN_WORDS = frozenset("article articles main content contents entry post story
 _TAGS = "html head body div span p a ul ol li nav header footer aside article main section form table tr td h1 h2 h3 h4 b i em strong img figure figcaption blockquote pre button input label other".split()
 _TAG_NO = {t: i for i, t in enumerate(_TAGS)}
 _HASHED = 24
+BATCH_NODES = 8192
 
 
 class Dom:
@@ -93,7 +97,7 @@ class Dom:
             me = len(tag) - 1
             if name == "br":
                 flow.append((me, " "))
-            if name in _VOID or m.group(3).rstrip().endswith("/"):
+            if name in _VOID or (name in _FOREIGN and m.group(3).endswith("/")):  # a slash closes nothing else
                 continue
             if name in _RAW:
                 end = re.compile(rf"</{re.escape(name)}(?=[\s/>]|\Z)[^>]*(?:>|\Z)", re.I).search(page, at)
@@ -226,9 +230,11 @@ def sample_page(rng: random.Random) -> str:
     syll = [rng.choice(["ta", "re", "con", "ment", "ou", "sch", "en", "ing", "lo", "é", "vi", "der", "ci", "qu"]) + rng.choice(["", "n", "r", "st", "a"]) for _ in range(30)]
     word = lambda: "".join(rng.choice(syll) for _ in range(rng.randint(1, 3))) + rng.choice(["", "", "", "", "!!", "***", "$$$", "%%%"] if odd else [""])
     odd = rng.random() < 0.15
+    letters = "abcdefghijklmnopqrstuvwxyz"
     sentence = lambda: " ".join(word() for _ in range(rng.randint(2, 18))).capitalize() + rng.choice(". . . , ; ?".split())
     prose = lambda a, b: " ".join(sentence() for _ in range(rng.randint(a, b)))
     cls = lambda *names: rng.choice([f' class="{x}"' for x in names] + [f' id="{x}"' for x in names] + ([f' class="{rng.choice(names)} {word()}"']))
+    own = lambda: rng.choice(["", "", "", f' class="{word()}"', f' id="{word()}-{rng.randint(0, 99)}"', f' class="{rng.choice(letters)} {word()}"', f' class="{rng.choice(letters)}{rng.choice(letters)}"', f' style="margin:{rng.randint(0, 9)}px"'])
     links = lambda k: "".join(f'<li><a href="/{word()}">{word()}</a></li>' for _ in range(k))
 
     def nav() -> str:
@@ -266,26 +272,26 @@ def sample_page(rng: random.Random) -> str:
         return rng.choice([f"<section{cls('comments', 'discussion', 'responses')}>{inner}</section>", f"<div{cls('comments', 'commentlist', 'comment-list', 'reader-comments', 'disqus')}>{inner}</div>", f"<ol class='commentlist'>{inner}</ol>"])
 
     def article() -> str:
-        body: list[str] = [f"<h1>{sentence()}</h1>"] if rng.random() < 0.85 else []
+        body: list[str] = [f"<h1{own()}>{sentence()}</h1>"] if rng.random() < 0.85 else []
         for _ in range(rng.choice([1, 2, 3, 5, 8, 14])):
             r = rng.random()
             p = prose(1, 6)
             if r < 0.2:
                 p = f"{prose(0, 2)}<{(t := rng.choice(['b', 'i', 'em', 'strong', 'span', 'a']))}>{word()} {word()}</{t}>{prose(0, 2)}"
             if r < 0.75:
-                body.append(f"<p>{p}</p>" if rng.random() < 0.85 else f"<p><b>{p}<br>")
+                body.append(f"<p{own()}>{p}</p>" if rng.random() < 0.85 else f"<p><b>{p}<br>")
             elif r < 0.8:
-                body.append(f"<h2>{word()} {word()}</h2>")
+                body.append(f"<h2{own()}>{word()} {word()}</h2>")
             elif r < 0.84:
-                body.append(f"<ul>{''.join(f'<li>{sentence()}</li>' for _ in range(rng.randint(2, 6)))}</ul>")
+                body.append(f"<ul{own()}>{''.join(f'<li>{sentence()}</li>' for _ in range(rng.randint(2, 6)))}</ul>")
             elif r < 0.88:
                 body.append(f"<blockquote>{rng.choice([p, f'<p>{p}</p>'])}</blockquote>")
             elif r < 0.91:
                 body.append(f"<table><tr><td>{word()}</td><td>{sentence()}</td></tr></table>")
             elif r < 0.94:
-                body.append(f"<div>{p}</div>")
+                body.append(f"<div{own()}>{p}</div>")
             elif r < 0.97:
-                body.append(f"<pre>{p}</pre>")
+                body.append(f"<pre{own()}>{p}</pre>")
             else:
                 body.append(p)
         if rng.random() < 0.25:
@@ -343,16 +349,28 @@ def fitted(pages: int = 700, seed: int = 11) -> BoostedTrees:
     return BoostedTrees(3).fit(np.concatenate(xs), np.concatenate(ys))
 
 
-def main_texts(pages: list[str | None], model: BoostedTrees) -> list[str]:
-    doms = [Dom(p or "") for p in pages]
-    xs = [features(d) for d in doms]
-    logp = model.log_probability(np.concatenate(xs)) if xs else np.zeros((0, 3))
-    out, at = [], 0
-    for d, x in zip(doms, xs, strict=True):
-        state = decode(d, logp[at : at + len(x)])
-        at += len(x)
-        out.append(joined_text(d, lambda i, s=state: s[i] == MAIN) if len(x) > 1 else joined_text(d, lambda i: True))
-    return out
+def main_texts(pages: Iterable[str | None], model: BoostedTrees) -> Iterator[str]:
+    """The main text of each page, in order; the model sees pages together up to ``BATCH_NODES`` elements, larger ones alone."""
+    doms: list[Dom] = []
+    held = 0
+
+    def solve() -> Iterator[str]:
+        xs = [features(d) for d in doms]
+        logp, at = model.log_probability(np.concatenate(xs)), 0
+        for d, x in zip(doms, xs, strict=True):
+            state = decode(d, logp[at : at + len(x)])
+            at += len(x)
+            yield joined_text(d, lambda i, s=state: s[i] == MAIN) if len(x) > 1 else joined_text(d, lambda i: True)
+
+    for p in pages:
+        dom = Dom(p or "")
+        if doms and held + len(dom.tag) > BATCH_NODES:
+            yield from solve()
+            doms, held = [], 0
+        doms.append(dom)
+        held += len(dom.tag)
+    if doms:
+        yield from solve()
 
 
 def extract_main_text(pages: DataFrame, html_col: str = "html", out_col: str = "text", keep: tuple[str, ...] = ("page_id", "url")) -> DataFrame:
@@ -363,10 +381,7 @@ def extract_main_text(pages: DataFrame, html_col: str = "html", out_col: str = "
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            col = b.column(b.num_columns - 1).to_pylist()
-            texts: list[str] = []
-            for a in range(0, len(col), 64):
-                texts += main_texts(col[a : a + 64], model.value)
+            texts = list(main_texts((x.as_py() for x in b.column(b.num_columns - 1)), model.value))
             yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(texts, pa.string())], names=[*names, "text"])
 
     schema = T.StructType([*source.schema.fields[:-1], T.StructField("text", T.StringType())])

@@ -38,7 +38,8 @@ def boilerplate(pages: DataFrame, host_col: str, text_col: str, ratio: float = 0
 
 
 def drop_boilerplate(pages: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = 0.1, min_pages: int = 3, counts: bool = False) -> DataFrame:
-    """The columns of ``pages`` with boilerplate lines taken out of ``text_col``; with ``counts`` also ``n_lines, n_dropped``."""
+    """The columns of ``pages`` with boilerplate lines taken out of ``text_col``; with ``counts`` also ``n_lines, n_dropped``, in place of columns
+    of those names."""
     from .shared import cut_lineage
 
     bad = cut_lineage(boilerplate(pages, host_col, text_col, ratio, min_pages))
@@ -52,6 +53,7 @@ def drop_boilerplate(pages: DataFrame, host_col: str = "source", text_col: str =
     done = joined.withColumn("_parts", F.split(text, "\n")).withColumn("_kept", F.when(F.col("_bad").isNull(), F.col("_parts")).otherwise(kept))
     out = [F.array_join("_kept", "\n").alias(c) if c == text_col else F.col(k).alias(c) for c, k in place_of.items()]
     if counts:
+        out = [x for x, c in zip(out, place_of, strict=True) if c.lower() not in ("n_lines", "n_dropped")]
         n = F.coalesce(F.size("_parts"), F.lit(0))
         out += [F.when(text.isNull(), 0).otherwise(n).alias("n_lines"), F.when(text.isNull(), 0).otherwise(n - F.size("_kept")).alias("n_dropped")]
     return done.select(*out)

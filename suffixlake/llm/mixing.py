@@ -72,7 +72,8 @@ def source_rates(docs: DataFrame, source_col: str = "source", power: float = 0.5
 def mix_to_weights(
     docs: DataFrame, id_col: str = "doc_id", source_col: str = "source", power: float = 0.5, total_factor: float = 1.0, shares: dict[str, float] | None = None, seed: int = 17, copy_col: str | None = None
 ) -> DataFrame:
-    """The columns of ``docs`` with each row as often as drawn, in a global random order."""
+    """The columns of ``docs`` with each row as often as drawn, in a global random order; ``copy_col`` numbers the copies, in place of
+    a column of ``docs`` with that name."""
     rates = source_rates(docs, source_col, power, total_factor, shares).select(F.col(source_col).alias("_g"), "rate")
     rates = rates.withColumn("_pieces", pieces_of(F.col("rate"))).withColumn("_cdf", poisson_cdf(F.col("rate") / F.col("_pieces")))  # once a source
     few = rates.limit(BROADCAST_GROUPS + 1).count() <= BROADCAST_GROUPS
@@ -86,4 +87,5 @@ def mix_to_weights(
     drawn = joined.withColumn("_n", copies).where("_n > 0").select(*base.columns, F.explode(F.sequence(F.lit(1), F.col("_n"))).alias("_copy"))
     place = F.xxhash64(F.lit(seed), row_id, F.col("_copy"))
     spread = drawn.withColumn("_place", place).repartition("_place").sortWithinPartitions("_place")
-    return spread.select(*[F.col(k).alias(c) for c, k in place_of.items()], *([F.col("_copy").alias(copy_col)] if copy_col else []))
+    kept = [F.col(k).alias(c) for c, k in place_of.items() if c.lower() != (copy_col or "").lower()]
+    return spread.select(*kept, *([F.col("_copy").alias(copy_col)] if copy_col else []))

@@ -223,6 +223,15 @@ def test_mixing_large_rates(spark):
     assert len(got) == 2 and all(n == top and abs(n - 8002 / 4) < 5 * (8002 / 4) ** 0.5 for n, top in got.values())
 
 
+def test_clashing_names(spark):
+    d = docs(spark, ["menu\na", "menu\nb", "menu\nc", "d"]).withColumn("copy_no", F.lit("x")).withColumn("N_Lines", F.lit("y"))
+    out = mixing.mix_to_weights(d, copy_col="copy_no")
+    assert sorted(out.columns) == sorted(d.columns) and dict(out.dtypes)["copy_no"] == "int"
+    got = lines.drop_boilerplate(d, ratio=0.4, counts=True)
+    assert [c for c in got.columns if c.lower() == "n_lines"] == ["n_lines"]
+    assert sorted(r.n_lines for r in got.select("n_lines").collect()) == [1, 2, 2, 2]
+
+
 def test_poisson_inverse(spark):
     rates = [0.3, 1.0, 2.5]
     df = spark.range(20000).withColumn("u", mixing.hashed_uniform(F.col("id"), F.lit(1)))
@@ -365,7 +374,7 @@ def test_html_generator_pages():
         dom = html_text.Dom(page)
         truth = html_text._truth(dom)
         want = html_text.joined_text(dom, lambda i: truth[i] == html_text.MAIN)
-        good += html_text.main_texts([page.replace(" data-main", "").replace(" data-out", "")], model)[0] == want
+        good += next(html_text.main_texts([page.replace(" data-main", "").replace(" data-out", "")], model)) == want
     assert good >= 95
 
 
@@ -383,6 +392,27 @@ def test_html_table(spark, sf):
     assert Counter(r.text for r in html_text.extract_main_text(odd).collect())[""] >= 3
 
 
+def test_html_quotes_in_tags():
+    model = html_text.fitted()
+    page = "<body><nav><a href=x>menu</a></nav><article><h2>Heading</h2><p class=it's>First text.</p><p title='a > b'>... it's <b data-x=1\">long</b>.</p></article></body>"
+    assert next(html_text.main_texts([page], model)) == "Heading First text. ... it's long."
+    assert html_text.Dom('<div class=a/>in</div>').flow == [(1, "in")]
+    assert html_text.Dom("<p>a<i b='never closed>rest").flow == [(1, "a")]
+
+
+def test_html_long_pages():
+    """Pages of many thousand elements: the text is whole, and memory follows the elements seen together."""
+    import tracemalloc
+
+    model = html_text.fitted()
+    want = [" ".join(f"Sentence {i} of page {k}, with some words in it." for i in range(6000)) for k in range(3)]
+    pages = ["<body><article>" + "".join(f"<p>Sentence {i} of page {k}, with some words in it.</p>" for i in range(6000)) + "</article></body>" for k in range(3)]
+    tracemalloc.start()
+    assert list(html_text.main_texts([*pages, None, *["<p>x"] * 3], model))[:4] == [*want, ""]
+    assert tracemalloc.get_traced_memory()[1] < 250 << 20
+    tracemalloc.stop()
+
+
 def test_decoding_never_contradicts():
     rng = random.Random(4)
     for _ in range(30):
