@@ -49,17 +49,19 @@ def shingle_hashes(text: str | None, width: int) -> np.ndarray:
     return np.array(hashes, np.uint64)
 
 
-def fingerprint(text: str | None, width: int = 4) -> int:
-    """Majority fingerprint (signed 64-bit) of one text."""
-    h = shingle_hashes(text, width)
-    if not len(h):
-        return 0
+def majority(h: np.ndarray) -> int:
+    """A number whose bits are set where more than half of the hashes have theirs set; zero for no hashes."""
     ones = np.zeros(64, np.int64)
     for i in range(0, len(h), 1 << 16):
         part = np.unpackbits(h[i : i + (1 << 16)].astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
         ones += part.sum(axis=0, dtype=np.int64)
-    bits = np.packbits((2 * ones > len(h)).astype(np.uint8), bitorder="little")
-    return int(bits.view("<i8")[0])
+    return int(np.packbits((2 * ones > len(h)).astype(np.uint8), bitorder="little").view("<u8")[0])
+
+
+def fingerprint(text: str | None, width: int = 4) -> int:
+    """Majority fingerprint (signed 64-bit) of one text."""
+    bits = majority(shingle_hashes(text, width))
+    return bits - (1 << 64) if bits >> 63 else bits
 
 
 def with_fingerprint(docs: DataFrame, text_col: str = "text", keep: tuple[str, ...] = ("doc_id",), width: int = 4) -> DataFrame:
@@ -191,12 +193,3 @@ def near_duplicate_components(docs: DataFrame, id_col: str = "doc_id", text_col:
     named = tied.groupBy("root").agg(F.min("least").alias("component_id"))
     final = tied.join(named, "root").select("fp", "component_id")
     return marked.join(final, "fp").select(id_col, "fp", "component_id")
-
-
-def keep_one_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = 4, width: int = 4) -> DataFrame:
-    """One row of each class: the one whose id is the class id. Of repeated ids one row stays; rows without an id stay."""
-    named = near_duplicate_components(docs.where(F.col(id_col).isNotNull()), id_col, text_col, radius, width)
-    stay = named.where(F.col(id_col) == F.col("component_id")).select(id_col).distinct()
-    have = docs.where(F.col(id_col).isNotNull()).join(stay, id_col, "left_semi").select(docs.columns)
-    once = have.dropDuplicates([id_col])
-    return once.unionByName(docs.where(F.col(id_col).isNull()))

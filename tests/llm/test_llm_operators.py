@@ -168,9 +168,6 @@ def test_near_duplicates(spark):
     got = {r.doc_id: r for r in simhash.near_duplicate_components(docs(spark, texts)).collect()}
     assert [got[i].fp for i in range(len(texts))] == [brute_fingerprint(t, 4) for t in texts]
     assert [got[i].component_id for i in (0, 1, 3, 4, 5, 6, 7, 8)] == [0, 0, 3, 4, 4, 4, 7, 7]
-    kept = sorted(r.doc_id for r in simhash.keep_one_each(docs(spark, texts)).collect())
-    assert 0 in kept and 1 not in kept and 3 in kept and 5 not in kept
-    assert simhash.keep_one_each(docs(spark, texts)).columns == docs(spark, texts).columns
     assert simhash.near_duplicate_components(docs(spark, [])).count() == 0
 
 
@@ -461,13 +458,23 @@ def test_resemblance_is_brute_force(spark, sf, tile):
     assert kept == jaccard_classes(texts, ids)
 
 
+def test_one_row_of_each_class(spark):
+    rng = random.Random(12)
+    a, b = words(rng, 200), words(rng, 200)
+    texts = [a, b, a, a + " more", None, "", b, "own words here"]
+    d = docs(spark, texts, ids=[1, 1, 1, 0, None, None, None, None]).withColumn("sig", F.lit("clash")).withColumn("rid", F.lit(5))
+    got = resemblance.keep_one_each(d)
+    assert got.columns == d.columns
+    assert Counter((r.doc_id, r.text) for r in got.collect()) in (Counter([(0, a + " more"), (1, b), (None, x), (None, "own words here")]) for x in (None, ""))
+
+
 def test_pipeline_near_dedup_reaches_four_fifths(spark, sf):
     pipeline = pytest.importorskip("corpus_pipeline")
     base = [f"word{i}" for i in range(200)]
     near = [w if i not in (40, 90, 140) else "other" for i, w in enumerate(base)]  # 15 of 196 shingles differ
     far = [w if i % 20 else "other" for i, w in enumerate(base)]
     d = docs(spark, [" ".join(base), " ".join(near), " ".join(far)])
-    assert {r.doc_id for r in dict(pipeline.STAGES)["near-dedup"](spark, d, sf).collect()} == {0, 2}
+    assert {r.doc_id for r in dict(pipeline.STAGES)["SimHash near-dedup"](spark, d, sf).collect()} == {0, 2}
     assert (simhash.fingerprint(" ".join(base), 5) ^ simhash.fingerprint(" ".join(near), 5)).bit_count() > 4
     assert resemblance.keep_one_each(d.limit(0)).count() == 0
 
