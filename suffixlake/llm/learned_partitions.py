@@ -1,12 +1,15 @@
 """Approximate nearest neighbours by learned partitions.
 
 Fit, on a bounded sample (``sample`` rows in the order of a hash of the id; the documented bound): the exact neighbour graph of the
-sample, a balanced partition of that graph (size-capped moves of vertices to the part most of their neighbours
-are in), and a two-layer softmax classifier that predicts the parts of a vector's neighbours.
+sample by inner product, a balanced partition of that graph (size-capped moves of vertices to the part most of their neighbours
+are in), and a two-layer softmax classifier that predicts the parts of a vector's neighbours. Lengths are kept: vectors are
+only divided by the sample's mean length.
 
-Index: the classifier puts every row into its most probable part. Parts are stored in blocks of bounded size, so a part
-that a third of all rows fall in is many blocks, not one. Search: the classifier routes a query to its ``probes`` most
-probable parts; all rows there are reranked by the exact measure, the inner product in double precision.
+Index: the classifier puts every row into its most probable part. There are more parts the more rows there are, up to ``most_parts``.
+Parts are stored in blocks of bounded size, so a part that a third of all rows fall in is many blocks, not one. Search: the
+classifier routes a query to its most probable parts; all rows there are reranked by the exact measure, the inner product in double
+precision. How many parts is measured on the sample: the fewest that reach ``target`` recall for rows kept out of the fit. A
+query goes on to further parts until those it is sent to hold ``k`` rows besides its own, so results are never short.
 
 Rows with a null id, or a vector that is null, zero, or holds null or non-finite components, take no part. Repeated ids are
 candidates each; a query leaves out all rows with its own id. An empty table gives no rows.
@@ -22,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-
+from .shared import materialize
 from .vectors import best_of, clean, matrix, pack, unpack
 
 
@@ -51,8 +54,9 @@ def balanced_partition(x: np.ndarray, graph: np.ndarray, parts: int, slack: floa
         size = np.zeros(parts, np.int64)
         first = np.sort(score, axis=1)
         gain = first[:, -1] - first[:, -2] if parts > 1 else first[:, -1]
+        wish = np.argsort(-score, axis=1)
         for i in np.argsort(-gain).tolist():
-            for p in np.argsort(-score[i]).tolist():
+            for p in wish[i].tolist():
                 if size[p] < cap:
                     label[i] = p
                     size[p] += 1
@@ -86,21 +90,31 @@ def balanced_partition(x: np.ndarray, graph: np.ndarray, parts: int, slack: floa
 
 @dataclass
 class Router:
-    """Two layers and a softmax over the parts."""
+    """Two layers and a softmax over the parts. ``probes`` parts reach the wanted recall; ``sizes`` are the parts' rows."""
 
     w1: np.ndarray
     b1: np.ndarray
     w2: np.ndarray
     b2: np.ndarray
+    unit: float = 1.0
+    probes: int = 1
+    sizes: np.ndarray | None = None
 
     def scores(self, x: np.ndarray) -> np.ndarray:
         d = self.w1.shape[0]
         x = x[:, :d] if x.shape[1] >= d else np.pad(x, ((0, 0), (0, d - x.shape[1])))
-        x = x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-300)
-        return np.tanh(x @ self.w1 + self.b1) @ self.w2 + self.b2
+        return np.tanh((x / self.unit) @ self.w1 + self.b1) @ self.w2 + self.b2
+
+    def best(self, x: np.ndarray) -> np.ndarray:
+        """All parts of each vector, the most probable first."""
+        return np.argsort(-self.scores(x), axis=1, kind="stable")
 
-    def best(self, x: np.ndarray, m: int) -> np.ndarray:
-        return np.argsort(-self.scores(x), axis=1, kind="stable")[:, :m]
+    def routes(self, x: np.ndarray, least: int) -> list[list[int]]:
+        """Parts to search for each vector: ``probes``, and more until they hold ``least`` rows or there are no more."""
+        order = self.best(x)
+        enough = np.cumsum(self.sizes[order], axis=1) < least
+        take = np.maximum(self.probes, np.minimum(enough.sum(axis=1) + 1, order.shape[1]))
+        return [[p for p in row[:n].tolist() if self.sizes[p]] for row, n in zip(order, take.tolist(), strict=True)]
 
 
 def fit_router(x: np.ndarray, target: np.ndarray, hidden: int = 96, epochs: int = 25, seed: int = 9) -> Router:
@@ -124,19 +138,31 @@ def fit_router(x: np.ndarray, target: np.ndarray, hidden: int = 96, epochs: int
     return Router(**w)
 
 
-def fit_partitions(x: np.ndarray, parts: int, neighbours: int = 20) -> Router:
-    """Graph, balanced parts and classifier from the sample."""
+def fit_partitions(x: np.ndarray, parts: int, k: int = 20, target: float = 0.93, neighbours: int = 20) -> Router:
+    """Graph, balanced parts and classifier from the sample, and the number of parts to search."""
     if not len(x):
         return Router(np.zeros((1, 1)), np.zeros(1), np.zeros((1, 1)), np.zeros(1))
-    unit = x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-300)
-    graph = neighbour_graph(unit, neighbours)
-    label = balanced_partition(unit, graph, parts)
+    unit = float(np.linalg.norm(x, axis=1).mean())
+    x = x / unit
+    kept = len(x) // 8 if len(x) >= 64 else 0  # rows out of the fit: the queries that measure recall
+    test, fit = x[:kept], x[kept:]
+    graph = neighbour_graph(fit, neighbours)
+    label = balanced_partition(fit, graph, parts)
     p = int(label.max()) + 1
-    target = np.zeros((len(x), p))
-    np.add.at(target, (np.arange(len(x)), label), 1.0)
+    target_parts = np.zeros((len(fit), p))
+    np.add.at(target_parts, (np.arange(len(fit)), label), 1.0)
     for j in range(graph.shape[1]):
-        np.add.at(target, (np.arange(len(x)), label[graph[:, j]]), 1.0)
-    return fit_router(unit, target / target.sum(1, keepdims=True))
+        np.add.at(target_parts, (np.arange(len(fit)), label[graph[:, j]]), 1.0)
+    router = fit_router(fit, target_parts / target_parts.sum(1, keepdims=True))
+    router.probes = p
+    if kept:
+        own = router.best(fit)[:, 0]
+        place = np.argsort(router.best(test), axis=1)  # place of each part in a query's order
+        near = np.argsort(-(test @ fit.T), axis=1, kind="stable")[:, :k]
+        found = np.sort(np.take_along_axis(place, own[near], axis=1).ravel())
+        router.probes = int(found[min(len(found) - 1, int(np.ceil(target * len(found))) - 1)]) + 1
+    router.unit = unit
+    return router
 
 
 def _top(qi: np.ndarray, q: np.ndarray, ci: np.ndarray, c: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -155,36 +181,49 @@ def _top(qi: np.ndarray, q: np.ndarray, ci: np.ndarray, c: np.ndarray, k: int) -
     return qi[r[use]], ci[col[use]], exact[use]
 
 
-def approximate_top_k(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", parts: int = 32, probes: int = 23, sample: int = 8192, block_rows: int = 2048, query_rows: int = 512) -> DataFrame:
-    """``query_id, rank, vec_id, score``: up to ``k`` rows from the parts that each query is routed to."""
+def approximate_top_k(
+    vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", most_parts: int = 256, part_rows: int = 64, target: float = 0.93, sample: int = 8192, block_rows: int = 2048, query_rows: int = 512
+) -> DataFrame:
+    """``query_id, rank, vec_id, score``: the ``k`` nearest rows (all, if fewer) in the parts that each query is routed to."""
     spark = vectors.sparkSession
     base = clean(vectors, id_col, vec_col, drop_zero=True)
+    copies = base.groupBy("id").agg(F.count("*").alias("n")).agg(F.sum("n").alias("rows"), F.max("n").alias("most")).first()
+    parts = max(1, min(most_parts, (copies.rows or 0) // part_rows))
     got = base.orderBy(F.xxhash64("id"), "id").limit(sample).toArrow()  # the documented bound of the fit
-    router = spark.sparkContext.broadcast(fit_partitions(matrix(got.column("vec").combine_chunks()) if got.num_rows else np.zeros((0, 1)), parts))
+    router = fit_partitions(matrix(got.column("vec").combine_chunks()) if got.num_rows else np.zeros((0, 1)), parts, k, target)
+    index = spark.sparkContext.broadcast(router)
 
-    def route(m: int):
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
-                x = matrix(b.column(1))
-                best = router.value.best(x, m) if b.num_rows else np.zeros((0, 1), np.int64)
-                yield pa.RecordBatch.from_arrays([*b.columns, pa.array(best.tolist(), pa.list_(pa.int64()))], names=["id", "vec", "routes"])
-
-        return run
+    def own_part(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            best = index.value.best(matrix(b.column(1)))[:, 0] if b.num_rows else np.zeros(0, np.int64)
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(best)], names=["id", "vec", "part"])
 
-    schema = "id bigint, vec array<double>, routes array<bigint>"
-    indexed = base.mapInArrow(route(1), schema).select("id", "vec", F.col("routes")[0].alias("part"))
-    n = max(1, -(-base.count() // (parts * block_rows)))
+    indexed = base.mapInArrow(own_part, "id bigint, vec array<double>, part bigint")
+    n = max(1, -(-(copies.rows or 0) // (parts * block_rows)))
     salted = indexed.withColumn("key", F.col("part") * n + F.pmod(F.xxhash64("id"), F.lit(n)))
-    blocks = pack(salted, F.col("key"), block_rows).withColumn("part", F.floor(F.col("key") / n).cast("bigint"))
-    asked = clean(vectors.where(is_query), id_col, vec_col, drop_zero=True).mapInArrow(route(probes), schema).select("id", "vec", F.explode("routes").alias("part"))
-    m = max(1, -(-asked.count() // (parts * query_rows)))
-    aim = asked.withColumn("key", F.col("part") * m + F.pmod(F.xxhash64("id"), F.lit(m)))
-    packed = pack(aim, F.col("key"), query_rows).select(F.floor(F.col("key") / m).cast("bigint").alias("part"), F.col("ids").alias("qids"), F.col("dim").alias("qdim"), F.col("vecs").alias("qvecs"))
-    met = blocks.select("part", "ids", "dim", "vecs").join(packed, "part")
+    packed_rows = pack(salted, F.col("key"), block_rows).withColumn("part", F.floor(F.col("key") / n).cast("bigint"))
+    blocks = materialize(packed_rows.select("part", "ids", "dim", "vecs"), "parts")
+    router.sizes = np.zeros(len(router.b2), np.int64)
+    for r in blocks.groupBy("part").agg(F.sum(F.length("ids") / 8).cast("bigint").alias("n")).collect():  # ``most_parts`` rows
+        router.sizes[r.part] = r.n
+    guide = spark.sparkContext.broadcast(router)
+    least = k + (copies.most or 0)
+
+    def aim(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            routes = guide.value.routes(matrix(b.column(1)), least) if b.num_rows else []
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(routes, pa.list_(pa.int64()))], names=["id", "vec", "routes"])
+
+    asked = clean(vectors.where(is_query), id_col, vec_col, drop_zero=True).mapInArrow(aim, "id bigint, vec array<double>, routes array<bigint>").select("id", "vec", F.explode("routes").alias("part"))
+    m = max(1, -(-(copies.rows or 0) // (parts * query_rows)))
+    keyed = asked.withColumn("key", F.col("part") * m + F.pmod(F.xxhash64("id"), F.lit(m)))
+    packed = pack(keyed, F.col("key"), query_rows).select(F.floor(F.col("key") / m).cast("bigint").alias("part"), F.col("ids").alias("qids"), F.col("dim").alias("qdim"), F.col("vecs").alias("qvecs"))
+    met = blocks.join(packed, "part")
 
     def rerank(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for ids, dim, vecs, qids, qdim, qvecs in zip(*(b.column(c).to_pylist() for c in range(1, 7)), strict=True):
+            for row in zip(*b.columns[1:], strict=True):
+                ids, dim, vecs, qids, qdim, qvecs = (x.as_py() for x in row)
                 ci, c = unpack(ids, dim, vecs)
                 qi, q = unpack(qids, qdim, qvecs)
                 w = max(dim, qdim)
@@ -192,5 +231,3 @@ def approximate_top_k(vectors: DataFrame, is_query: Column, k: int = 20, id_col:
                 yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(v, pa.int64()), pa.array(s)], names=["query_id", "vec_id", "score"])
 
     return best_of(met.mapInArrow(rerank, "query_id bigint, vec_id bigint, score double"), k, "double")
-
-

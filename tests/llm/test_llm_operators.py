@@ -334,7 +334,7 @@ def test_tree_pages():
 def test_learned_partitions(spark):
     df = vectors(spark, 600, 6, 2, [*BAD, (100_080, [0.0] * 6, 1)])
     got = defaultdict(list)
-    for r in learned_partitions.approximate_top_k(df, F.col("vec_id") % 20 == 0, k=10, parts=8, probes=6, sample=300, block_rows=50, query_rows=8).orderBy("query_id", "rank").collect():
+    for r in learned_partitions.approximate_top_k(df, F.col("vec_id") % 20 == 0, k=10, part_rows=50, sample=300, block_rows=50, query_rows=8).orderBy("query_id", "rank").collect():
         got[r.query_id].append((r.vec_id, r.score))
     rows = [(r.vec_id, np.array(r.embedding, float)) for r in df.where("vec_id < 600").collect()]
     x, ids = [v for _, v in rows], [i for i, _ in rows]
@@ -349,6 +349,34 @@ def test_learned_partitions(spark):
     assert learned_partitions.approximate_top_k(df.limit(0), F.col("vec_id") % 20 == 0).count() == 0
 
 
+@pytest.mark.parametrize("n", [5, 21, 33, 35, 130])
+def test_learned_partitions_are_never_short(spark, n):
+    """Few rows, many of them equal, and repeated ids: each query gets its ``k`` rows, or all there are; ties by id."""
+    rng = np.random.default_rng(n)
+    x = rng.normal(size=(n, 6))
+    x[n // 2 :] = x[0]
+    rows = [(i, [float(v) for v in x[i]], 0) for i in range(n)] + [(20, [float(v) for v in x[1]], 0)] * 3
+    got = defaultdict(list)
+    for r in learned_partitions.approximate_top_k(spark.createDataFrame(rows, "vec_id bigint, embedding array<float>, label int"), F.col("vec_id") % 20 == 0, part_rows=4).collect():
+        got[r.query_id].append((r.rank, -r.score, r.vec_id))
+    ids = [i for i, _, _ in rows]
+    for q in {i for i in ids if i % 20 == 0}:
+        times = ids.count(q)  # a repeated query is asked once for each of its rows, and ranked together
+        assert len(got[q]) == min(20, (len(rows) - times) * times)
+        assert sorted(got[q]) == sorted(got[q], key=lambda t: (t[1], t[2], t[0]))
+
+
+def test_recall_on_the_table(spark, sf):
+    df = spark.read.parquet(f"{sf}/embeddings.parquet")
+    got = defaultdict(set)
+    for r in learned_partitions.approximate_top_k(df, F.col("vec_id") % 20 == 0).collect():
+        got[r.query_id].add(r.vec_id)
+    rows = [(r.vec_id, np.array(r.embedding, float)) for r in df.collect()]
+    x, ids = [v for _, v in rows], [i for i, _ in rows]
+    recall = [len(got[i] & {a for a, _ in top(x, ids, v, i, 20)}) / 20 for i, v in rows if i % 20 == 0]
+    assert sum(recall) / len(recall) >= 0.9
+
+
 def test_balanced_partition():
     x = np.random.default_rng(1).normal(size=(500, 8))
     label = learned_partitions.balanced_partition(x, learned_partitions.neighbour_graph(x, 10), 10)
