@@ -13,8 +13,10 @@ anchor hash. Consecutive windows with the same anchor form one segment (on avera
    segments are reduced to one; a segment that occurs twice goes as a whole.
 3. The bytes of the distinct segments of crowded anchors are fetched and dealt to shards by anchor. A shard builds a suffix array by
    induced sorting and permuted common prefixes; windows whose prefix with a neighbour in suffix order reaches ``length`` are
-   repeated. A crowded anchor with more than ``hot`` distinct segments (a passage that very many documents share, each in its own
-   context) is no shard: its windows are dealt by their own 128-bit digests and counted, so no key holds it.
+   repeated. Under an anchor with more than ``hot`` distinct segments (a passage that many documents share, each in its own context)
+   segments are cut into classes of neighbouring windows, dealt by the bytes that a class has in common, after equal pieces have become
+   one. Where even that key has more than ``hot`` distinct pieces, their windows are dealt by their own digests and counted, so no
+   key holds an unbounded group.
 4. Repeated windows return to all places by a join on the segment, are merged per document, and cut out.
 
 Texts travel as compressed chunks of consecutive rows, twice: for the bytes of step 3 and for the cut of step 4; all else that is
@@ -43,6 +45,7 @@ from .suffix_arrays import permuted_lcp, suffix_array
 PIECE = 1 << 19  # windows hashed at once; positions within a piece need 20 bits
 SHARD_BYTES = 1 << 20
 CHUNK_BYTES = 1 << 21
+CORES = 16  # about as many second-key classes has a segment of a hot anchor
 SPAN_BITS = 16  # of a place, for the number of windows of a segment: ``length`` is below 65,536
 
 _MULT = 0x9E3779B97F4A7C15
@@ -145,9 +148,31 @@ def _blobs(source: DataFrame, kind: T.DataType, with_ids: bool) -> DataFrame:
     return source.mapInArrow(run, T.StructType(fields + ([T.StructField("ids", T.ArrayType(kind))] if with_ids else [])))
 
 
-def _fetch(blobs: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
-    """Segments with their bytes, or, under a hot anchor, with the digests of their windows (``w1, w2`` at ``off``)."""
-    names = ["ah", "s", "off", "w1", "w2", "piece"]
+def _signed(text: bytes) -> int:
+    return int.from_bytes(xxhash.xxh3_64_digest(text), "little", signed=True)
+
+
+def _classes(data: bytes, windows: int, length: int, anchor: int, ah: int) -> Iterator[tuple[int, int, bytes]]:
+    """(key, first window, piece) of a segment's windows by their distance from the anchor, the same classes for all segments of an anchor.
+
+    The key names the bytes that all windows of the class have in common.
+    """
+    h = rolling(np.frombuffer(data[:length], np.uint8), anchor)
+    at = int(np.argmin(h & ~np.uint64((1 << 20) - 1)))
+    width = max(1, length // (2 * CORES))
+    lo = 0
+    while lo < windows:
+        cls = (at - lo) // width
+        hi = min(windows - 1, at - cls * width)
+        near, far = at - cls * width, at - (cls + 1) * width + 1  # last and first place that a window of the class may have
+        core = data[near : far + length]
+        yield _signed(core + cls.to_bytes(4, "little", signed=True)) ^ ah, lo, data[lo : hi + length]
+        lo = hi + 1
+
+
+def _fetch(blobs: DataFrame, wanted: DataFrame, length: int, anchor: int) -> DataFrame:
+    """Segments with their bytes, under their anchor; those of hot anchors as pieces, under the bytes that the pieces of a class share."""
+    names = ["ah", "s", "off", "key", "p", "hot", "piece"]
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         out: list[tuple] = []
@@ -155,18 +180,17 @@ def _fetch(blobs: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
             data = zstandard.decompress(left.column("blob")[0].as_py())  # chunks of one name are equal
             for ah, s, place, is_hot in zip(*(right.column(c).to_pylist() for c in ("ah", "s", "place", "hot")), strict=True):
                 first, span = place >> SPAN_BITS, place & ((1 << SPAN_BITS) - 1)
-                if not is_hot:
-                    out.append((ah, s, 0, None, None, data[first : first + span + length]))
-                    continue
-                for k in range(span + 1):
-                    d = xxhash.xxh3_128_digest(data[first + k : first + k + length])
-                    out.append((ah, s, k, int.from_bytes(d[:8], "little", signed=True), int.from_bytes(d[8:], "little", signed=True), None))
-        cols = list(zip(*out, strict=True)) if out else [[]] * 6
-        kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary()]
+                whole = data[first : first + span + length]
+                if is_hot:
+                    out += [(ah, s, lo, key, _signed(piece), True, piece) for key, lo, piece in _classes(whole, span + 1, length, anchor, ah)]
+                else:
+                    out.append((ah, s, 0, ah, s, False, whole))
+        cols = list(zip(*out, strict=True)) if out else [[]] * 7
+        kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.bool_(), pa.binary()]
         return pa.table({n: pa.array(list(c), t) for n, c, t in zip(names, cols, kinds, strict=True)})
 
     met = blobs.groupBy("chunk").cogroup(wanted.groupBy("chunk"))
-    return met.applyInArrow(run, "ah bigint, s bigint, off int, w1 bigint, w2 bigint, piece binary")
+    return met.applyInArrow(run, "ah bigint, s bigint, off int, key bigint, p bigint, hot boolean, piece binary")
 
 
 def repeated_windows(pieces: list[bytes], length: int) -> list[np.ndarray]:
@@ -197,19 +221,19 @@ def _runs(at: np.ndarray) -> list[dict[str, int]]:
 
 
 def _shards(pieces: DataFrame, length: int) -> DataFrame:
-    """``ah, s, ranges``: the repeated windows of the pieces under each anchor, by suffix arrays."""
+    """``key, p, ranges``: the repeated windows of the distinct pieces under each key, by suffix arrays."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def solve(rows: list[tuple]) -> pa.RecordBatch:
-            found = [(ah, s, r) for (ah, s, _), at in zip(rows, repeated_windows([r[2] for r in rows], length), strict=True) if (r := _runs(at))]
+            found = [(key, p, r) for (key, p, _), at in zip(rows, repeated_windows([r[2] for r in rows], length), strict=True) if (r := _runs(at))]
             c = list(zip(*found, strict=True)) if found else [[]] * 3
-            return pa.RecordBatch.from_arrays([pa.array(list(c[0]), pa.int64()), pa.array(list(c[1]), pa.int64()), pa.array(list(c[2]), _ARROW_RANGES)], names=["ah", "s", "ranges"])
+            return pa.RecordBatch.from_arrays([pa.array(list(c[0]), pa.int64()), pa.array(list(c[1]), pa.int64()), pa.array(list(c[2]), _ARROW_RANGES)], names=["key", "p", "ranges"])
 
         held: list[tuple] = []
         size = 0
         for b in batches:
             for row in zip(*(b.column(k).to_pylist() for k in range(3)), strict=True):
-                if size > SHARD_BYTES and row[0] != held[-1][0]:  # whole anchors only, of at most ``hot`` segments each
+                if size > SHARD_BYTES and row[0] != held[-1][0]:  # whole keys only, of a bounded number of pieces each
                     yield solve(held)
                     held, size = [], 0
                 held.append(row)
@@ -217,16 +241,40 @@ def _shards(pieces: DataFrame, length: int) -> DataFrame:
         if held:
             yield solve(held)
 
-    dealt = pieces.where("piece is not null").select("ah", "s", "piece").repartition("ah").sortWithinPartitions("ah")
-    return dealt.mapInArrow(run, f"ah bigint, s bigint, ranges {_RANGES}")
+    dealt = pieces.select("key", "p", "piece").repartition("key").sortWithinPartitions("key")
+    return dealt.mapInArrow(run, f"key bigint, p bigint, ranges {_RANGES}")
 
 
-def _counted_windows(pieces: DataFrame) -> DataFrame:
-    """``ah, s, ranges``: the windows of hot anchors that occur twice, counted by their digests."""
-    windows = pieces.where("piece is null").select("ah", "s", "off", "w1", "w2")
+def _counted_windows(pieces: DataFrame, length: int) -> DataFrame:
+    """``key, p, ranges``: the windows of pieces under very hot keys that occur twice, counted by their 128-bit digests."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out: list[tuple] = []
+            for key, p, piece in zip(*(b.column(k).to_pylist() for k in range(3)), strict=True):
+                for k in range(len(piece) - length + 1):
+                    d = xxhash.xxh3_128_digest(piece[k : k + length])
+                    out.append((key, p, k, int.from_bytes(d[:8], "little", signed=True), int.from_bytes(d[8:], "little", signed=True)))
+            c = list(zip(*out, strict=True)) if out else [[]] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(list(x), pa.int32() if i == 2 else pa.int64()) for i, x in enumerate(c)], names=["key", "p", "k", "w1", "w2"])
+
+    windows = pieces.select("key", "p", "piece").mapInArrow(run, "key bigint, p bigint, k int, w1 bigint, w2 bigint")
     twice = windows.groupBy("w1", "w2").agg(F.count("*").alias("n")).where("n > 1").select("w1", "w2")
-    hit = windows.join(twice.hint("merge"), ["w1", "w2"]).groupBy("ah", "s").agg(F.sort_array(F.collect_list("off")).alias("at"))
-    return hit.select("ah", "s", F.transform("at", lambda k: F.struct(k.alias("a"), k.alias("b"))).alias("ranges"))
+    hit = windows.join(twice.hint("merge"), ["w1", "w2"]).groupBy("key", "p").agg(F.sort_array(F.collect_list("k")).alias("at"))
+    return hit.select("key", "p", F.transform("at", lambda k: F.struct(k.alias("a"), k.alias("b"))).alias("ranges"))
+
+
+def _crowded_marks(pieces: DataFrame, length: int, hot: int) -> DataFrame:
+    """``ah, s, ranges`` of crowded anchors' segments, from the fetched pieces."""
+    plain = _shards(pieces.where("not hot"), length).select(F.col("key").alias("ah"), F.col("p").alias("s"), "ranges")
+    once = materialize(pieces.where("hot").groupBy("key", "p").agg(F.count("*").alias("n"), F.first("piece").alias("piece")), "distinct-pieces")
+    sizes = once.groupBy("key").agg(F.count("*").alias("many")).where("many > 1")
+    dealt = once.join(sizes.hint("merge"), "key")
+    whole = once.where("n > 1").select("key", "p", F.array(F.struct(F.lit(0).alias("a"), (F.length("piece") - length).alias("b"))).alias("ranges"))
+    found = whole.unionByName(_shards(dealt.where(F.col("many") <= hot), length)).unionByName(_counted_windows(dealt.where(F.col("many") > hot), length))
+    owned = pieces.where("hot").select("ah", "s", "off", "key", "p").join(found.hint("merge"), ["key", "p"])
+    shifted = F.transform("ranges", lambda r: F.struct((r["a"] + F.col("off")).alias("a"), (r["b"] + F.col("off")).alias("b")))
+    return plain.unionByName(owned.select("ah", "s", shifted.alias("ranges")))
 
 
 def repeated_places(source: DataFrame, kind: T.DataType, length: int, anchor: int, hot: int) -> DataFrame:
@@ -239,10 +287,10 @@ def repeated_places(source: DataFrame, kind: T.DataType, length: int, anchor: in
     distinct = materialize(crowded.groupBy("ah", "s").agg(F.count("*").alias("n"), F.min(F.struct("chunk", "place")).alias("one")).select("ah", "s", "n", "one.*"), "distinct-segments")
     sizes = distinct.groupBy("ah").agg((F.count("*") > hot).alias("hot"))
     wanted = distinct.join(sizes.hint("merge"), "ah").select("chunk", "place", "ah", "s", "hot")
-    pieces = materialize(_fetch(_blobs(source, kind, False), wanted, length), "segment-bytes")
+    pieces = materialize(_fetch(_blobs(source, kind, False), wanted, length, anchor), "segment-bytes")
     span = F.col("place").bitwiseAND((1 << SPAN_BITS) - 1).cast("int")
     whole = distinct.where("n > 1").select("ah", "s", F.array(F.struct(F.lit(0).alias("a"), span.alias("b"))).alias("ranges"))
-    marks = materialize(whole.unionByName(_shards(pieces, length)).unionByName(_counted_windows(pieces)), "repeated-windows")
+    marks = materialize(whole.unionByName(_crowded_marks(pieces, length, hot)), "repeated-windows")
     discard(pieces, distinct, anchors)
     placed = crowded.join(marks.hint("merge"), ["ah", "s"]).select("chunk", "place", "ranges")
     rest = places.where("place < 0 or not crowded").select("chunk", "place", F.lit(None).cast(_RANGES).alias("ranges"))
