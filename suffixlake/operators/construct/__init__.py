@@ -13,6 +13,9 @@ from ...schemas import METRICS, NODES
 from ...sources.blocks import BlockReader
 
 Builder = Callable[[np.ndarray, np.ndarray, int, BlockReader, dict], "Arena"]
+#: Suffixes that one task works on at once; also the largest single sub-tree, so that a task is bounded.
+TASK_ROWS = 1 << 16
+MOST_ROWS = 1 << 20
 
 
 class Arena:
@@ -46,6 +49,10 @@ class Arena:
         self.start[node], self.parent[node] = at, mid
         return mid
 
+    @property
+    def nodes(self) -> int:
+        return len(self.start)
+
     def rows(self, pid: int, prefix_len: int) -> dict[str, list]:
         """Canonical node rows; a root with a single child is not a node."""
         order, stack = [], [0]
@@ -78,21 +85,38 @@ class Arena:
         return out
 
 
-def _arrow(columns: dict[str, list]) -> pa.Table:
+def _arrow(columns: dict) -> pa.Table:
     kinds = {f.name: pa.bool_() if f.name == "is_leaf" else pa.int64() for f in NODES.fields}
     return pa.table({k: pa.array(v, kinds[k]) for k, v in columns.items()})
 
 
 def build_groups(locs: DataFrame, reader: Callable[[], BlockReader], builder: Builder) -> DataFrame:
-    """One sub-tree per prefix; a group has fewer rows than tau by construction, so it fits a worker."""
+    """All sub-trees. Prefixes are dealt to tasks by a hash, about ``TASK_ROWS`` suffixes a task.
+
+    A prefix has fewer than tau suffixes by construction; one that was too frequent at the longest length may have up to ``MOST_ROWS``,
+    beyond which the relational constructor is the one to use.
+    """
+    from .spines import Spines, tiled, tiled_references
+
+    rows = locs.count()
+    largest = locs.groupBy("prefix_id").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+    if largest > MOST_ROWS:
+        raise ValueError(f"a prefix has {largest} suffixes, more than a task may hold ({MOST_ROWS}); use the method 'refine' or longer prefixes")
+    tasks = max(locs.sparkSession.sparkContext.defaultParallelism, -(-rows // TASK_ROWS))
 
     def run(table: pa.Table) -> pa.Table:
-        t = table.sort_by("g")
-        g, stop = t.column("g").to_numpy(), t.column("stop").to_numpy()
-        k = int(t.column("prefix_len")[0].as_py())
-        return _arrow(builder(g, stop, k, reader(), {}).rows(int(t.column("prefix_id")[0].as_py()), k))
+        t = table.sort_by([("prefix_id", "ascending"), ("g", "ascending")])
+        pid, g, stop, k = (t.column(c).to_numpy() for c in ("prefix_id", "g", "stop", "prefix_len"))
+        if builder in (tiled, tiled_references):
+            return _arrow(Spines(pid, g, stop, k).build(reader(), {}, builder is tiled).columns())
+        cuts = np.flatnonzero(np.concatenate(([True], pid[1:] != pid[:-1], [True])))
+        text, out = reader(), []
+        for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+            out.append(_arrow(builder(g[a:b], stop[a:b], int(k[a]), text, {}).rows(int(pid[a]), int(k[a]))))
+        return pa.concat_tables(out)
 
-    return locs.select("prefix_id", "prefix_len", "g", "stop").groupBy("prefix_id").applyInArrow(run, NODES)
+    dealt = locs.select("prefix_id", "prefix_len", "g", "stop", F.pmod(F.xxhash64("prefix_id"), F.lit(tasks)).alias("task"))
+    return dealt.groupBy("task").applyInArrow(run, NODES)
 
 
 def group_metrics(locs: DataFrame, reader: Callable[[], BlockReader], builder: Builder) -> DataFrame:
@@ -103,7 +127,7 @@ def group_metrics(locs: DataFrame, reader: Callable[[], BlockReader], builder: B
         r, seen = reader(), {}
         k = int(t.column("prefix_len")[0].as_py())
         arena = builder(t.column("g").to_numpy(), t.column("stop").to_numpy(), k, r, seen)
-        nodes = len(arena.start)
+        nodes = arena.nodes
         seen[0, "block_accesses"], seen[0, "block_reads"] = r.accesses, r.reads
         seen[0, "nodes"], seen[0, "leaves"] = nodes, len(t)
         pid = int(t.column("prefix_id")[0].as_py())

@@ -1,12 +1,6 @@
-"""Constructors that insert suffixes: in one pass each, or in steps over pairs of text blocks.
+"""Constructors that insert the suffixes of one sub-tree: in one pass each, or from their sorted order.
 
-The tiled constructor keeps for every unfinished suffix a cursor: the edge it is on, the text index of the next symbol that
-edge refers to, and the text index of the next symbol of its own. A step fixes one block for the symbols edges refer to
-and walks over the blocks at or after it for the symbols of arriving suffixes. A suffix is parked when its edge needs a later reference block
-and carried when its own text runs into the next arrival block.
-
-Edges may be split between two visits: a cursor keeps the lower half, and climbs while it points before the edge. A
-mismatch at an edge's first symbol is a branch at the parent, never a split that would leave an empty edge.
+A mismatch at an edge's first symbol is a branch at the parent, never a split that would leave an empty edge.
 """
 
 from __future__ import annotations
@@ -15,6 +9,9 @@ import numpy as np
 
 from ...sources.blocks import BlockReader
 from . import Arena
+from .spines import tiled, tiled_references
+
+__all__ = ["from_order", "one_pass", "tiled", "tiled_references"]
 
 
 def one_pass(g: np.ndarray, stop: np.ndarray, prefix_len: int, reader: BlockReader, seen: dict) -> Arena:
@@ -49,100 +46,6 @@ def one_pass(g: np.ndarray, stop: np.ndarray, prefix_len: int, reader: BlockRead
     return arena
 
 
-def tiled(g: np.ndarray, stop: np.ndarray, prefix_len: int, reader: BlockReader, seen: dict, tile_arrivals: bool = True) -> Arena:
-    """Steps over reference blocks; with ``tile_arrivals`` also over arrival blocks at or after each of them."""
-    size = reader.block_len
-    arena = Arena(int(g[0]), prefix_len)
-    own = [int(x) + prefix_len for x in g]
-    node, ref = [0] * len(own), [arena.end[0]] * len(own)
-    ends = stop.tolist()
-    starts = g.tolist()
-    front = list(range(len(own)))
-    last_block = int(stop.max()) // size
-    first_block = min(int(g[0]) // size, min(own) // size)
-    pairs = 0
-
-    def advance(k: int, lo: int, hi: int, refs: np.ndarray, a_lo: int, a_hi: int, arrivals: np.ndarray | None) -> str:
-        """Moves one suffix on: 'done', 'parked' or 'carried'."""
-        v, r, s = node[k], ref[k], own[k]
-        try:
-            while True:
-                while r < arena.start[v]:
-                    v = arena.parent[v]
-                if r == arena.end[v]:
-                    if arrivals is not None and s >= a_hi:
-                        return "carried"
-                    symbol = int(arrivals[s - a_lo]) if arrivals is not None else reader.at(s)
-                    child = arena.kids[v].get(symbol)
-                    if child is None:
-                        arena.add_leaf(v, symbol, s, ends[k] + 1, starts[k])
-                        return "done"
-                    v, r, s = child, arena.start[child] + 1, s + 1
-                    continue
-                if r >= hi:
-                    return "parked"
-                if arrivals is not None and s >= a_hi:
-                    return "carried"
-                a = int(refs[r - lo]) if r >= lo else reader.at(r)
-                b = int(arrivals[s - a_lo]) if arrivals is not None else reader.at(s)
-                if a == b:
-                    r, s = r + 1, s + 1
-                    continue
-                if r == arena.start[v]:
-                    v = arena.parent[v]
-                    r = arena.end[v]
-                    continue
-                up_symbol = next(c for c, x in arena.kids[arena.parent[v]].items() if x == v)
-                mid = arena.split(v, r, a, up_symbol)
-                arena.add_leaf(mid, b, s, ends[k] + 1, starts[k])
-                return "done"
-        finally:
-            node[k], ref[k], own[k] = v, r, s
-
-    for i in range(first_block, last_block + 1):
-        if not front:
-            break
-        lo, hi = i * size, (i + 1) * size
-        refs = reader.get(i)
-        if not tile_arrivals:
-            front = [k for k in front if advance(k, lo, hi, refs, 0, 0, None) != "done"]
-            seen[i, "front"] = len(front)
-            continue
-        by_block: dict[int, list[int]] = {}
-        for k in front:
-            by_block.setdefault(own[k] // size, []).append(k)
-        carried: list[int] = []
-        left: list[int] = []
-        worked = 0
-        for j in range(i, last_block + 1):
-            work = carried + by_block.get(j, [])
-            if not work:
-                continue  # nobody needs this block
-            arrivals = reader.get(j)
-            pairs += 1
-            worked = max(worked, len(work))
-            carried = []
-            for k in work:
-                state = advance(k, lo, hi, refs, j * size, (j + 1) * size, arrivals)
-                if state == "carried":
-                    carried.append(k)
-                elif state == "parked":
-                    left.append(k)
-        if carried:
-            raise AssertionError("suffixes left over after the last arrival block")
-        front = sorted(left)
-        seen[i, "front"], seen[i, "arrivals"] = len(front), worked
-    if front:
-        raise AssertionError("suffixes left over after the last reference block")
-    seen[0, "block_pairs"] = pairs
-    return arena
-
-
-def tiled_references(g: np.ndarray, stop: np.ndarray, prefix_len: int, reader: BlockReader, seen: dict) -> Arena:
-    """Only the text that edges refer to is tiled."""
-    return tiled(g, stop, prefix_len, reader, seen, tile_arrivals=False)
-
-
 def from_order(g: np.ndarray, stop: np.ndarray, prefix_len: int, reader: BlockReader, seen: dict) -> Arena:
     """Independent reference: sort the suffixes, take the common lengths of neighbours, and fold them into a tree.
 

@@ -116,10 +116,10 @@ def closed_form_tasks(seqs: DataFrame, tau: int, max_len: int = 16) -> DataFrame
     return tasks.select(*TASK_COLUMNS, F.col("k").alias("scan_no"), "oversize", prefix_id(F.col("prefix"), F.col("at_end"), F.col("end_seq")).alias("prefix_id"))
 
 
-def tasks_for_workers(seqs: DataFrame, plan: BudgetPlan, workers: int, max_prefix_len: int = 64, trace: list[dict] | None = None) -> tuple[DataFrame, BudgetPlan]:
-    """Halves the sub-tree budget until there are at least as many tasks as workers."""
+def tasks_for_workers(seqs: DataFrame, plan: BudgetPlan, workers: int, max_prefix_len: int = 64, trace: list[dict] | None = None, stride: int | None = None) -> tuple[DataFrame, BudgetPlan]:
+    """Halves the sub-tree budget until there are at least as many tasks as workers; ``stride`` lengths are counted per scan, if given."""
     while True:
-        tasks = variable_prefix_tasks(seqs, plan.tau, max_prefix_len)
+        tasks = strided_prefix_tasks(seqs, plan.tau, stride, max_prefix_len) if stride else variable_prefix_tasks(seqs, plan.tau, max_prefix_len)
         n = tasks.count()
         if trace is not None:
             trace.append({"tau": plan.tau, "tasks": n})

@@ -67,10 +67,7 @@ class SuffixIndexBuilder:
         timer = StageTimer()
         placed = timer.run("cache", lambda: with_offsets(seqs))
         plan = self.plan
-        if self.stride:
-            todo = timer.run("tasks", lambda: tasks.strided_prefix_tasks(placed, plan.tau, self.stride, self.max_prefix_len))
-        else:
-            todo = timer.run("tasks", lambda: tasks.tasks_for_workers(placed, plan, self.workers, self.max_prefix_len)[0])
+        todo = timer.run("tasks", lambda: tasks.tasks_for_workers(placed, plan, self.workers, self.max_prefix_len, stride=self.stride)[0])
         locs = timer.run("locate", lambda: locate.locate_all(placed, todo))
         method = choose_method(plan, placed, todo) if self.method == "auto" else self.method
         if method in ("refine", "whole"):
@@ -86,7 +83,7 @@ class SuffixIndexBuilder:
             sub = timer.run("build", lambda: build_groups(locs, reader, METHODS[method]))
             top = timer.run("top", lambda: assemble.top_nodes(todo, locs))
             nodes = timer.run("top", lambda: assemble.assemble(top, assemble.stitch(top, todo, sub)))
-        found = timer.run("links", lambda: links.resolve_links(nodes, locs)) if self.with_links else None
+        found = timer.run("links", lambda: links.resolve_links(nodes, locs, todo, top)) if self.with_links else None
         return SuffixIndex(placed, todo, locs, top, nodes, found, timer.seconds)
 
     def metrics(self, seqs: DataFrame, method: str = "tiled", block_len: int | None = None, cache_blocks: int = 2) -> DataFrame:

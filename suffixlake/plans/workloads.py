@@ -101,7 +101,7 @@ def fixture(spark: SparkSession, sf_dir: str, fx: str) -> DataFrame:
 def index(spark: SparkSession, sf_dir: str, fx: str, method: str = "tiled", plan: BudgetPlan = PLAN, with_links: bool = False) -> SuffixIndex:
     if fx == "fig":
         plan = replace(plan, subtree_budget=2 * 32 * 2)
-    return _remember(spark, (sf_dir, fx, method, plan, with_links), lambda: SuffixIndexBuilder(plan, method, with_links).build(fixture(spark, sf_dir, fx)))
+    return _remember(spark, (sf_dir, fx, method, plan, with_links), lambda: SuffixIndexBuilder(plan, method, with_links, stride=4).build(fixture(spark, sf_dir, fx)))
 
 
 def paths_of(spark: SparkSession, sf_dir: str, fx: str) -> DataFrame:
@@ -320,7 +320,7 @@ for _fx, _b in (("evt", 12), ("ben", 16)):
     query(f"link_by_rank_{_fx}", f"WITH {tree_sql(_fx, _b)}{_LINK_SQL}")(lambda s, d, fx=_fx: links.links_by_rank(index(s, d, fx).nodes).unionByName(
         index(s, d, fx).nodes.where("not is_leaf and depth = 1 and false").select(*[F.col("rep").alias(c) for c in ("src_rep", "src_depth", "dst_rep", "dst_depth")])))
     query(f"link_naive_{_fx}", f"WITH {tree_sql(_fx, _b)}{_LINK_SQL}")(lambda s, d, fx=_fx: links.links_naive(index(s, d, fx).nodes, index(s, d, fx).placed))
-query("link_top", f"WITH {tree_sql('evt', 12)}{_LINK_SQL} WHERE i.depth = 1 OR t.leaf_count >= {TAU}")(lambda s, d: links.links_top(index(s, d, "evt").nodes, index(s, d, "evt").locs))
+query("link_top", f"WITH {tree_sql('evt', 12)}{_LINK_SQL} WHERE i.depth = 1 OR t.leaf_count >= {TAU}")(lambda s, d: links.links_top(index(s, d, "evt").nodes, index(s, d, "evt").locs, index(s, d, "evt").tasks, index(s, d, "evt").top))
 _INTO = f"""WITH {tree_sql('evt', 12)}, {tasks_sql('evt', TAU, 8).split('sfx AS', 1)[1].split('),', 1)[1].strip()},
 loc AS (SELECT w.seq_base + w.pos AS g, t.prefix, length(t.prefix) AS len FROM w JOIN tasks t ON w.prefix = t.prefix AND w.at_end = t.at_end AND w.k = t.k AND (NOT t.at_end OR t.end_seq = w.seq_id)),
 x AS (SELECT a.prefix AS src, b.prefix AS dst, i.rep, i.depth, i.leaf_count FROM inner_nodes i JOIN loc a ON a.g = i.rep JOIN loc b ON b.g = i.rep + 1 WHERE i.leaf_count < {TAU} AND i.depth > 1 AND i.depth - 1 >= b.len AND i.parent_depth - 1 < b.len)"""

@@ -102,6 +102,15 @@ class BlockReader:
     def at(self, g: int) -> int:
         return int(self.get(g // self.block_len)[g % self.block_len])
 
+    def gather(self, where: np.ndarray) -> np.ndarray:
+        """The codes at many places, block by block."""
+        out = np.empty(where.shape, np.int64)
+        block = where // self.block_len
+        for b in np.unique(block).tolist():
+            here = block == b
+            out[here] = self.get(b)[where[here] % self.block_len]
+        return out
+
 
 class BroadcastReader(BlockReader):
     """The text fits an executor: blocks are views of one broadcast array."""
