@@ -10,24 +10,27 @@ from pyspark.sql import functions as F
 from ..sources.blocks import windows
 from .tasks import _checked_broadcast
 
+MOST_LOOKS = 1 << 32
+
 
 def locate_all(placed: DataFrame, tasks: DataFrame) -> DataFrame:
     """``prefix_id, prefix_len, seq_id, pos, g, stop`` of every suffix, in one shared pass over the text.
 
-    The text (with offsets) is cut into windows of the longest prefix once; each window is probed at the few distinct lengths of
-    tasks. Tasks are prefix-free, so a suffix meets at most one. ``g`` is the global offset, ``stop`` the terminal's.
+    The text (with offsets) is cut into windows of the longest prefix once. A window's first symbols, as many as the shortest prefix
+    has, tell the few lengths that prefixes starting with them have, and only those are probed; a suffix that ends inside its window is
+    probed as a whole. Tasks are prefix-free, so a suffix meets at most one. ``g`` is the global offset, ``stop`` the terminal's.
     """
-    lengths = [r[0] for r in tasks.select(F.length("prefix") + F.col("at_end").cast("int")).distinct().collect()]  # a handful
-    if not lengths:
-        lengths = [1]
-    w = windows(placed, max(lengths), ["n", "seq_base"])
-    k = F.explode(F.array(*[F.lit(x) for x in sorted(lengths)])).alias("k")
-    probe = w.select("seq_id", "pos", "n", "seq_base", "win", k).where(F.col("k") <= F.length("win") + 1)
-    short = F.length("win") < F.col("k")
-    keyed = probe.select("seq_id", "pos", "n", "seq_base", F.expr("substring(win, 1, k)").alias("prefix"), short.alias("at_end"), F.when(short, F.col("seq_id")).otherwise(-1).alias("es"))
-    named = _checked_broadcast(tasks.select("prefix_id", F.col("prefix"), "at_end", F.coalesce("end_seq", F.lit(-1)).alias("es")))
-    hit = keyed.join(named, ["prefix", "at_end", "es"])
-    return hit.select("prefix_id", F.length("prefix").alias("prefix_len"), "seq_id", "pos", (F.col("seq_base") + F.col("pos")).alias("g"), (F.col("seq_base") + F.col("n")).alias("stop"))
+    inner = tasks.where(~F.col("at_end"))
+    longest, shortest = tasks.agg(F.max(F.length("prefix"))).first()[0] or 1, inner.agg(F.min(F.length("prefix"))).first()[0] or 1
+    w = windows(placed, longest + 1, ["n", "seq_base"])
+    heads = _checked_broadcast(inner.groupBy(F.substring("prefix", 1, shortest).alias("head")).agg(F.collect_set(F.length("prefix")).alias("ks")))
+    probe = w.withColumn("head", F.substring("win", 1, shortest)).join(heads, "head").select("seq_id", "pos", "n", "seq_base", "win", F.explode("ks").alias("k")).where(F.col("k") <= F.length("win"))
+    named = _checked_broadcast(inner.select("prefix_id", "prefix"))
+    within = probe.withColumn("prefix", F.expr("substring(win, 1, k)")).join(named, "prefix")
+    last = _checked_broadcast(tasks.where("at_end").select("prefix_id", F.col("prefix").alias("win"), F.col("end_seq").alias("seq_id")))
+    ended = w.where(F.length("win") <= longest).join(last, ["win", "seq_id"]).withColumn("prefix", F.col("win"))
+    cols = ["prefix_id", F.length("prefix").alias("prefix_len"), "seq_id", "pos", (F.col("seq_base") + F.col("pos")).alias("g"), (F.col("seq_base") + F.col("n")).alias("stop")]
+    return within.select(*cols).unionByName(ended.select(*cols))
 
 
 def locate_rounds(placed: DataFrame, tasks: DataFrame, per_round: int):
@@ -39,8 +42,12 @@ def locate_rounds(placed: DataFrame, tasks: DataFrame, per_round: int):
 
 
 def locate_each(placed: DataFrame, tasks: DataFrame) -> DataFrame:
-    """Baseline: every task looks at every suffix (nested loops). Only for small inputs."""
-    longest = tasks.agg(F.max(F.length("prefix"))).first()[0] or 1
+    """Baseline: every task looks at every suffix (nested loops). For small inputs: it refuses more than ``MOST_LOOKS`` comparisons."""
+    longest, n_tasks = tasks.agg(F.max(F.length("prefix")), F.count("*")).first()
+    looks = n_tasks * (placed.agg(F.sum("n")).first()[0] or 0)
+    if looks > MOST_LOOKS:
+        raise ValueError(f"{looks} comparisons of a task and a suffix are too many for the baseline ({MOST_LOOKS})")
+    longest = longest or 1
     w = windows(placed, longest + 1, ["n", "seq_base"])
     fits = F.when(F.col("at_end"), (F.col("win") == F.col("prefix")) & (F.col("seq_id") == F.col("end_seq"))).otherwise(F.col("win").startswith(F.col("prefix")))
     hit = w.join(F.broadcast(tasks.select("prefix_id", "prefix", "at_end", "end_seq")), fits)

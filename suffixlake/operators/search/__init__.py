@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ...plans.lineage import cut
-from ...sources.blocks import windows
+from ...sources.blocks import suffixes, windows
 from ..tasks import _checked_broadcast
 
 
@@ -34,11 +34,11 @@ def leaf_paths(nodes: DataFrame, max_height: int = 4096) -> DataFrame:
 
 
 def labels(nodes: DataFrame, placed: DataFrame) -> DataFrame:
-    """Inner nodes with their ``label``; the longest one bounds the windows that are read."""
+    """Inner nodes with their ``label``, cut out of the one sequence that each node's least suffix is in."""
     inner = nodes.where("not is_leaf")
-    longest = int(inner.agg(F.max("depth")).first()[0] or 1)
-    w = windows_at(placed, longest).select(F.col("g").alias("wg"), "win")
-    return inner.join(w, F.col("rep") == F.col("wg")).select(*inner.columns, F.expr("substring(win, 1, cast(depth as int))").alias("label"))
+    owner = suffixes(placed).join(placed.select("seq_id", "seq_base"), "seq_id").select("seq_id", "pos", (F.col("seq_base") + F.col("pos")).alias("rep"))
+    spelled = inner.join(owner, "rep").join(placed.select("seq_id", "symbols"), "seq_id")
+    return spelled.select(*inner.columns, F.expr("substring(symbols, cast(pos + 1 as int), cast(depth as int))").alias("label"))
 
 
 def find(placed: DataFrame, nodes: DataFrame, patterns: DataFrame) -> DataFrame:

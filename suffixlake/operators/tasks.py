@@ -68,6 +68,23 @@ def variable_prefix_tasks(seqs: DataFrame, tau: int, max_prefix_len: int = 64, t
     return out.select(*TASK_COLUMNS, "scan_no", "oversize", prefix_id(F.col("prefix"), F.col("at_end"), F.col("end_seq")).alias("prefix_id"))
 
 
+def _all_lengths(windows_: DataFrame, shortest: int, longest: int) -> DataFrame:
+    """Frequencies of all windows of several lengths, ``k, prefix, at_end, end_seq, freq``, from one count of the longest ones.
+
+    The text is grouped once, by whole windows; shorter ones are summed from those groups, which are far fewer than positions.
+    """
+    ends = F.when(F.length("win") < longest, F.col("seq_id"))
+    whole = windows_.groupBy("win", ends.alias("seq_id")).agg(F.count("*").alias("n"))
+    each = whole.select("seq_id", "win", "n", F.explode(F.sequence(F.lit(shortest), F.least(F.length("win") + 1, F.lit(longest)))).alias("k"))
+    short = F.length("win") < F.col("k")
+    keyed = each.select("k", F.expr("substring(win, 1, k)").alias("prefix"), short.alias("at_end"), F.when(short, F.col("seq_id")).alias("end_seq"), "n")
+    return keyed.groupBy("k", "prefix", "at_end", "end_seq").agg(F.sum("n").alias("freq"))
+
+
+def _parent() -> Column:
+    return F.when(F.col("at_end"), F.col("prefix")).otherwise(F.expr("substring(prefix, 1, k - 1)"))
+
+
 def strided_prefix_tasks(seqs: DataFrame, tau: int, stride: int = 4, max_prefix_len: int = 64) -> DataFrame:
     """The same tasks with ``stride`` lengths counted per pass over the text."""
     from ..plans.lineage import cut
@@ -76,21 +93,18 @@ def strided_prefix_tasks(seqs: DataFrame, tau: int, stride: int = 4, max_prefix_
     live: DataFrame | None = None
     size, at = 1, 0
     while size and at < max_prefix_len:
-        w = windows(seqs, at + stride)
+        to = min(at + stride, max_prefix_len)
+        w = windows(seqs, to)
         if live is not None:
             w = w.where(F.length("win") >= at).join(_checked_broadcast(live.select(F.col("prefix").alias("head"))), F.substring("win", 1, at) == F.col("head"), "left_semi")
-        each = w.select("seq_id", "win", F.explode(F.sequence(F.lit(at + 1), F.least(F.length("win") + 1, F.lit(at + stride)))).alias("k"))
-        short = F.length("win") < F.col("k")
-        keyed = each.select("k", F.expr("substring(win, 1, k)").alias("prefix"), short.alias("at_end"), F.when(short, F.col("seq_id")).alias("end_seq"))
-        counts = cut(keyed.groupBy("k", "prefix", "at_end", "end_seq").agg(F.count("*").alias("freq")))
+        counts = cut(_all_lengths(w, at + 1, to))
         heavy = counts.where((F.col("freq") >= tau) & ~F.col("at_end"))
         up = counts.where((F.col("freq") < tau) | F.col("at_end"))
-        parent = F.when(F.col("at_end"), F.col("prefix")).otherwise(F.expr("substring(prefix, 1, k - 1)"))
         first = up.where(F.col("k") == at + 1)
-        rest = up.where(F.col("k") > at + 1).withColumn("head", parent).join(_checked_broadcast(heavy.select(F.col("prefix").alias("head"))), "head", "left_semi").select(*counts.columns)
+        rest = up.where(F.col("k") > at + 1).withColumn("head", _parent()).join(_checked_broadcast(heavy.select(F.col("prefix").alias("head"))), "head", "left_semi").select(*counts.columns)
         ready = first.unionByName(rest).withColumn("scan_no", F.col("k")).drop("k")
         done = ready if done is None else done.unionByName(ready)
-        at += stride
+        at = to
         live = heavy.where(F.col("k") == at).drop("k")
         size = live.count()
     out = done.withColumn("oversize", F.lit(False))
@@ -104,12 +118,9 @@ def closed_form_tasks(seqs: DataFrame, tau: int, max_len: int = 16) -> DataFrame
 
     Windows that are still frequent at ``max_len`` are returned as ``oversize``, like in the other forms.
     """
-    w = windows(seqs, max_len)
-    each = w.select("seq_id", "win", F.explode(F.sequence(F.lit(1), F.least(F.length("win") + 1, F.lit(max_len)))).alias("k"))
-    short = F.length("win") < F.col("k")
-    counts = each.select("k", F.expr("substring(win, 1, k)").alias("prefix"), short.alias("at_end"), F.when(short, F.col("seq_id")).alias("end_seq")).groupBy("k", "prefix", "at_end", "end_seq").agg(F.count("*").alias("freq"))
+    counts = _all_lengths(windows(seqs, max_len), 1, max_len)
     heavy = counts.where((F.col("freq") >= tau) & ~F.col("at_end")).select(F.col("prefix").alias("head"))
-    light = counts.where((F.col("freq") < tau) | F.col("at_end")).withColumn("head", F.when(F.col("at_end"), F.col("prefix")).otherwise(F.expr("substring(prefix, 1, k - 1)")))
+    light = counts.where((F.col("freq") < tau) | F.col("at_end")).withColumn("head", _parent())
     tasks = light.where("k = 1").unionByName(light.where("k > 1").join(heavy, "head", "left_semi").select(*light.columns))
     over = counts.where((F.col("k") == max_len) & (F.col("freq") >= tau) & ~F.col("at_end")).withColumn("oversize", F.lit(True))
     tasks = tasks.withColumn("oversize", F.lit(False)).unionByName(over.select(*counts.columns, "oversize"), allowMissingColumns=True)

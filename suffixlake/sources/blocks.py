@@ -15,18 +15,23 @@ from ..schemas import require
 TERMINAL = -(1 << 50)
 
 
-def with_offsets(seqs: DataFrame, parts: int = 16) -> DataFrame:
-    """Adds ``seq_base``, the running sum of n + 1 by seq_id, in two levels: sums of id ranges, then within each range."""
+def with_offsets(seqs: DataFrame) -> DataFrame:
+    """Adds ``seq_base``, the running sum of n + 1 by ``seq_id`` (unique), in two levels: ranges of ids of equal numbers of rows, then rows.
+
+    Only ids and lengths are sorted; texts meet their offset by a join on the id.
+    """
     require(seqs, "seq_id", "symbols", "n")
     from pyspark.sql import Window
 
-    edge = seqs.agg(F.min("seq_id").alias("lo"), F.max("seq_id").alias("hi"))
-    ranged = seqs.crossJoin(F.broadcast(edge)).withColumn("part", F.floor((F.col("seq_id") - F.col("lo")) * parts / (F.col("hi") - F.col("lo") + 1)).cast("int"))  # one row
-    sums = ranged.groupBy("part").agg(F.sum(F.col("n") + 1).alias("size"))  # ``parts`` rows
-    starts = sums.withColumn("start", F.coalesce(F.sum("size").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    from ..plans.lineage import cut
+
+    dealt = cut(seqs.select("seq_id", "n").repartitionByRange("seq_id").withColumn("part", F.spark_partition_id()))
+    sums = dealt.groupBy("part").agg(F.sum(F.col("n") + 1).alias("size"))  # one row a range
+    starts = sums.select("part", F.coalesce(F.sum("size").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("start"))
     inner = Window.partitionBy("part").orderBy("seq_id").rowsBetween(Window.unboundedPreceding, -1)
-    placed = ranged.join(F.broadcast(starts.select("part", "start")), "part")
-    return placed.select("seq_id", "symbols", "n", (F.col("start") + F.coalesce(F.sum(F.col("n") + 1).over(inner), F.lit(0))).cast("bigint").alias("seq_base"))
+    base = (F.col("start") + F.coalesce(F.sum(F.col("n") + 1).over(inner), F.lit(0))).cast("bigint")
+    offsets = dealt.join(F.broadcast(starts), "part").select("seq_id", base.alias("seq_base"))
+    return seqs.select("seq_id", "symbols", "n").join(offsets, "seq_id").select("seq_id", "symbols", "n", "seq_base")
 
 
 def to_blocks(seqs: DataFrame, block_len: int, halo: int = 0) -> DataFrame:
