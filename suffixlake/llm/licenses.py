@@ -1,13 +1,16 @@
 """Licence scan: sparse TF-IDF cosine of file headers and licence files to templates, then inheritance along directories.
 
-Everything is DataFrame functions. A text's vector has one entry per distinct word (term weight one) times the word's
-inverse document frequency over all files of the corpus; words that no template has get the weight of a word in one file,
-so only template words (a fixed, small list) are counted. A file's own licence is the template with the highest cosine
-to one of its lines, if over the threshold. A file whose whole text is close to a template, or that is named like a
-licence file, declares that licence for its directory. A file without its own takes the declaration of its nearest
-ancestor directory: directories (not files) are resolved by joining their ancestor paths to the declarations.
-
-A null text has no lines and no licence of its own; a null path has no directory, so it inherits nothing. Ties go to the
+Everything is DataFrame functions. Document frequencies of all words are counted over all files. A text is read in *units*: runs of up to
+``RUN`` consecutive pieces, cut at line feeds and behind sentence marks (a notice may be one of several sentences of a line, or be wrapped
+over lines), and the whole file. A unit's vector has an entry per distinct word: its count times its inverse document frequency. A file's
+own licence is the template with the highest cosine to one of its units, if over the threshold. A file whose whole text is close to a
+template, or that is named like a licence file, declares that licence for its directory. A file without its own takes the declaration
+of its nearest ancestor directory: directories (not files) are resolved by joining their ancestor paths to the declarations.
+
+Only units that can reach the threshold are scored: by the Cauchy inequality a cosine is at most the root of the shared words' part of
+the template's squared norm, so each such unit has one of a template's heavier words. This passes over nothing that could be found.
+
+A null text has no units and no licence of its own; a null path has no directory, so it inherits nothing. Ties go to the
 template that is first by name; declarations of one directory tie by cosine, then template. Repeated rows are judged each.
 """
 
@@ -37,60 +40,63 @@ LICENCE_FILE_NAME = "(?i)(^|/)(licen[cs]e|copying|notice)(\\.[a-z]+)?$"
 #: Directory tables of at most so many rows are broadcast.
 BROADCAST_DIRS = 200_000
 _SPLIT = "[^a-z0-9]+"
+#: Pieces in the longest unit besides the whole file.
+RUN = 3
 
 
-def template_words(templates: dict[str, str]) -> dict[str, list[str]]:
+def template_words(templates: dict[str, str]) -> dict[str, dict[str, int]]:
+    """Words of each template and how often it has them."""
     import re
+    from collections import Counter
 
-    return {k: sorted({w for w in re.split(_SPLIT, v.lower()) if w}) for k, v in sorted(templates.items())}
+    return {k: dict(sorted(Counter(w for w in re.split(_SPLIT, v.lower()) if w).items())) for k, v in sorted(templates.items())}
 
 
 def words(text: Column) -> Column:
-    return F.array_distinct(F.filter(F.split(F.lower(text), _SPLIT), lambda w: w != ""))
+    return F.filter(F.split(F.lower(text), _SPLIT), lambda w: w != "")
 
 
-def word_frequencies(files: DataFrame, text_col: str, vocabulary: list[str]) -> tuple[int, dict[str, int]]:
-    """Number of files, and of files with each template word: as many numbers as there are template words."""
-    vocab = F.array(*[F.lit(w) for w in vocabulary])
-    got = files.select(F.explode_outer(F.array_intersect(F.split(F.lower(F.col(text_col)), _SPLIT), vocab)).alias("w"))
-    counts = {r.w: r["count"] for r in got.where("w is not null").groupBy("w").count().collect()}
-    return files.count(), counts
+def document_frequencies(files: DataFrame, text_col: str) -> DataFrame:
+    """``w, c``: the number of files with each word."""
+    return files.select(F.explode(F.array_distinct(words(F.col(text_col)))).alias("w")).groupBy("w").agg(F.count("*").alias("c"))
 
 
-def squared_weights(n: int, counts: dict[str, int], vocabulary: list[str]) -> tuple[dict[str, float], float]:
-    """Squared inverse document frequency of the template words, and of a word outside the templates."""
-    square = lambda c: (math.log((1 + n) / (1 + c)) + 1) ** 2
-    return {w: square(counts.get(w, 0)) for w in vocabulary}, square(1)
+def inverse_frequency(n: int, c: int) -> float:
+    return math.log((1 + n) / (1 + c)) + 1
 
 
-def needed_words(templates: dict[str, list[str]], sq: dict[str, float], threshold: float) -> list[str]:
-    """Words of which a line must have one to reach the threshold.
+def needed_words(vectors: dict[str, dict[str, float]], threshold: float) -> list[str]:
+    """Words of which a unit must have one to reach the threshold.
 
-    By the Cauchy inequality a cosine is at most the root of the shared words' part of the template's squared norm. The lightest words
-    of a template whose parts together stay under the squared threshold can therefore not carry a line alone.
+    The lightest words of a template whose squares together stay under the squared threshold can not carry a unit alone.
     """
     need: set[str] = set()
-    for ws in templates.values():
-        total, left = sum(sq[w] for w in ws), 0.0
-        for w in sorted(ws, key=lambda w: (sq[w], w)):
-            left += sq[w]
+    for v in vectors.values():
+        total, left = sum(x * x for x in v.values()), 0.0
+        for w in sorted(v, key=lambda w: (v[w], w)):
+            left += v[w] ** 2
             if left >= threshold * threshold * total * (1 - 1e-9):
                 need.add(w)
     return sorted(need)
 
 
-def _closest(own_words: Column, templates: dict[str, list[str]], sq: dict[str, float], oov: float) -> Column:
-    """Struct (cosine, template) of the template with the highest cosine to a set of words; ties to the first name."""
-    weights = F.create_map(*[x for w, v in sorted(sq.items()) for x in (F.lit(w), F.lit(v))])
-    mass = lambda ws: F.aggregate(ws, F.lit(0.0), lambda s, w: s + F.element_at(weights, w))
-    lit = lambda ws: F.array(*[F.lit(w) for w in ws])
-    shared = F.array_intersect(own_words, lit(sorted(sq)))
-    norm = F.sqrt(mass(shared) + (F.size(own_words) - F.size(shared)) * F.lit(oov))
-    each = [
-        F.struct(F.try_divide(mass(F.array_intersect(own_words, lit(ws))), norm * F.lit(math.sqrt(sum(sq[w] for w in ws)))).alias("cosine"), F.lit(-i).alias("rank"), F.lit(k).alias("template"))
-        for i, (k, ws) in enumerate(sorted(templates.items()))
-    ]
-    return F.array_max(F.array(*each))
+def units(text: Column, wanted: str) -> Column:
+    """The runs of pieces of a text that hold a wanted word, and last the whole text."""
+    pieces = F.split(F.regexp_replace(text, "([.!?;])[ \\t]+", "$1\n"), "\n")
+    runs = lambda p: F.flatten(F.transform(F.sequence(F.lit(1), F.size(p)), lambda i: F.array(*[F.array_join(F.slice(p, i, k), " ") for k in range(1, RUN + 1)])))
+    return F.concat(F.array_distinct(F.filter(runs(pieces), lambda u: u.rlike(wanted))), F.array(text))
+
+
+def _scores(found: DataFrame, frequencies: DataFrame, n: int, vectors: dict[str, dict[str, float]]) -> DataFrame:
+    """``k1, k2, whole, best``: the closest template of each unit of ``found`` (k1, k2, u, whole, t), as (cosine, -place, name)."""
+    counted = found.select("k1", "k2", "u", "whole", F.explode(words(F.col("t"))).alias("w")).groupBy("k1", "k2", "u", "whole", "w").agg(F.count("*").alias("tf"))
+    weighed = counted.join(frequencies, "w").withColumn("x", F.col("tf") * (F.log((F.lit(1.0) + n) / (F.lit(1.0) + F.col("c"))) + 1))
+    part = lambda v: F.coalesce(F.element_at(F.create_map(*[y for w, x in v.items() for y in (F.lit(w), F.lit(x))]), F.col("w")), F.lit(0.0))
+    dots = [F.sum(F.col("x") * part(v)).alias(f"d{i}") for i, v in enumerate(vectors.values())]
+    sums = weighed.groupBy("k1", "k2", "u", "whole").agg(F.sum(F.col("x") * F.col("x")).alias("norm2"), *dots)
+    length = [math.sqrt(sum(x * x for x in v.values())) for v in vectors.values()]
+    each = [F.struct((F.col(f"d{i}") / (F.sqrt("norm2") * F.lit(length[i]))).alias("cosine"), F.lit(-i).alias("place"), F.lit(k).alias("template")) for i, k in enumerate(vectors)]
+    return sums.select("k1", "k2", "whole", F.array_max(F.array(*each)).alias("best"))
 
 
 def scan_licenses(files: DataFrame, path_col: str = "path", text_col: str = "text", templates: dict[str, str] | None = None, threshold: float = 0.6, file_threshold: float = 0.5, carry: tuple[str, ...] = ()) -> DataFrame:
@@ -100,15 +106,20 @@ def scan_licenses(files: DataFrame, path_col: str = "path", text_col: str = "tex
     the licence is inherited from, or null.
     """
     tw = template_words(TEMPLATES if templates is None else templates)
-    vocabulary = sorted({w for ws in tw.values() for w in ws})
-    sq, oov = squared_weights(*word_frequencies(files, text_col, vocabulary), vocabulary)
-    wanted = "(?i)(?<![a-z0-9])(" + "|".join(needed_words(tw, sq, threshold)) + ")(?![a-z0-9])"
+    frequencies, n = materialize(document_frequencies(files, text_col), "word-files"), files.count()
+    known = {r.w: r.c for r in frequencies.where(F.col("w").isin(sorted({w for v in tw.values() for w in v}))).collect()}  # template words only
+    vectors = {k: {w: tf * inverse_frequency(n, known.get(w, 0)) for w, tf in v.items()} for k, v in tw.items()}
+    wanted = "(?i)(?<![a-z0-9])(" + "|".join(needed_words(vectors, threshold)) + ")(?![a-z0-9])"
     stays = list(dict.fromkeys([path_col, *carry]))
-    lines = F.filter(F.split(F.col(text_col), "\n"), lambda l: l.rlike(wanted))
-    found = F.when(F.col(text_col).rlike(wanted), F.array_max(F.transform(lines, lambda l: _closest(words(l), tw, sq, oov))))
-    first = files.select(*[F.col(c) for c in stays], F.col(text_col).alias("__lic_text"), found.alias("__lic_own"))
-    clear = F.col("__lic_own.cosine") >= threshold
-    second = first.withColumn("__lic_file", F.when(clear, _closest(words(F.col("__lic_text")), tw, sq, oov)))
+    keyed = files.select(*stays, F.col(text_col).alias("__lic_text"), F.xxhash64(F.col(path_col), F.col(text_col)).alias("__k1"), F.xxhash64(F.lit("file"), F.col(text_col), F.col(path_col)).alias("__k2"))
+    texts = keyed.where(F.col("__lic_text").rlike(wanted)).select(F.col("__k1").alias("k1"), F.col("__k2").alias("k2"), "__lic_text").dropDuplicates(["k1", "k2"])
+    cut = texts.select("k1", "k2", units(F.col("__lic_text"), wanted).alias("ts"))
+    found = cut.select("k1", "k2", F.size("ts").alias("many"), F.posexplode("ts").alias("u", "t"))
+    best = _scores(found.select("k1", "k2", "u", (F.col("u") == F.col("many") - 1).alias("whole"), "t"), frequencies, n, vectors)
+    closest = best.groupBy("k1", "k2").agg(F.max("best").alias("__lic_own"), F.max(F.when(F.col("whole"), F.col("best"))).alias("__lic_file")).where(F.col("__lic_own.cosine") >= threshold)
+    closest = materialize(closest, "licence-scores")
+    clear = F.col("__lic_own").isNotNull()
+    second = keyed.drop("__lic_text").join(closest.withColumnsRenamed({"k1": "__k1", "k2": "__k2"}), ["__k1", "__k2"], "left")
     named = F.coalesce(F.col(path_col).rlike(LICENCE_FILE_NAME), F.lit(False))
     slash = F.length(path_col) - F.length(F.substring_index(F.col(path_col), "/", -1)) - 1
     keep = second.select(

@@ -27,9 +27,10 @@ def op1_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def document_files(docs: DataFrame) -> DataFrame:
-    """Documents as files of a tree: source, then language, then the id."""
-    path = F.concat_ws("/", F.lit(""), F.coalesce("source", F.lit("unknown")), F.coalesce("lang", F.lit("unknown")), F.col("doc_id").cast("string"))
-    return docs.select("doc_id", path.alias("path"), "text")
+    """Documents as files of a tree: source, then language; nine of ten lie in one of ten folders below that, by their id."""
+    lost = lambda c: F.coalesce(F.col(c).cast("string"), F.lit("unknown"))
+    folder = F.when(F.col("doc_id") % 10 != 0, (F.floor(F.col("doc_id") / 10) % 10).cast("string"))  # null: no folder
+    return docs.select("doc_id", F.concat_ws("/", F.lit(""), lost("source"), lost("lang"), folder, lost("doc_id")).alias("path"), "text")
 
 
 def op2_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -125,32 +126,38 @@ SELECT * FROM r WHERE rank <= 20
 
 def _op2_sql() -> str:
     tw = licenses.template_words(licenses.TEMPLATES)
-    rows = ", ".join(f"('{k}', '{w}')" for k, ws in tw.items() for w in ws)
+    rows = ", ".join(f"('{k}', '{w}', {tf})" for k, ws in tw.items() for w, tf in ws.items())
+    runs = " UNION ALL ".join(f"SELECT doc_id, false AS whole, array_to_string(list_slice(p, i, i + {k}), ' ') AS t FROM pieces, range(1, len(p) + 1) AS r(i)" for k in range(licenses.RUN))
     return f"""
-WITH tpl(name, w) AS (VALUES {rows}),
-files AS (SELECT doc_id, text, '/' || coalesce(source, 'unknown') || '/' || coalesce(lang, 'unknown') AS dir, '/' || coalesce(source, 'unknown') || '/' || coalesce(lang, 'unknown') || '/' || doc_id AS path FROM documents),
-fw AS (SELECT DISTINCT doc_id, unnest(regexp_split_to_array(lower(text), '[^a-z0-9]+')) AS w FROM files),
-dfs AS (SELECT t.w, count(f.w) AS c FROM (SELECT DISTINCT w FROM tpl) t LEFT JOIN fw f ON f.w = t.w GROUP BY t.w),
+WITH tpl(name, w, tf) AS (VALUES {rows}),
+files AS (
+  SELECT doc_id, text, dir, dir || '/' || coalesce(doc_id::VARCHAR, 'unknown') AS path
+  FROM (SELECT *, '/' || coalesce(source, 'unknown') || '/' || coalesce(lang, 'unknown') || CASE WHEN doc_id % 10 <> 0 THEN '/' || ((doc_id // 10) % 10) ELSE '' END AS dir FROM documents)),
 tot AS (SELECT count(*) AS n FROM files),
-sq AS (SELECT w, pow(ln((1.0 + n) / (1.0 + c)) + 1, 2) AS sq FROM dfs, tot),
-oov AS (SELECT pow(ln((1.0 + n) / 2.0) + 1, 2) AS oov FROM tot),
-norms AS (SELECT name, sqrt(sum(sq)) AS tn FROM tpl JOIN sq USING (w) GROUP BY name),
-lines AS (SELECT doc_id, i, string_split(text, chr(10))[i] AS line FROM (SELECT doc_id, text, unnest(range(1, len(string_split(text, chr(10))) + 1)) AS i FROM files)),
-units AS (SELECT doc_id, i, line AS t FROM lines UNION ALL SELECT doc_id, 0, text FROM files),
-uw AS (SELECT DISTINCT doc_id, i, unnest(regexp_split_to_array(lower(t), '[^a-z0-9]+')) AS w FROM units),
-un AS (SELECT doc_id, i, sqrt(sum(coalesce(sq.sq, oov.oov))) AS n FROM uw LEFT JOIN sq USING (w), oov WHERE uw.w <> '' GROUP BY doc_id, i),
-dots AS (SELECT doc_id, i, name, sum(sq) AS dot FROM uw JOIN tpl USING (w) JOIN sq USING (w) GROUP BY doc_id, i, name),
-cos AS (SELECT doc_id, i, name, dot / (n * tn) AS c FROM dots JOIN un USING (doc_id, i) JOIN norms USING (name)),
-best AS (SELECT doc_id, i, c, name FROM (SELECT *, row_number() OVER (PARTITION BY doc_id, i ORDER BY c DESC, name) AS r FROM cos) WHERE r = 1),
-own AS (SELECT doc_id, c, name FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY c DESC, name) AS r FROM best WHERE i > 0) WHERE r = 1 AND c >= 0.6),
-dec AS (
+dfs AS MATERIALIZED (SELECT w, count(*) AS c FROM (SELECT DISTINCT doc_id, unnest(regexp_split_to_array(lower(text), '[^a-z0-9]+')) AS w FROM files) WHERE w <> '' GROUP BY w),
+idf AS MATERIALIZED (SELECT w, ln((1.0 + n) / (1.0 + coalesce(c, 0))) + 1 AS idf FROM (SELECT w FROM dfs UNION SELECT w FROM tpl) LEFT JOIN dfs USING (w), tot),
+tvec AS (SELECT name, w, tf * idf AS x FROM tpl JOIN idf USING (w)),
+tnorm AS (SELECT name, sqrt(sum(x * x)) AS tn FROM tvec GROUP BY name),
+pieces AS (SELECT doc_id, string_split(regexp_replace(text, '([.!?;])[ \t]+', '\1' || chr(10), 'g'), chr(10)) AS p FROM files WHERE text IS NOT NULL),
+units AS MATERIALIZED (SELECT *, row_number() OVER () AS u FROM ({runs} UNION ALL SELECT doc_id, true, text FROM files WHERE text IS NOT NULL)),
+uw AS MATERIALIZED (SELECT u, w, count(*) AS tf FROM (SELECT u, unnest(regexp_split_to_array(lower(t), '[^a-z0-9]+')) AS w FROM units) WHERE w <> '' GROUP BY u, w),
+un AS (SELECT u, sqrt(sum(tf * idf * tf * idf)) AS n FROM uw JOIN idf USING (w) GROUP BY u),
+dots AS (SELECT u, name, sum(uw.tf * idf * x) AS dot FROM uw JOIN idf USING (w) JOIN tvec USING (w) GROUP BY u, name),
+cos AS MATERIALIZED (SELECT doc_id, whole, name, dot / (n * tn) AS c FROM dots JOIN un USING (u) JOIN tnorm USING (name) JOIN units USING (u)),
+own AS (SELECT doc_id, c, name FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY c DESC, name) AS r FROM cos) WHERE r = 1 AND c >= 0.6),
+file AS (SELECT doc_id, max(c) AS c FROM cos WHERE whole GROUP BY doc_id),
+decl AS (
   SELECT f.doc_id, f.path, f.dir, o.name AS own_license, o.c AS own_cosine, CASE WHEN o.name IS NOT NULL THEN w.c END AS file_cosine,
     CASE WHEN o.name IS NOT NULL AND w.c >= 0.5 THEN o.name END AS declares
-  FROM files f LEFT JOIN own o USING (doc_id) LEFT JOIN (SELECT * FROM best WHERE i = 0) w USING (doc_id)),
-dl AS (SELECT dir, declares FROM (SELECT dir, declares, row_number() OVER (PARTITION BY dir ORDER BY file_cosine DESC, declares DESC) AS r FROM dec WHERE declares IS NOT NULL) WHERE r = 1)
-SELECT doc_id, path, own_license, round(own_cosine, 6) AS own_cosine, round(file_cosine, 6) AS file_cosine, dec.declares,
-  coalesce(own_license, dl.declares) AS license, CASE WHEN own_license IS NOT NULL THEN 'own' ELSE dl.dir END AS license_from
-FROM dec LEFT JOIN dl ON dec.dir = dl.dir
+  FROM files f LEFT JOIN own o USING (doc_id) LEFT JOIN file w USING (doc_id)),
+at_dir AS (SELECT dir, declares FROM (SELECT dir, declares, row_number() OVER (PARTITION BY dir ORDER BY file_cosine DESC, declares DESC) AS r FROM decl WHERE declares IS NOT NULL) WHERE r = 1),
+near AS (
+  SELECT d, dir AS from_dir, declares FROM (
+    SELECT x.d, a.dir, a.declares, row_number() OVER (PARTITION BY x.d ORDER BY length(a.dir) DESC) AS r
+    FROM (SELECT DISTINCT dir AS d FROM decl) x JOIN at_dir a ON x.d = a.dir OR starts_with(x.d, a.dir || '/')) WHERE r = 1)
+SELECT doc_id, path, own_license, round(own_cosine, 6) AS own_cosine, round(file_cosine, 6) AS file_cosine, decl.declares,
+  coalesce(own_license, near.declares) AS license, CASE WHEN own_license IS NOT NULL THEN 'own' ELSE near.from_dir END AS license_from
+FROM decl LEFT JOIN near ON decl.dir = near.d
 """
 
 

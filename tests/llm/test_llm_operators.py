@@ -265,6 +265,43 @@ def test_license_scan(spark):
     assert licenses.scan_licenses(df.limit(0)).count() == 0
 
 
+def test_license_headers_in_context(spark):
+    """Notices among other sentences and wrapped over lines are found; the words of a notice in other company are not."""
+    prose = " ".join(f"word{i} of the" for i in range(30))
+    files = [
+        ("/a/one.py", "Copyright (c) 2021 Jane Doe. Released under the MIT License.\n" + prose), ("/a/two.py", "This work is licensed under the\nGNU General Public License,\nversion 3.\n\n" + prose),
+        ("/a/three.py", prose + " the license of the public version " + prose), ("/a/b/c/LICENSE", "Licensed under the\nApache License,\nVersion 2.0."), ("/a/b/c/d/e.py", prose), ("/a/b/f.py", prose),
+    ]
+    files += [(f"/more/{i}.txt", f"{prose} own{i}") for i in range(200)]
+    got = {r.path: (r.own_license, r.license, r.license_from) for r in licenses.scan_licenses(spark.createDataFrame(files, "path string, text string")).collect()}
+    assert got["/a/one.py"] == ("MIT", "MIT", "own") and got["/a/two.py"] == ("GPL-3.0", "GPL-3.0", "own")
+    assert got["/a/three.py"] == (None, None, None) and got["/a/b/f.py"] == (None, None, None)
+    assert got["/a/b/c/LICENSE"][0] == "Apache-2.0" and got["/a/b/c/d/e.py"] == (None, "Apache-2.0", "/a/b/c")
+
+
+def test_license_scores_are_tf_idf(spark):
+    """Cosines of a unit equal a direct computation with counts of terms and of files over all files."""
+    import math
+    import re
+
+    texts = ["License license MIT released", "the MIT License", "released under water", "other words the the"]
+    got = licenses.scan_licenses(spark.createDataFrame([(f"/{i}", t) for i, t in enumerate(texts)], "path string, text string"), templates={"T": "Released under the MIT License license."}, threshold=0.3)
+    bags = [Counter(re.findall("[a-z0-9]+", t.lower())) for t in texts]
+    idf = lambda w: math.log((1 + len(texts)) / (1 + sum(w in b for b in bags))) + 1
+    t = {w: n * idf(w) for w, n in Counter("released under the mit license license".split()).items()}
+    norm = lambda v: math.sqrt(sum(x * x for x in v.values()))
+    want = {}
+    for i, b in enumerate(bags):
+        v = {w: n * idf(w) for w, n in b.items()}
+        want[f"/{i}"] = sum(v[w] * t[w] for w in v if w in t) / norm(v) / norm(t)
+    for r in got.collect():
+        if want[r.path] >= 0.3:
+            assert r.own_license == "T" and abs(r.own_cosine - want[r.path]) < 1e-9
+        else:
+            assert r.own_license is None
+
+
+
 # --- quality --------------------------------------------------------------------------------------------------------------
 
 def test_quality(spark, sf):
