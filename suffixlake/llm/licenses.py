@@ -53,12 +53,14 @@ def template_words(templates: dict[str, str]) -> dict[str, dict[str, int]]:
 
 
 def words(text: Column) -> Column:
-    return F.filter(F.split(F.lower(text), _SPLIT), lambda w: w != "")
+    """The words of a text, in order, with empty strings at its ends."""
+    return F.split(F.lower(text), _SPLIT)
 
 
 def document_frequencies(files: DataFrame, text_col: str) -> DataFrame:
     """``w, c``: the number of files with each word."""
-    return files.select(F.explode(F.array_distinct(words(F.col(text_col)))).alias("w")).groupBy("w").agg(F.count("*").alias("c"))
+    # outer: an inner one would be filtered by its size before, and the words cut twice
+    return files.select(F.explode_outer(F.array_distinct(words(F.col(text_col)))).alias("w")).where("w <> ''").groupBy("w").agg(F.count("*").alias("c"))
 
 
 def inverse_frequency(n: int, c: int) -> float:
@@ -80,16 +82,20 @@ def needed_words(vectors: dict[str, dict[str, float]], threshold: float) -> list
     return sorted(need)
 
 
-def units(text: Column, wanted: str) -> Column:
-    """The runs of pieces of a text that hold a wanted word, and last the whole text."""
-    pieces = F.split(F.regexp_replace(text, "([.!?;])[ \\t]+", "$1\n"), "\n")
-    runs = lambda p: F.flatten(F.transform(F.sequence(F.lit(1), F.size(p)), lambda i: F.array(*[F.array_join(F.slice(p, i, k), " ") for k in range(1, RUN + 1)])))
-    return F.concat(F.array_distinct(F.filter(runs(pieces), lambda u: u.rlike(wanted))), F.array(text))
+def pieces(text: Column) -> Column:
+    """A text cut at line feeds and behind sentence marks."""
+    return F.split(F.regexp_replace(text, "([.!?;])[ \\t]+", "$1\n"), "\n")
+
+
+def units(cut: Column, text: Column, wanted: str) -> Column:
+    """The runs of ``cut``, the pieces of a text (a column, as it is used many times), that hold a wanted word, and last the whole text."""
+    runs = F.flatten(F.transform(F.sequence(F.lit(1), F.size(cut)), lambda i: F.array(*[F.array_join(F.slice(cut, i, k), " ") for k in range(1, RUN + 1)])))
+    return F.concat(F.array_distinct(F.filter(runs, lambda u: u.rlike(wanted))), F.array(text))
 
 
 def _scores(found: DataFrame, frequencies: DataFrame, n: int, vectors: dict[str, dict[str, float]]) -> DataFrame:
     """``k1, k2, whole, best``: the closest template of each unit of ``found`` (k1, k2, u, whole, t), as (cosine, -place, name)."""
-    counted = found.select("k1", "k2", "u", "whole", F.explode(words(F.col("t"))).alias("w")).groupBy("k1", "k2", "u", "whole", "w").agg(F.count("*").alias("tf"))
+    counted = found.select("k1", "k2", "u", "whole", F.explode_outer(words(F.col("t"))).alias("w")).where("w <> ''").groupBy("k1", "k2", "u", "whole", "w").agg(F.count("*").alias("tf"))
     weighed = counted.join(frequencies, "w").withColumn("x", F.col("tf") * (F.log((F.lit(1.0) + n) / (F.lit(1.0) + F.col("c"))) + 1))
     part = lambda v: F.coalesce(F.element_at(F.create_map(*[y for w, x in v.items() for y in (F.lit(w), F.lit(x))]), F.col("w")), F.lit(0.0))
     dots = [F.sum(F.col("x") * part(v)).alias(f"d{i}") for i, v in enumerate(vectors.values())]
@@ -113,8 +119,9 @@ def scan_licenses(files: DataFrame, path_col: str = "path", text_col: str = "tex
     stays = list(dict.fromkeys([path_col, *carry]))
     keyed = files.select(*stays, F.col(text_col).alias("__lic_text"), F.xxhash64(F.col(path_col), F.col(text_col)).alias("__k1"), F.xxhash64(F.lit("file"), F.col(text_col), F.col(path_col)).alias("__k2"))
     texts = keyed.where(F.col("__lic_text").rlike(wanted)).select(F.col("__k1").alias("k1"), F.col("__k2").alias("k2"), "__lic_text").dropDuplicates(["k1", "k2"])
-    cut = texts.select("k1", "k2", units(F.col("__lic_text"), wanted).alias("ts"))
-    found = cut.select("k1", "k2", F.size("ts").alias("many"), F.posexplode("ts").alias("u", "t"))
+    cut = texts.select("k1", "k2", F.col("__lic_text").alias("t"), pieces(F.col("__lic_text")).alias("p"))
+    cut = cut.select("k1", "k2", units(F.col("p"), F.col("t"), wanted).alias("ts"))
+    found = cut.select("k1", "k2", F.size("ts").alias("many"), F.posexplode_outer("ts").alias("u", "t"))
     best = _scores(found.select("k1", "k2", "u", (F.col("u") == F.col("many") - 1).alias("whole"), "t"), frequencies, n, vectors)
     closest = best.groupBy("k1", "k2").agg(F.max("best").alias("__lic_own"), F.max(F.when(F.col("whole"), F.col("best"))).alias("__lic_file")).where(F.col("__lic_own.cosine") >= threshold)
     closest = materialize(closest, "licence-scores")
