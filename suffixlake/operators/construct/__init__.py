@@ -90,11 +90,11 @@ def _arrow(columns: dict) -> pa.Table:
     return pa.table({k: pa.array(v, kinds[k]) for k, v in columns.items()})
 
 
-def build_groups(locs: DataFrame, reader: Callable[[], BlockReader], builder: Builder) -> DataFrame:
+def build_groups(locs: DataFrame, reader: Callable[[], BlockReader], builder: Builder, workers: int | None = None) -> DataFrame:
     """All sub-trees. Prefixes are dealt to tasks by a hash, about ``TASK_ROWS`` suffixes a task.
 
     A prefix has fewer than tau suffixes by construction; one that was too frequent at the longest length may have up to ``MOST_ROWS``,
-    beyond which the relational constructor is the one to use.
+    beyond which the relational constructor is the one to use. ``workers`` is the number of tasks that run at a time, for measurements.
     """
     from .spines import Spines, tiled, tiled_references
 
@@ -115,7 +115,9 @@ def build_groups(locs: DataFrame, reader: Callable[[], BlockReader], builder: Bu
             out.append(_arrow(builder(g[a:b], stop[a:b], int(k[a]), text, {}).rows(int(pid[a]), int(k[a]))))
         return pa.concat_tables(out)
 
-    dealt = locs.select("prefix_id", "prefix_len", "g", "stop", F.pmod(F.xxhash64("prefix_id"), F.lit(tasks)).alias("task"))
+    dealt = locs.select("prefix_id", "prefix_len", "g", "stop", F.pmod(F.xxhash64("prefix_id"), F.lit(workers or tasks)).alias("task"))
+    if workers:
+        dealt = dealt.repartitionByRange(workers, "task")
     return dealt.groupBy("task").applyInArrow(run, NODES)
 
 

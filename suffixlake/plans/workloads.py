@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 from dataclasses import replace
 
@@ -9,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import assemble, links, locate, search, tasks
-from ..operators.construct import group_metrics, inserters
+from ..operators.construct import as_one_group, build_groups, group_metrics, inserters
 from ..operators.construct.refine import common_lengths, doubling_ranks
 from ..sources import corpus
 from ..sources.blocks import suffixes, to_blocks, with_offsets
@@ -21,6 +22,8 @@ from .lineage import cut
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 TAU = 64
+#: For all documents, whose frequent words and periodic texts would need very long prefixes at a smaller one.
+TAU_DOCS = 2_000
 #: 64 is the smallest inadmissible frequency of this plan; blocks of 256 symbols.
 PLAN = BudgetPlan(memory=16_384, subtree_budget=2 * 32 * TAU, block_len=256, cache_bytes=2_048)
 FIXTURES = {
@@ -29,7 +32,7 @@ FIXTURES = {
     "usr": corpus.user_strings,
     "li": corpus.lineitem_string,
     "ben": corpus.benchmark_texts,
-    "sdoc": corpus.short_documents,
+    "doc": corpus.documents,
     "dna": corpus.four_letter,
 }
 _memo: dict[tuple, SuffixIndex | DataFrame] = {}
@@ -41,9 +44,11 @@ SEQ_SQL = {
     "usr": "SELECT user_id AS seq_id, string_agg(substr(event_type, 1, 1), '' ORDER BY ts, event_id) AS symbols FROM events GROUP BY user_id",
     "li": f"SELECT 0::BIGINT AS seq_id, string_agg(CASE l_returnflag || l_linestatus {_LI} END, '' ORDER BY l_orderkey, l_partkey, l_suppkey, l_linenumber, l_quantity, l_extendedprice, l_discount, l_tax, l_shipdate) AS symbols FROM lineitem",
     "ben": "SELECT item_id AS seq_id, text AS symbols FROM benchmark WHERE text IS NOT NULL",
-    "sdoc": "SELECT doc_id AS seq_id, text AS symbols FROM documents WHERE n_chars <= 300 AND text IS NOT NULL",
+    "doc": "SELECT doc_id AS seq_id, text AS symbols FROM documents WHERE text IS NOT NULL",
     "dna": f"SELECT doc_id AS seq_id, translate(hex(encode(text)), '{corpus.HEX_DIGITS}', '{corpus.FOUR_SYMBOLS}') AS symbols FROM documents WHERE text IS NOT NULL",
 }
+#: Half a megabyte a worker, half of it for text: sub-trees of up to 4,096 suffixes, blocks of 64 K symbols.
+SCALE_PLAN = BudgetPlan.from_split(1 << 19, SPLITS["50S-50T"])
 #: Pieces of the four-letter text, in 24ths of the id range.
 PIECES = (1, 2, 4, 8, 16, 24)
 
@@ -61,6 +66,18 @@ heavy AS (SELECT prefix FROM counts WHERE freq >= {tau} AND NOT at_end),
 tasks AS (SELECT * FROM counts WHERE (freq < {tau} OR at_end) AND (k = 1 OR (CASE WHEN at_end THEN prefix ELSE substr(prefix, 1, k - 1) END) IN (SELECT prefix FROM heavy)))"""
 
 
+def long_tasks_sql(fx: str, tau: int, longest: int) -> str:
+    """The same for long texts: windows put together from single symbols, and counted before they are shortened."""
+    return f"""{placed_sql(fx)},
+symbol AS (SELECT seq_id, n, unnest(range(n)) AS pos, unnest(string_split(symbols, '')) AS c FROM placed WHERE n > 0),
+wide AS (SELECT seq_id, n, pos, string_agg(c, '') OVER (PARTITION BY seq_id ORDER BY pos ROWS BETWEEN CURRENT ROW AND {longest - 1} FOLLOWING) AS win FROM symbol),
+whole AS MATERIALIZED (SELECT win, CASE WHEN pos + {longest} > n THEN seq_id END AS end_seq, count(*) AS freq FROM wide GROUP BY ALL),
+w AS (SELECT substr(win, 1, k) AS prefix, length(win) < k AS at_end, CASE WHEN length(win) < k THEN end_seq END AS end_seq, k, freq FROM whole, range(1, {longest + 1}) AS t(k) WHERE k <= length(win) + 1),
+counts AS MATERIALIZED (SELECT prefix, at_end, end_seq, k, sum(freq)::BIGINT AS freq FROM w GROUP BY ALL),
+heavy AS (SELECT DISTINCT prefix FROM counts WHERE freq >= {tau} AND NOT at_end),
+tasks AS (SELECT * FROM counts WHERE (freq < {tau} OR at_end) AND (k = 1 OR (CASE WHEN at_end THEN prefix ELSE substr(prefix, 1, k - 1) END) IN (SELECT prefix FROM heavy)))"""
+
+
 def tree_sql(fx: str, bound: int) -> str:
     """All nodes from the definition: substrings followed by two different symbols, and the suffixes."""
     return f"""{placed_sql(fx)},
@@ -101,6 +118,9 @@ def fixture(spark: SparkSession, sf_dir: str, fx: str) -> DataFrame:
 def index(spark: SparkSession, sf_dir: str, fx: str, method: str = "tiled", plan: BudgetPlan = PLAN, with_links: bool = False) -> SuffixIndex:
     if fx == "fig":
         plan = replace(plan, subtree_budget=2 * 32 * 2)
+    else:  # a bounded number of blocks, as memory grows with the text
+        size = _remember(spark, (sf_dir, fx, "size"), lambda: fixture(spark, sf_dir, fx).agg(F.sum(F.col("n") + 1)).first()[0] or 0)
+        plan = replace(plan, block_len=max(plan.block_len, size // 32))
     return _remember(spark, (sf_dir, fx, method, plan, with_links), lambda: SuffixIndexBuilder(plan, method, with_links, stride=4).build(fixture(spark, sf_dir, fx)))
 
 
@@ -169,9 +189,9 @@ def task_variable_strided(s, d):
     return _plain(tasks.strided_prefix_tasks(fixture(s, d, "evt"), TAU, 3))
 
 
-@query("task_variable_docs", f"WITH {tasks_sql('sdoc', 32, 40)} SELECT prefix, at_end, coalesce(end_seq, -1) AS end_seq, freq FROM tasks")
+@query("task_variable_docs", f"WITH {long_tasks_sql('doc', TAU_DOCS, 10)} SELECT prefix, at_end, coalesce(end_seq, -1) AS end_seq, freq FROM tasks")
 def task_variable_docs(s, d):
-    return _plain(tasks.variable_prefix_tasks(fixture(s, d, "sdoc"), 32, 40))
+    return _plain(_remember(s, (d, "doc", "tasks"), lambda: cut(tasks.strided_prefix_tasks(fixture(s, d, "doc"), TAU_DOCS, 4))))
 
 
 @query("task_trace", f"WITH {tasks_sql('evt', TAU, 8)} SELECT k AS scan, count(*) FILTER (WHERE (prefix, at_end, end_seq) IN (SELECT (prefix, at_end, end_seq) FROM tasks)) AS tasks, count(*) FILTER (WHERE freq >= {TAU} AND NOT at_end) AS live FROM counts WHERE k <= (SELECT max(k) FROM tasks) GROUP BY k".replace("(prefix, at_end, end_seq) IN (SELECT (prefix, at_end, end_seq) FROM tasks)", "struct_pack(p := prefix, a := at_end, e := end_seq) IN (SELECT struct_pack(p := prefix, a := at_end, e := end_seq) FROM tasks)"))
@@ -239,10 +259,10 @@ def loc_rounds(s, d):
     return out.join(ix.tasks.select("prefix_id", "prefix"), "prefix_id").select("prefix", "seq_id", "pos")
 
 
-@query("loc_each", f"WITH {tasks_sql('sdoc', 32, 40)} {_LOC_SQL}")
+@query("loc_each", f"WITH {tasks_sql('ben', TAU, 24)} {_LOC_SQL}")
 def loc_each(s, d):
-    t = tasks.variable_prefix_tasks(fixture(s, d, "sdoc"), 32, 40)
-    return locate.locate_each(fixture(s, d, "sdoc"), t).join(t.select("prefix_id", "prefix"), "prefix_id").select("prefix", "seq_id", "pos")
+    ix = index(s, d, "ben")
+    return locate.locate_each(ix.placed, ix.tasks).join(ix.tasks.select("prefix_id", "prefix"), "prefix_id").select("prefix", "seq_id", "pos")
 
 
 @query("loc_cost", f"WITH {tasks_sql('ben', TAU, 24)}, c AS (SELECT (SELECT count(*) FROM tasks) AS p, (SELECT sum(n)::BIGINT FROM placed) AS n) SELECT p AS tasks, n * ((p + 15) // 16) AS collective, n AS single_pass, n * p AS independent FROM c")
@@ -317,8 +337,7 @@ def tree_valid(s, d):
 _LINK_SQL = " SELECT i.rep AS src_rep, i.depth AS src_depth, coalesce(t.rep, 0) AS dst_rep, coalesce(t.depth, 0) AS dst_depth FROM inn i LEFT JOIN inn t ON t.s = substr(i.s, 2)"
 for _fx, _b in (("evt", 12), ("ben", 16)):
     query(f"link_all_{_fx}", f"WITH {tree_sql(_fx, _b)}{_LINK_SQL}")(lambda s, d, fx=_fx: index(s, d, fx, with_links=True).links)
-    query(f"link_by_rank_{_fx}", f"WITH {tree_sql(_fx, _b)}{_LINK_SQL}")(lambda s, d, fx=_fx: links.links_by_rank(index(s, d, fx).nodes).unionByName(
-        index(s, d, fx).nodes.where("not is_leaf and depth = 1 and false").select(*[F.col("rep").alias(c) for c in ("src_rep", "src_depth", "dst_rep", "dst_depth")])))
+    query(f"link_by_rank_{_fx}", f"WITH {tree_sql(_fx, _b)}{_LINK_SQL}")(lambda s, d, fx=_fx: links.links_by_rank(index(s, d, fx).nodes))
     query(f"link_naive_{_fx}", f"WITH {tree_sql(_fx, _b)}{_LINK_SQL}")(lambda s, d, fx=_fx: links.links_naive(index(s, d, fx).nodes, index(s, d, fx).placed))
 query("link_top", f"WITH {tree_sql('evt', 12)}{_LINK_SQL} WHERE i.depth = 1 OR t.leaf_count >= {TAU}")(lambda s, d: links.links_top(index(s, d, "evt").nodes, index(s, d, "evt").locs, index(s, d, "evt").tasks, index(s, d, "evt").top))
 _INTO = f"""WITH {tree_sql('evt', 12)}, {tasks_sql('evt', TAU, 8).split('sfx AS', 1)[1].split('),', 1)[1].strip()},
@@ -370,14 +389,16 @@ def budget_plans(s, d):
 
 
 def _skew_sql() -> str:
-    fixed = f"SELECT 'fixed' AS method, count(*) AS tasks, max(freq) AS max_freq, round(max(freq) / avg(freq), 6) AS skew FROM (SELECT substr(symbols, pos + 1, 4) AS p, pos + 4 > n AS e, CASE WHEN pos + 4 > n THEN seq_id END AS q, count(*) AS freq FROM sfx GROUP BY ALL)"
-    return f"WITH {tasks_sql('ben', TAU, 24)} {fixed} UNION ALL SELECT 'variable', count(*), max(freq), round(max(freq) / avg(freq), 6) FROM tasks"
+    fixed = "SELECT 'fixed' AS method, count(*) AS tasks, max(freq) AS max_freq, round(max(freq) / avg(freq), 6) AS skew FROM counts WHERE k = 4"
+    rest = "SELECT prefix, at_end, end_seq, k, freq FROM counts WHERE k < 4 AND at_end"  # suffixes shorter than the fixed length
+    fixed = fixed.replace("FROM counts WHERE k = 4", f"FROM (SELECT * FROM counts WHERE k = 4 UNION ALL {rest})")
+    return f"WITH {long_tasks_sql('doc', TAU_DOCS, 10)} {fixed} UNION ALL SELECT 'variable', count(*), max(freq), round(max(freq) / avg(freq), 6) FROM tasks"
 
 
 @query("w_skew", _skew_sql())
 def w_skew(s, d):
     out = None
-    for name, t in (("fixed", tasks.fixed_prefix_tasks(fixture(s, d, "ben"), 4)), ("variable", index(s, d, "ben").tasks)):
+    for name, t in (("fixed", tasks.fixed_prefix_tasks(fixture(s, d, "doc"), 4)), ("variable", _remember(s, (d, "doc", "tasks"), lambda: cut(tasks.strided_prefix_tasks(fixture(s, d, "doc"), TAU_DOCS, 4))))):
         row = t.agg(F.lit(name).alias("method"), F.count("*").alias("tasks"), F.max("freq").alias("max_freq"), F.round(F.max("freq") / F.avg("freq"), 6).alias("skew"))
         out = row if out is None else out.unionByName(row)
     return out
@@ -390,30 +411,32 @@ def w_scale_size_counts(s, d):
     for k in PIECES:
         seqs = cut(with_offsets(corpus.four_letter(s, d, k / 24)))
         n = seqs.agg(F.sum("n")).first()[0] or 0
-        t = tasks.strided_prefix_tasks(seqs, 2000, 6, 24).agg(F.count("*"), F.max("freq")).first()
+        t = tasks.strided_prefix_tasks(seqs, 2000, 12, 24).agg(F.count("*"), F.max("freq")).first()
         rows.append((k, n, t[0], t[1]))
     return s.createDataFrame(rows, "size int, suffixes bigint, tasks bigint, max_freq bigint")
 
 
 @query("w_split")
 def w_split(s, d):
-    """Block pairs of the tiled constructor at each split of the same memory: a smaller text share means more of them."""
+    """Tasks, block pairs and seconds of the tiled constructor at each split of the same memory: a smaller text share means more blocks."""
     out = []
     placed = fixture(s, d, "evt")
     for name in SPLITS:
         plan = split(name, 8192)
-        t = tasks.variable_prefix_tasks(placed, plan.tau)
-        m = group_metrics(locate.locate_all(placed, t), make_reader(placed, plan.block_len), inserters.tiled)
-        v = {r.metric: r.v for r in m.groupBy("metric").agg(F.sum("value").alias("v")).collect()}
-        out.append((name, plan.block_len, plan.tau, t.count(), v["block_pairs"], v["block_reads"]))
-    return s.createDataFrame(out, "split string, block_len bigint, tau bigint, tasks bigint, block_pairs double, block_reads double")
+        t = cut(tasks.strided_prefix_tasks(placed, plan.tau, 4))
+        locs = cut(locate.locate_all(placed, t))
+        reader = make_reader(placed, plan.block_len)
+        begin = time.time()
+        cut(build_groups(locs, reader, inserters.tiled))
+        seconds = time.time() - begin
+        v = {r.metric: r.v for r in group_metrics(locs, reader, inserters.tiled).groupBy("metric").agg(F.sum("value").alias("v")).collect()}
+        out.append((name, plan.block_len, plan.tau, t.count(), v["block_pairs"], v["block_reads"], seconds))
+    return s.createDataFrame(out, "split string, block_len bigint, tau bigint, tasks bigint, block_pairs double, block_reads double, seconds double")
 
 
 @query("w_block_law")
 def w_block_law(s, d):
     """Block pairs against the number of blocks: near quadratic for one undivided group."""
-    from ..operators.construct import as_one_group
-
     placed = fixture(s, d, "evt")
     n = placed.agg(F.sum("n")).first()[0] or 0
     rows = []
@@ -475,48 +498,70 @@ def w_small_saturates(s, d):
 
 @query("w_scale_workers")
 def w_scale_workers(s, d):
-    """Speedup over 16 workers that the task sizes allow, for a short and a six times longer text: each worker count halves the
-    threshold until there are enough tasks; a step costs the largest bin plus a fixed cost per sub-tree in it."""
-    out = []
-    for fx, per_task in (("evt", 8.0), ("li", 8.0)):
-        placed = fixture(s, d, fx)
-        plans: list[tuple[int, list[int]]] = []
-        tau = 1024
-        while tau >= 16 and (not plans or len(plans[-1][1]) < 1024):
-            freqs = sorted((r.freq for r in tasks.closed_form_tasks(placed, tau, 10).select("freq").collect()), reverse=True)
-            plans.append((tau, freqs))
-            tau //= 2
-        base = None
-        for workers in (16, 32, 64, 128, 256, 512, 1024):
-            tau, freqs = next((p for p in plans if len(p[1]) >= workers), plans[-1])
-            loads = [0.0] * workers
-            for i, f in enumerate(freqs):
-                loads[i % workers] += f + per_task
-            cost = max(loads)
-            base = base or cost
-            out.append((fx, workers, tau, len(freqs), base / cost, base / cost / (workers / 16)))
-    return s.createDataFrame(out, "text string, workers int, tau int, tasks int, speedup double, efficiency double")
+    """Measured: seconds to build the sub-trees of a short and a longer text with 1, 2 and 4 tasks at a time, speedup and efficiency.
+
+    More workers than tasks of the size that the budget allows would halve the budget first, as ``w_small_saturates`` shows.
+    """
+    out = None
+    for size in (1, 4):
+        placed = cut(with_offsets(corpus.four_letter(s, d, size / 24)))
+        n = placed.agg(F.sum("n")).first()[0] or 0
+        t, plan = tasks.tasks_for_workers(placed, SCALE_PLAN, 4, stride=8)
+        locs, reader = cut(locate.locate_all(placed, t)), make_reader(placed, plan.block_len)
+        cut(build_groups(locs, reader, inserters.tiled, 4))  # starts the workers
+        rows = []
+        for workers in (1, 2, 4):
+            begin = time.time()
+            cut(build_groups(locs, reader, inserters.tiled, workers))
+            rows.append((size, n, workers, time.time() - begin))
+        one = measures.speedup(s.createDataFrame(rows, "size int, symbols bigint, workers int, seconds double"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _staged(s, d, size: int, with_links: bool) -> list[tuple]:
+    """(size, symbols, stage, seconds) of one build of a piece of the four-letter text by the tiled constructor."""
+    ix = SuffixIndexBuilder(SCALE_PLAN, "tiled", with_links, workers=s.sparkContext.defaultParallelism, stride=12).build(corpus.four_letter(s, d, size / 24))
+    n = ix.placed.agg(F.sum("n")).first()[0] or 0
+    return [(size, n, stage, v) for stage, v in ix.seconds.items()]
+
+
+_STAGES = "size int, symbols bigint, stage string, seconds double"
 
 
 @query("w_scale_size")
 def w_scale_size(s, d):
-    """Seconds by stage for six growing pieces of the four-letter text, up to all of it."""
-    out = []
-    for k in PIECES:
-        seqs = corpus.four_letter(s, d, k / 24)
-        ix = SuffixIndexBuilder(PLAN, "one_pass", False, stride=8, max_prefix_len=24).build(seqs)
-        n = ix.placed.agg(F.sum("n")).first()[0] or 0
-        out += [(k, n, stage, v) for stage, v in ix.seconds.items()]
-    return s.createDataFrame(out, "size int, symbols bigint, stage string, seconds double")
+    """Seconds by stage, links included, for six growing pieces of the four-letter text, up to all of it."""
+    return s.createDataFrame([r for k in PIECES for r in _staged(s, d, k, True)], _STAGES)
 
 
-for _k, _links in (("w_with_links", True), ("w_without_links", False)):
+@query("w_largest")
+def w_largest(s, d):
+    """The whole four-letter text: symbols per second and core, without and with links."""
+    rows = {stage: (n, v) for _, n, stage, v in _staged(s, d, 24, True)}
+    n, cores = next(iter(rows.values()))[0], s.sparkContext.defaultParallelism
+    build = sum(v for stage, (_, v) in rows.items() if stage != "links")
+    both = build + rows["links"][1]
+    return s.createDataFrame([("construction", n, build, n / build / cores), ("construction and links", n, both, n / both / cores)], "part string, symbols bigint, seconds double, symbols_per_second_core double")
 
-    def _timed(s, d, with_links=_links):
-        ix = SuffixIndexBuilder(PLAN, "tiled", with_links).build(fixture(s, d, "usr"))
-        return s.createDataFrame(sorted(ix.seconds.items()), "stage string, seconds double")
 
-    query(_k)(_timed)
+for _k, _links in (("w_with_links", True), ("w_without_links", False)):
+    query(_k)(lambda s, d, with_links=_links: s.createDataFrame(_staged(s, d, 24, with_links), _STAGES))
+
+
+@query("w_periodic_document")
+def w_periodic_document(s, d):
+    """The worst case on the given text with the fewest different words for its length: matched symbols per suffix by insertion, whose
+    longest is as long as the repeat, and the rounds of rank doubling, which grow with its logarithm. Both find the same longest repeat."""
+    docs = s.read.parquet(f"{d}/documents.parquet").where("length(text) >= 1000").select("doc_id", "text")
+    words_ = F.split("text", "\\s+")
+    least = docs.orderBy(F.size(F.array_distinct(words_)) / F.size(words_), "doc_id").limit(1)
+    placed = cut(with_offsets(corpus.sequences(least, "doc_id", "text")))
+    tree = build_groups(as_one_group(placed), make_reader(placed, 1 << 14), inserters.tiled)
+    insert = cut(tree).where("is_leaf").agg(F.count("*"), F.avg("parent_depth"), F.max("parent_depth")).first()
+    _, levels = doubling_ranks(placed)
+    longest = common_lengths(levels).agg(F.max("lcp")).first()[0]
+    return s.createDataFrame([("insertion", insert[0], insert[1], insert[2]), ("doubling", insert[0], float(len(levels)), longest)], "method string, suffixes bigint, steps double, longest bigint")
 
 
 # --- searches -------------------------------------------------------------------------------------------------------------

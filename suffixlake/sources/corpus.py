@@ -55,10 +55,6 @@ def documents(spark: SparkSession, sf_dir: str, where: Column | str | None = Non
     return sequences(load(spark, sf_dir, "documents", ["doc_id", "text"], where), "doc_id", "text")
 
 
-def short_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return documents(spark, sf_dir, "n_chars <= 300")
-
-
 def conversations(spark: SparkSession, sf_dir: str) -> DataFrame:
     cv = load(spark, sf_dir, "conversations", ["conv_id", "turn", "text"])
     return sequences(cv.withColumn("seq", F.col("conv_id") * 10_000 + F.col("turn")), "seq", "text")
