@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from suffixlake.operators import assemble, links, locate, search, tasks
 from suffixlake.operators.construct import group_metrics, inserters
 from suffixlake.operators.construct.refine import build_refine, common_lengths, doubling_ranks
+from suffixlake.operators.construct.spines import Spines
 from suffixlake.plans import measures, workloads
 from suffixlake.plans.budget import SPLITS, BudgetPlan, estimate_cost, split
 from suffixlake.plans.engine import SuffixIndexBuilder, make_reader
@@ -286,3 +287,64 @@ def test_bounds_on_rounds_raise(spark):
         with pytest.raises(RuntimeError):
             call()
     assert search.leaf_paths(nodes).count() == 50
+
+
+def test_sub_trees_of_one_task_are_those_built_alone():
+    rng = random.Random(9)
+    text = "".join(rng.choice("AB") for _ in range(300)) + "AB" * 40
+    codes = encode_text([(0, text, 0)])
+    groups = sorted({text[i : i + 3] for i in range(len(text) - 3)})
+    at = {p: np.array([i for i in range(len(text) - 3) if text.startswith(p, i)]) for p in groups}
+    pid = np.concatenate([np.full(len(at[p]), k) for k, p in enumerate(groups)])
+    g = np.concatenate([at[p] for p in groups])
+    for size in (7, 64):
+        for tiles in (True, False):
+            one = Spines(pid, g, np.full(len(g), len(text)), np.full(len(g), 3)).build(BroadcastReader(codes, size), {}, tiles).columns()
+            got = set(zip(*(one[c].tolist() for c in ("prefix_id", *COLS))))
+            want = set()
+            for k, p in enumerate(groups):
+                r = inserters.one_pass(at[p], np.full(len(at[p]), len(text)), 3, BroadcastReader(codes, size), {}).rows(k, 3)
+                want |= set(zip(*(r[c] for c in ("prefix_id", *COLS))))
+            assert got == want
+
+
+def test_links_in_small_loads(spark):
+    ix = SuffixIndexBuilder(PLAN, "tiled", with_links=True, stride=3, workers=4).build(seqs(spark, TEXTS * 2))
+    loads = links.piece_loads(links.find_link_tasks(ix.nodes, ix.locs), 2)
+    assert loads.agg(F.max("load")).first()[0] > 0
+    small = links.resolve_links(ix.nodes, ix.locs, ix.tasks, ix.top, load_leaves=2)
+    assert sorted(map(tuple, small.collect())) == sorted(map(tuple, ix.links.collect())) == sorted(map(tuple, links.links_naive(ix.nodes, ix.placed).collect()))
+
+
+def test_strided_builds_have_a_task_for_each_worker(spark):
+    ix = SuffixIndexBuilder(replace(PLAN, subtree_budget=2 * 32 * 64), "tiled", stride=3, workers=25).build(seqs(spark, TEXTS * 3))
+    assert ix.tasks.count() >= 25
+
+
+def test_limits_of_baselines_and_tasks_raise(spark, monkeypatch):
+    from suffixlake.operators import construct
+
+    ix = SuffixIndexBuilder(PLAN, "tiled").build(seqs(spark, TEXTS))
+    monkeypatch.setattr(construct, "MOST_ROWS", 3)
+    monkeypatch.setattr(locate, "MOST_LOOKS", 3)
+    for call in (lambda: construct.build_groups(ix.locs, make_reader(ix.placed, 16), inserters.tiled), lambda: links.links_naive(ix.nodes, ix.placed, 3), lambda: locate.locate_each(ix.placed, ix.tasks)):
+        with pytest.raises(ValueError):
+            call()
+
+
+def test_offsets_of_clustered_ids(spark):
+    ids = [10**12 + i for i in range(30)] + [3, -7]
+    rows = [(i, "x" * (i % 5), i % 5) for i in ids]
+    got = {r.seq_id: r.seq_base for r in with_offsets(spark.createDataFrame(rows, "seq_id bigint, symbols string, n bigint")).collect()}
+    want, base = {}, 0
+    for i, _, n in sorted(rows):
+        want[i], base = base, base + n + 1
+    assert got == want
+
+
+def test_periodic_document(spark, tmp_path):
+    text = "one two three " * 90
+    spark.createDataFrame([(0, " ".join(f"w{i}" for i in range(300))), (1, text)], "doc_id bigint, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    rows = {r.method: r for r in workloads.w_periodic_document(spark, str(tmp_path)).collect()}
+    assert rows["insertion"].longest == rows["doubling"].longest == len(text) - 14
+    assert rows["insertion"].suffixes == len(text) and rows["insertion"].steps > 500 and rows["doubling"].steps <= 13
