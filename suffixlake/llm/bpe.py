@@ -33,7 +33,7 @@ from pyspark.sql import types as T
 
 from .shared import n_partitions
 
-CHUNK_CHARS = 2_000_000
+CHUNK_CHARS, CHUNK_ROWS = 2_000_000, 1 << 14
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -130,7 +130,7 @@ def _slices(lens: bytes, body: bytes) -> list[bytes]:
 
 
 def _chunks(batches: Iterator[pa.RecordBatch], chunk_chars: int) -> Iterator[tuple[str, list, list[str]]]:
-    """(name, ids, texts) of consecutive rows with a bounded number of characters; one text may exceed it alone."""
+    """(name, ids, texts) of consecutive rows, bounded in characters and rows; one text may exceed the characters alone."""
 
     def named() -> tuple[str, list, list[str]]:
         h = xxhash.xxh3_128()
@@ -145,7 +145,7 @@ def _chunks(batches: Iterator[pa.RecordBatch], chunk_chars: int) -> Iterator[tup
     held = 0
     for batch in batches:
         for i, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            if texts and held + len(t or "") > chunk_chars:
+            if texts and (held + len(t or "") > chunk_chars or len(texts) >= CHUNK_ROWS):
                 yield named()
                 ids, texts, held = [], [], 0
             ids.append(i)

@@ -9,8 +9,8 @@ A search pops the page with the largest possible inner product. Before a distanc
 computed, the stored distance to its parent gives a bound by the triangle inequality; what cannot beat the k-th score (or
 tie with it at a smaller id) is passed over. Scores themselves are exact integers.
 
-Queries are packed in blocks; every block meets every shard's tree by an equi-join on the shard number, and the k best of each
-shard are merged by query. A shard has a bounded number of vectors, so memory per task is bounded for any input.
+Queries are packed in blocks, about as large as a shard's tree, so that a tree is copied once for thousands of queries; every block
+meets every shard's tree by an equi-join on the shard number, and the k best of each shard are merged by query. A shard has a bounded number of vectors, so memory per task is bounded for any input.
 
 Rows with a null id, or a vector that is null or has null or non-finite components, take no part; an empty table gives no rows.
 Repeated ids are candidates each (a query leaves out all rows with its own id); vectors of unequal length are padded with zeros.
@@ -195,7 +195,7 @@ def _exact(x: np.ndarray) -> np.ndarray:
     return np.array([[int(v) for v in row] for row in x.tolist()], object)
 
 
-def exact_top_k(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", scale: float = 64.0, shard_rows: int = 8192, query_rows: int = 256) -> DataFrame:
+def exact_top_k(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", scale: float = 64.0, shard_rows: int = 8192, query_rows: int = 4096) -> DataFrame:
     """``query_id, rank, vec_id, score`` over the integers floor(scale * component)."""
     base = clean(vectors, id_col, vec_col, drop_zero=False)
     shards = max(1, -(-base.count() // shard_rows))
