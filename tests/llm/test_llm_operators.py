@@ -318,6 +318,57 @@ def test_quality(spark, sf):
     assert quality.score_quality(d.limit(0), lab).count() == 0
 
 
+def plain_tokens(text):
+    import re
+    import zlib
+
+    bucket = lambda t: zlib.crc32(t.encode()) % (quality.BUCKETS - 8) + 8
+    out, before = [], ""
+    for w in (text or "").split():
+        for m in re.finditer(r"[^\W\d_]+|\d+|([^\w\s])\1*|_+", w):
+            t = m.group()
+            if t[0].isalpha():
+                out += [bucket(t.lower())] + ([1] if len(t) > 1 and t.isupper() else [2] if t[0].isupper() else [])
+            else:
+                out.append(bucket(f"0{min(len(t), 6)}" if t[0].isdigit() else f"{t[0]}{min(len(t), 4)}"))
+        out += [3] if w == before else []
+        before = w
+    return out
+
+
+def test_quality_is_the_plain_model(spark):
+    """Word vectors, pooling and scores against loops over tokens and a forward pass written out."""
+    rng = random.Random(21)
+    texts = [words(rng, rng.randint(1, 40)) + rng.choice([" End.", " END!!! 12 12", " a_b x,y"]) for _ in range(60)] + [None, "", "same same Same", "same same Same"]
+    d = docs(spark, texts, ids=[*range(62), 62, 62])
+    lab = spark.createDataFrame([(i, i % 2) for i in range(0, 63)], "doc_id bigint, quality int")
+    index, total = quality.index_vectors().astype(float), np.zeros((quality.BUCKETS, quality.DIM))
+    for t in map(plain_tokens, texts):
+        for i, x in enumerate(t):
+            for j in (i - 2, i - 1, i + 1, i + 2):
+                if 0 <= j < len(t):
+                    total[x] += index[t[j]]
+    total /= np.maximum(np.linalg.norm(total, axis=1, keepdims=True), 1e-9)
+    matrix = np.concatenate([total, index / 2], axis=1)
+    got = quality.word_matrix(d)
+    assert np.allclose(got, matrix, atol=1e-6)
+    for t in texts:
+        toks, want = plain_tokens(t), np.zeros(matrix.shape[1] + 5)
+        if toks:
+            want[:-5] = np.mean([matrix[x] for x in toks], axis=0)
+            want[-5:] = [*(toks.count(k) / len(toks) for k in (1, 2, 3)), np.log1p(len(toks)) / 5, len(set(toks)) / len(toks)]
+        assert np.allclose(quality.pooled(t, got, {}), want, atol=1e-5)
+    rows = [(quality.pooled(texts[i], got, {}).tobytes(), float(i % 2)) for i in [*range(62), 62] if __import__("zlib").crc32(str(i).encode()) % 5]
+    if __import__("zlib").crc32(b"62") % 5:
+        rows.append(rows[-1])  # two rows of one id
+    rows.sort()
+    net = quality.fit_network(np.array([np.frombuffer(a, np.float32) for a, _ in rows]), np.array([b for _, b in rows]))
+    for r in quality.score_quality(d, lab, keep=("text",)).collect():
+        x = (quality.pooled(r.text, got, {}) - net.mean) / net.scale
+        z = sum(np.tanh(x @ net.w1[:, k] + net.b1[k]) * net.w2[k] for k in range(len(net.b1))) + net.b2
+        assert abs(r.score - 1 / (1 + np.exp(-z / net.temperature))) < 1e-6 and r.predicted == int(r.score >= 0.3)
+
+
 # --- vectors --------------------------------------------------------------------------------------------------------------
 
 def vectors(spark, n, dim, seed, extra=()):
@@ -559,3 +610,77 @@ def test_pipeline(spark, sf):
     ids = {r.doc_id: hashlib.sha256(r.text.encode()).hexdigest() for r in d.collect()}
     assert all(r.doc_id in ids for r in now.collect())
     assert pipeline.run(spark, sf).count() == now.count()
+
+
+def test_pipeline_stages_are_brute_force(spark, sf):
+    """Each stage on its own input, with nulls, empties, repeated ids and rows, against plain Python."""
+    import math
+
+    tiktoken, public = pytest.importorskip("tiktoken"), pytest.importorskip("suffixlake._tokenizer_assets")
+    pipeline = pytest.importorskip("corpus_pipeline")
+    rng = random.Random(31)
+    table = spark.read.parquet(f"{sf}/documents.parquet")
+    a, b = words(rng, 120), words(rng, 120)
+    odd = [(1, a, "s"), (1, b, "s"), (1, a, "s"), (7, a + " x", None), (None, b + " menu", None), (None, None, "t"), (8, None, None), (9, "", "t"), (9, "", "t"), (3, "menu\nsome own line\nmenu", None), (4, " menu\n\nother", None)]
+    rows = spark.createDataFrame([(i, t, "en", s, len(t or "")) for i, t, s in odd], table.schema)
+    stages, now = [f for _, f in pipeline.STAGES], table.unionByName(rows)
+    key = lambda r: (r.doc_id is None, r.doc_id or 0, r.text is None, r.text or "", r.source or "")
+
+    scored = quality.score_quality(now, spark.read.parquet(f"{sf}/labels.parquet"), keep=("text", "source")).collect()
+    out = stages[0](spark, now, sf).collect()
+    assert sorted(map(key, out)) == sorted(key(r) for r in scored if r.score >= 0.3)
+
+    now = spark.createDataFrame([*out, *rows.collect()], table.schema)  # the odd rows again, whatever the classifier says
+    seen, pages = Counter(), Counter()
+    for r in now.collect():
+        pages[r.source] += 1
+        seen.update((r.source, x) for x in {x.strip(" ") for x in (r.text or "").split("\n")} - {""})
+    bad = {k for k, n in seen.items() if n >= 3 and n > pages[k[0]] * 0.1}
+    want = sorted((*key(r)[:2], r.text is None, "\n".join(x for x in (r.text or "").split("\n") if (r.source, x.strip(" ")) not in bad), r.source or "") for r in now.collect())
+    out = stages[1](spark, now, sf).collect()
+    assert sorted(map(key, out)) == want and all(r.n_chars == (None if r.text is None else len(r.text)) for r in out) and bad
+
+    sets = [set(resemblance.shingle_set(r.text).tolist()) for r in out]
+    root = list(range(len(out)))
+
+    def top_of(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i in range(len(sets)):
+        for j in range(i):
+            if 9 * len(sets[i] & sets[j]) >= 4 * (len(sets[i]) + len(sets[j])):
+                root[top_of(i)] = top_of(j)
+    classes = defaultdict(list)
+    for i, r in enumerate(out):
+        classes[top_of(i)].append(r)
+    now = spark.createDataFrame(out, table.schema)
+    out = stages[2](spark, now, sf).collect()
+    assert sorted(key(r)[:2] for r in out) == sorted(min(key(r)[:2] for r in c) for c in classes.values())
+    assert all(any(key(r) == key(x) for c in classes.values() for x in c) for r in out)
+
+    now, n = spark.createDataFrame(out, table.schema), Counter(r.source for r in out)
+    weight = sum(math.sqrt(k) for k in n.values())
+    want = []
+    for r in out:
+        rate = math.sqrt(n[r.source]) / weight * len(out) / n[r.source]
+        parts, copies = max(math.ceil(rate / 16), 1), 0
+        for p in range(1, parts + 1):
+            u = (int(hashlib.md5(f"{'null' if r.doc_id is None else r.doc_id}|17|{p}".encode()).hexdigest()[:12], 16) + 0.5) / (1 << 48)
+            term = below = math.exp(-rate / parts)
+            k = 0
+            while below < u:
+                k += 1
+                term *= rate / parts / k
+                below += term
+            copies += k
+        want += [key(r)] * copies
+    out = stages[3](spark, now, sf).collect()
+    assert sorted(map(key, out)) == sorted(want)
+
+    enc = tiktoken.Encoding("own", pat_str=public.PATTERN, mergeable_ranks=bpe.read_ranks(public.path("byte_bpe_50k.tiktoken")), special_tokens={})
+    got = stages[4](spark, spark.createDataFrame(out, table.schema), sf).collect()
+    want = sorted((key(r)[:2], enc.encode_ordinary(r.text or ""), hashlib.sha256((r.text or "").encode()).hexdigest()) for r in out)
+    assert sorted((key_, bpe.unpack_ids(r.ids), r.decoded_sha256) for r in got for key_ in [(r.doc_id is None, r.doc_id or 0)]) == want
+    assert all(r.n_tokens == len(r.ids) // 4 for r in got)
