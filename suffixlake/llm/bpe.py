@@ -42,6 +42,14 @@ def read_ranks(path: str) -> dict[bytes, int]:
         return {base64.b64decode(t): int(r) for t, r in map(bytes.split, f) if t}
 
 
+def token_bytes(ranks: dict[bytes, int]) -> list[bytes]:
+    """The token-byte table: the bytes of each id."""
+    by_id = [b""] * (max(ranks.values()) + 1)
+    for token, i in ranks.items():
+        by_id[i] = token
+    return by_id
+
+
 class MergeTable:
     """Merges the bytes of one pre-token by rank, lowest first."""
 
@@ -164,8 +172,11 @@ def _dealt(words: list[str], buckets: int) -> tuple[list[bytes], np.ndarray, np.
     return data, bucket, order
 
 
-def encode(docs: DataFrame, vocab_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", chunk_chars: int = CHUNK_CHARS, buckets: int | None = None) -> DataFrame:
-    """``id_col`` and ``ids``: the token ids of the text as little-endian unsigned 32-bit integers (binary)."""
+def encode(docs: DataFrame, vocab_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", chunk_chars: int = CHUNK_CHARS, buckets: int | None = None, decoded_col: str | None = None) -> DataFrame:
+    """``id_col`` and ``ids``: the token ids of the text as little-endian unsigned 32-bit integers (binary).
+
+    With ``decoded_col`` also the bytes that the ids stand for, looked up in the token-byte table by the same workers.
+    """
     spark = docs.sparkSession
     buckets = buckets or max(16, 2 * n_partitions(spark))
     source = docs.select(F.col(id_col).alias("i"), F.col(text_col).cast("string").alias("body"))
@@ -206,7 +217,9 @@ def encode(docs: DataFrame, vocab_path: str, pattern: str, id_col: str = "doc_id
                 [pa.array([chunk]), pa.array([ids], pa.list_(id_type)), pa.array([counts.tobytes()], pa.binary()), pa.array([zstandard.compress(_planes(flat), 3)], pa.binary())], names=["chunk", "ids", "counts", "numbers"]
             )
 
-    ranks = spark.sparkContext.broadcast(read_ranks(vocab_path))
+    vocabulary = read_ranks(vocab_path)
+    ranks = spark.sparkContext.broadcast(vocabulary)
+    table = spark.sparkContext.broadcast(token_bytes(vocabulary)) if decoded_col else None
 
     def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         merge = MergeTable(ranks.value).encode
@@ -239,6 +252,7 @@ def encode(docs: DataFrame, vocab_path: str, pattern: str, id_col: str = "doc_id
         at = np.cumsum(lens) - lens
         out_ids: list[pa.Array] = []
         done: list[bytes] = []
+        back: list[bytes] = []
         for r in range(left.num_rows):
             counts = np.frombuffer(left.column("counts")[r].as_py(), np.uint32).astype(np.int64)
             numbers = _from_planes(zstandard.decompress(left.column("numbers")[r].as_py()))
@@ -252,23 +266,23 @@ def encode(docs: DataFrame, vocab_path: str, pattern: str, id_col: str = "doc_id
                 n = lens[mine]
                 ends = n.cumsum()
                 index = np.arange(int(ends[-1]) if c else 0) + np.repeat(at[mine] - (ends - n), n)
-                done.append(flat[index].tobytes())
+                mine_ids = flat[index]
+                done.append(mine_ids.tobytes())
+                if table is not None:
+                    back.append(b"".join(map(table.value.__getitem__, mine_ids.tolist())))
         ids = pa.concat_arrays(out_ids) if out_ids else pa.array([], left.schema.field("ids").type.value_type)
-        return pa.table({id_col: ids, "ids": pa.array(done, pa.binary())})
+        out = {id_col: ids, "ids": pa.array(done, pa.binary())}
+        return pa.table(out | ({decoded_col: pa.array(back, pa.binary())} if decoded_col else {}))
 
     kind = docs.schema[id_col].dataType
-    schema = T.StructType([T.StructField(id_col, kind), T.StructField("ids", T.BinaryType())])
+    schema = T.StructType([T.StructField(c, k) for c, k in ((id_col, kind), ("ids", T.BinaryType()), (decoded_col, T.BinaryType())) if c])
     return texts.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(put_back, schema)
 
 
 def decode(encoded: DataFrame, vocab_path: str, ids_col: str = "ids", out_col: str = "decoded") -> DataFrame:
     """Adds ``out_col``: the bytes that the ids stand for. Null ids give null."""
     spark: SparkSession = encoded.sparkSession
-    ranks = read_ranks(vocab_path)
-    by_id = [b""] * (max(ranks.values()) + 1)
-    for token, i in ranks.items():
-        by_id[i] = token
-    table = spark.sparkContext.broadcast(by_id)
+    table = spark.sparkContext.broadcast(token_bytes(read_ranks(vocab_path)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         get = table.value.__getitem__

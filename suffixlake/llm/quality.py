@@ -42,7 +42,7 @@ def index_vectors() -> np.ndarray:
     return out
 
 
-MEMO_WORDS = 1 << 17
+MEMO_WORDS, FLUSH_TOKENS = 1 << 17, 1 << 18
 
 
 def _bucket(core: str) -> int:
@@ -122,7 +122,7 @@ def word_matrix(docs: DataFrame, text_col: str = "text") -> np.ndarray:
             for t in b.column(0).to_pylist():
                 held.append(tokens(t, memo))
                 size += len(held[-1])
-                if size > 1 << 20:
+                if size > FLUSH_TOKENS:
                     _context(held, index, total)
                     held, size = [], 0
         _context(held, index, total)

@@ -71,7 +71,7 @@ def op9_learned_partitions(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op10_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     path, pattern = vocabulary()
-    out = bpe.decode(bpe.encode(_read(spark, sf_dir, "documents"), path, pattern), path)
+    out = bpe.encode(_read(spark, sf_dir, "documents"), path, pattern, decoded_col="decoded")
     return out.select("doc_id", (F.length("ids") / 4).cast("bigint").alias("n_tokens"), F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
 

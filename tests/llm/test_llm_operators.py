@@ -181,6 +181,7 @@ def test_bpe_equals_library(spark):
     texts = ["Hello  world's\n\n  12345 été!!", "", None, "a" * 700, "<|endoftext|>", " ", "\U0001f600 ünï " * 30, words(rng, 500), words(rng, 500), "x\r\n\ty"]
     df = docs(spark, texts, ids=[0, 1, 2, 3, 4, 5, 6, 7, 7, None]).withColumn("n", F.lit(1))
     got = bpe.decode(bpe.encode(df.repartition(3), path, public.PATTERN, chunk_chars=1500), path).collect()
+    assert sorted(map(str, got)) == sorted(map(str, bpe.encode(df.repartition(3), path, public.PATTERN, chunk_chars=1500, decoded_col="decoded").collect()))
     assert len(got) == len(texts)
     assert sorted((r.doc_id if r.doc_id is not None else -1, bpe.unpack_ids(r.ids)) for r in got) == sorted((i if i is not None else -1, enc.encode_ordinary(t or "")) for i, t in zip([0, 1, 2, 3, 4, 5, 6, 7, 7, None], texts))
     assert Counter(bytes(r.decoded) for r in got) == Counter((t or "").encode() for t in texts)
