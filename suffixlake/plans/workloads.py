@@ -654,7 +654,10 @@ def q_mums(s, d):
     return search.unique_matches(ix.nodes, ix.placed, search.leaf_paths(ix.nodes), 1, 2)
 
 
-query("q_kmers", f"WITH {placed_sql('dna')}, sfx AS (SELECT *, unnest(range(n - 5)) AS pos FROM placed WHERE n >= 6) SELECT substr(symbols, pos + 1, 6) AS kmer, count(*) AS n FROM sfx GROUP BY 1")(lambda s, d: search.kmer_counts(corpus.four_letter(s, d), 6))
+_KMERS = f"""WITH {placed_sql('dna')},
+blk AS MATERIALIZED (SELECT substr(symbols, (b * 512 + 1)::INT, 517) AS t FROM (SELECT symbols, unnest(range((n + 511) // 512)) AS b FROM placed)),
+sfx AS (SELECT t, unnest(range(least(512, length(t) - 5))) AS p FROM blk WHERE length(t) >= 6) SELECT substr(t, (p + 1)::INT, 6) AS kmer, count(*) AS n FROM sfx GROUP BY 1"""
+query("q_kmers", _KMERS)(lambda s, d: search.kmer_counts(corpus.four_letter(s, d), 6))
 query("q_subtree_frequency", f"WITH {tree_sql('evt', 12)} SELECT s AS label, depth, leaf_count AS occurrences FROM inner_nodes WHERE depth >= 3 ORDER BY occurrences DESC, s LIMIT 25")(lambda s, d: search.top_substrings(index(s, d, "evt").nodes, index(s, d, "evt").placed, 3, 25))
 query("q_dup_docs", "SELECT md5(text) AS digest, count(*) AS copies, min(doc_id) AS first_id FROM documents GROUP BY text HAVING count(*) > 1")(
     lambda s, d: s.read.parquet(f"{d}/documents.parquet").groupBy(F.md5("text").alias("digest")).agg(F.count("*").alias("copies"), F.min("doc_id").alias("first_id")).where("copies > 1")
