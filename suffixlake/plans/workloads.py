@@ -421,6 +421,7 @@ def w_split(s, d):
     """Tasks, block pairs and seconds of the tiled constructor at each split of the same memory: a smaller text share means more blocks."""
     out = []
     placed = fixture(s, d, "evt")
+    cut(build_groups(index(s, d, "evt").locs, make_reader(placed, PLAN.block_len), inserters.tiled))  # starts the workers
     for name in SPLITS:
         plan = split(name, 8192)
         t = cut(tasks.strided_prefix_tasks(placed, plan.tau, 4))
@@ -430,8 +431,9 @@ def w_split(s, d):
         cut(build_groups(locs, reader, inserters.tiled))
         seconds = time.time() - begin
         v = {r.metric: r.v for r in group_metrics(locs, reader, inserters.tiled).groupBy("metric").agg(F.sum("value").alias("v")).collect()}
-        out.append((name, plan.block_len, plan.tau, t.count(), v["block_pairs"], v["block_reads"], seconds))
-    return s.createDataFrame(out, "split string, block_len bigint, tau bigint, tasks bigint, block_pairs double, block_reads double, seconds double")
+        n = t.count()
+        out.append((name, plan.block_len, plan.tau, n, v["block_pairs"], v["block_pairs"] / max(n, 1), v["block_reads"], seconds))
+    return s.createDataFrame(out, "split string, block_len bigint, tau bigint, tasks bigint, block_pairs double, pairs_per_task double, block_reads double, seconds double")
 
 
 @query("w_block_law")
