@@ -521,11 +521,15 @@ def w_scale_workers(s, d):
     return out
 
 
-def _staged(s, d, size: int, with_links: bool) -> list[tuple]:
-    """(size, symbols, stage, seconds) of one build of a piece of the four-letter text by the tiled constructor."""
-    ix = SuffixIndexBuilder(SCALE_PLAN, "tiled", with_links, workers=s.sparkContext.defaultParallelism, stride=12).build(corpus.four_letter(s, d, size / 24))
-    n = ix.placed.agg(F.sum("n")).first()[0] or 0
-    return [(size, n, stage, v) for stage, v in ix.seconds.items()]
+def _staged(s, d, size: int) -> list[tuple]:
+    """(size, symbols, stage, seconds) of one build of a piece of the four-letter text by the tiled constructor, links last."""
+
+    def build() -> list[tuple]:
+        ix = SuffixIndexBuilder(SCALE_PLAN, "tiled", True, workers=s.sparkContext.defaultParallelism, stride=12).build(corpus.four_letter(s, d, size / 24))
+        n = ix.placed.agg(F.sum("n")).first()[0] or 0
+        return [(size, n, stage, v) for stage, v in ix.seconds.items()]
+
+    return _remember(s, (d, size, "staged"), build)
 
 
 _STAGES = "size int, symbols bigint, stage string, seconds double"
@@ -534,21 +538,21 @@ _STAGES = "size int, symbols bigint, stage string, seconds double"
 @query("w_scale_size")
 def w_scale_size(s, d):
     """Seconds by stage, links included, for six growing pieces of the four-letter text, up to all of it."""
-    return s.createDataFrame([r for k in PIECES for r in _staged(s, d, k, True)], _STAGES)
+    return s.createDataFrame([r for k in PIECES for r in _staged(s, d, k)], _STAGES)
 
 
 @query("w_largest")
 def w_largest(s, d):
     """The whole four-letter text: symbols per second and core, without and with links."""
-    rows = {stage: (n, v) for _, n, stage, v in _staged(s, d, 24, True)}
+    rows = {stage: (n, v) for _, n, stage, v in _staged(s, d, 24)}
     n, cores = next(iter(rows.values()))[0], s.sparkContext.defaultParallelism
     build = sum(v for stage, (_, v) in rows.items() if stage != "links")
     both = build + rows["links"][1]
     return s.createDataFrame([("construction", n, build, n / build / cores), ("construction and links", n, both, n / both / cores)], "part string, symbols bigint, seconds double, symbols_per_second_core double")
 
 
-for _k, _links in (("w_with_links", True), ("w_without_links", False)):
-    query(_k)(lambda s, d, with_links=_links: s.createDataFrame(_staged(s, d, 24, with_links), _STAGES))
+query("w_with_links")(lambda s, d: s.createDataFrame(_staged(s, d, 24), _STAGES))
+query("w_without_links")(lambda s, d: s.createDataFrame([r for r in _staged(s, d, 24) if r[2] != "links"], _STAGES))
 
 
 @query("w_periodic_document")
