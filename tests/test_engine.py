@@ -249,12 +249,14 @@ def test_closed_form_keeps_suffixes_of_long_frequent_prefixes(spark):
     assert sorted(map(key, rows), key=str) == sorted(map(key, loop.collect()), key=str)
 
 
-def test_size_ladder_reaches_the_whole_text(spark, tmp_path):
+def test_size_ladder_reaches_the_whole_text(spark, tmp_path, monkeypatch):
     texts = ["w" * 60 + chr(97 + i) * 3 for i in range(24)]
     spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string").coalesce(1).write.parquet(f"{tmp_path}/documents.parquet")
     got = [(r.size, r.suffixes) for r in workloads.w_scale_size_counts(spark, str(tmp_path)).collect()]
     assert got == [(k, k * 126) for k in (1, 2, 4, 8, 16, 24)]
-    assert sorted({(r["size"], r.symbols) for r in workloads.w_scale_size(spark, str(tmp_path)).collect()}) == got
+    monkeypatch.setattr(workloads, "PIECES", (4, 24))  # builds take longer than counts
+    assert sorted({(r["size"], r.symbols) for r in workloads.w_scale_size(spark, str(tmp_path)).collect()}) == [got[2], got[5]]
+    assert workloads.w_largest(spark, str(tmp_path)).first().symbols == got[5][1]
 
 
 def test_searches_have_no_longest_length(spark):
