@@ -26,6 +26,9 @@ def with_offsets(seqs: DataFrame) -> DataFrame:
     from ..plans.lineage import cut
 
     dealt = cut(seqs.select("seq_id", "n").repartitionByRange("seq_id").withColumn("part", F.spark_partition_id()))
+    rows, ids = dealt.agg(F.count("*"), F.count_distinct("seq_id")).first()
+    if rows != ids:
+        raise ValueError(f"{rows} sequences have {ids} different ids; ids must be given and unique")
     sums = dealt.groupBy("part").agg(F.sum(F.col("n") + 1).alias("size"))  # one row a range
     starts = sums.select("part", F.coalesce(F.sum("size").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("start"))
     inner = Window.partitionBy("part").orderBy("seq_id").rowsBetween(Window.unboundedPreceding, -1)

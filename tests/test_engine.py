@@ -342,6 +342,8 @@ def test_offsets_of_clustered_ids(spark):
     for i, _, n in sorted(rows):
         want[i], base = base, base + n + 1
     assert got == want
+    with pytest.raises(ValueError):
+        with_offsets(spark.createDataFrame([(1, "a", 1), (1, "b", 1)], "seq_id bigint, symbols string, n bigint"))
 
 
 def test_periodic_document(spark, tmp_path):
