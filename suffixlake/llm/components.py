@@ -8,6 +8,7 @@ of all edges is only a hot join key, which adaptive execution splits.
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -50,3 +51,53 @@ def connected_components(edges: DataFrame, a: str, b: str, max_rounds: int = 60)
         raise RuntimeError(f"components did not settle in {max_rounds} rounds")
     roots = now.select(F.col("u").alias("vertex"), F.col("v").alias("root"))
     return roots.unionByName(now.select(F.col("v").alias("vertex"), F.col("v").alias("root")).distinct())
+
+
+def spanning_stars(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Edges with the components of ``a`` and ``b``: one from the least vertex of each component to every other vertex of it."""
+    names, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    i, j = at[: len(a)], at[len(a) :]
+    low = np.arange(len(names))
+    while len(i):
+        least = np.minimum(low[i], low[j])
+        np.minimum.at(low, low[i], least)
+        np.minimum.at(low, low[j], least)
+        while not np.array_equal(low, low[low]):
+            low = low[low]
+        apart = low[i] != low[j]
+        i, j = i[apart], j[apart]
+    other = np.flatnonzero(low != np.arange(len(names)))
+    return names[low[other]], names[other]
+
+
+class StarEdges:
+    """Edges that a task has found, held as spanning stars until they are passed on, so that what is found again and again leaves once.
+
+    About ``most`` edges are held. The least vertex is the centre in every task, so stars of one component agree for the larger part.
+    """
+
+    def __init__(self, most: int = 1 << 18):
+        self.most, self.n = most, 0
+        self.held: list[tuple[np.ndarray, np.ndarray]] = []
+
+    def _contract(self) -> None:
+        a, b = (np.concatenate(x) for x in zip(*self.held, strict=True))
+        self.held = [spanning_stars(a, b)]
+        self.n = len(self.held[0][0])
+
+    def add(self, a: np.ndarray, b: np.ndarray) -> list[tuple[np.ndarray, np.ndarray]]:
+        """Takes edges in; returns those that have to be passed on now."""
+        self.held.append((a, b))
+        self.n += len(a)
+        if self.n <= self.most:
+            return []
+        self._contract()
+        return self.rest() if 2 * self.n > self.most else []
+
+    def rest(self) -> list[tuple[np.ndarray, np.ndarray]]:
+        """All edges still held, which are then no longer held."""
+        if not self.n:
+            return []
+        self._contract()
+        out, self.held, self.n = self.held, [], 0
+        return out
